@@ -7,7 +7,7 @@ from dpmine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import elias_fano, separator_scan, sharding, warc
+from . import elias_fano, separator_scan, sharding, simhash, template_match, warc, weak_supervision
 from .common import table
 
 BYTE_BPE, WORD_BPE = "byte_bpe_50k.json", "word_bpe_49k.json"
@@ -46,3 +46,19 @@ def op10_permutation_table(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (op1_separator_scan, op6_elias_fano, op8_warc, op10_permutation_table)}
 ORACLES = {"op8_warc": OP8_SQL}
+
+
+def op2_weak_supervision(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return weak_supervision.judge(docs, keep_text=False).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "posterior")
+
+
+def op5_template_match(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return template_match.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("row")
+
+
+def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+QUERIES |= {f.__name__: f for f in (op2_weak_supervision, op5_template_match, op7_simhash)}
