@@ -7,10 +7,12 @@ from dpmine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import elias_fano, separator_scan, sharding, simhash, template_match, warc, weak_supervision
+from . import elias_fano, packing, phrase_dedup, pii, separator_scan, sharding, simhash, template_match, warc, weak_supervision
 from .common import table
 
 BYTE_BPE, WORD_BPE = "byte_bpe_50k.json", "word_bpe_49k.json"
+#: Stands for a secret that a real run takes from its key store.
+PII_KEY = "corpus-key-1"
 SHARDS = [f"shard-{k:04d}" for k in range(256)]
 
 
@@ -62,3 +64,22 @@ def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES |= {f.__name__: f for f in (op2_weak_supervision, op5_template_match, op7_simhash)}
+
+
+def op4_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return pii.pseudonymise(docs.withColumn("n_entities", pii.n_entities(F.col("text"))), PII_KEY)
+
+
+def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path(WORD_BPE), "word", 1)
+
+
+QUERIES |= {f.__name__: f for f in (op4_surrogates, op9_packing)}
+
+
+def op3_phrase_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return phrase_dedup.remove_repeats(table(spark, sf_dir, "documents")).drop("borders")
+
+
+QUERIES |= {f.__name__: f for f in (op3_phrase_dedup,)}

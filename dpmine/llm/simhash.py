@@ -134,3 +134,19 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_column:
     root = nodes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     ids = root.groupBy("root").agg(F.min("least").alias("component_id"))
     return found.join(root.join(ids, "root").select("fp", "component_id"), "fp").select(id_column, F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+    """docs with one document of each component, that of the smallest id; same columns.
+
+    Where ids are null or repeated, rows are told apart by a hash of id and text, and of
+    rows equal in both one stays.
+    """
+    key = F.col(id_column).cast("long")
+    if not docs.groupBy(id_column).count().where(F.col(id_column).isNull() | (F.col("count") > 1)).isEmpty():
+        key = F.xxhash64(F.col(id_column), text_or_empty(text_column))
+        docs = docs.dropDuplicates([id_column, text_column])
+    marked = docs.withColumn("_key", key)
+    found = near_duplicates(marked.select("_key", text_column), words, radius, "_key", text_column)
+    drop = written(found.where(F.col("_key") != F.col("component_id")).select("_key"), "near-copies")
+    return marked.join(drop, "_key", "left_anti").drop("_key")
