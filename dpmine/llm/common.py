@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import posixpath
 import tempfile
 import uuid
@@ -41,19 +40,18 @@ def new_dir(spark: SparkSession, tag: str) -> str:
 
 
 def written(df: DataFrame, tag: str, compression: str = "zstd") -> DataFrame:
-    """Cut lineage: write ``df`` to the shared folder and read it back."""
+    """Cut lineage: write ``df`` to the shared folder and read it back. Its shuffle files go when the write has ended."""
     spark = df.sparkSession
-    path = new_dir(spark, tag)
-    df.write.option("compression", compression).parquet(path)
+    path, cleanup = new_dir(spark, tag), "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(cleanup, "false")
+    spark.conf.set(cleanup, "true")
+    try:
+        df.write.option("compression", compression).parquet(path)
+    finally:
+        spark.conf.set(cleanup, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
-def release(spark: SparkSession) -> None:
-    """Let Spark drop shuffle files of finished work: it does so when the driver collects garbage."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def text_or_empty(name: str = "text"):
     return F.coalesce(F.col(name).cast("string"), F.lit(""))
 

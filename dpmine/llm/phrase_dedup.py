@@ -11,11 +11,13 @@ dictionary of distinct phrases, and all that follows works on the dictionary:
    as a whole. Only a phrase's first occurrence goes on.
 2. A trigger that has one distinct phrase in the whole corpus has no other repeats.
 3. Where a trigger has several distinct phrases (edges of repeated passages), their
-   suffixes are ranked to the depth of ``LENGTH`` bytes: equal ones, by a
-   128-bit digest, form a class, and all but its first member in corpus order repeat.
+   suffixes are put into classes to the depth of ``LENGTH`` bytes; all but a class's first
+   member in corpus order repeat. The phrases of one trigger meet in one task, as
+   bytes, unless it has over ``MOST`` of them; then each suffix goes by its own 128-bit
+   digest instead, which spreads it over all tasks.
 
-Corpus order is built only that deep, and classes are kept by digest and not sorted
-as strings, since nothing here asks which of two different strings is smaller.
+Corpus order is built only that deep, and classes aren't sorted as strings, since
+nothing here asks which of two different strings is smaller.
 
 Skew: a batch of rows sends one witness of each phrase, and two distinct phrases of
 each trigger; what it can already tell to be repeated or ambiguous bypasses the
@@ -36,10 +38,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import release, text_or_empty, written
+from .common import text_or_empty, written
 
 LENGTH, GRAM = 100, 24
 SEGMENT = 1 << 19
+MOST = 4_000
 ONCE, WHOLE, EDGE = 0, 1, 2  # what is known of a phrase: nothing, a repeat, to be ranked by suffix
 
 _rng = np.random.default_rng(20_240)
@@ -169,7 +172,7 @@ def _resolve(batches):
         rows = np.stack([c.to_numpy() for c in batch.columns])
         known = rows[3] & 3
         if (known > 0).any():
-            yield _units(rows[2, known > 0], rows[3, known > 0])
+            yield _units(rows[2, known > 0], rows[3, known > 0], rows[0, known > 0])
         held = np.concatenate([held, rows[:, known == 0]], axis=1)
         new = np.flatnonzero(_groups(held[0])) if held.shape[1] else np.zeros(0, np.int64)
         if len(new) > 1:
@@ -184,33 +187,52 @@ def _resolved(rows):
     what = np.where(repeats, WHOLE, np.where(first & (kinds > 1), EDGE, ONCE))
     some = what > 0
     if some.any():
-        yield _units(rows[2, some], rows[3, some] + what[some])
+        yield _units(rows[2, some], rows[3, some] + what[some], rows[0, some])
 
 
-def _units(doc, place):
-    return pa.RecordBatch.from_arrays([pa.array(doc), pa.array(place >> 9), pa.array(place >> 2 & 127), pa.array(place & 3)], names=["doc", "start", "strings", "what"])
+def _units(doc, place, trigger):
+    what = place & 3
+    return pa.RecordBatch.from_arrays([pa.array(doc), pa.array(place >> 9), pa.array(place >> 2 & 127), pa.array(what), pa.array(np.where(what == EDGE, trigger, 0))], names=["doc", "start", "strings", "what", "trigger"])
+
+
+_SUFFIX = ["spread", "high", "low", "doc", "place", "bytes"]
 
 
 def _suffixes(batches):
-    """One row for each string of the phrases to be ranked: (high, low, doc, place); place: start << 1 | known to repeat."""
+    """Phrases to be ranked, as bytes under their trigger, or (spread) each string under its digest; place: start << 9 | strings << 2 | what is known."""
     from xxhash import xxh3_128_digest
 
     for batch in batches:
-        docs, texts = batch.column(0).to_numpy(), batch.column(1).cast(pa.large_binary())
-        out = []
-        for doc, text, units in zip(docs.tolist(), texts, batch.column(2).to_pylist()):
-            text, turn = text.as_buffer(), units[0]["start"] >> 40
-            at = np.unique(np.concatenate([np.arange(u["start"], u["start"] + u["strings"]) for u in units])) - (turn << 40)
-            view = memoryview(text)
-            digests = np.frombuffer(b"".join(xxh3_128_digest(view[p : p + LENGTH]) for p in at.tolist()), "<i8").reshape(-1, 2)
-            out.append(np.stack([digests[:, 0], digests[:, 1], np.full(len(at), doc), (at + (turn << 40)) << 1]))
-        if out:
-            rows = np.concatenate(out, axis=1)
+        docs, texts = batch.column(0).to_pylist(), batch.column(1).cast(pa.large_binary())
+        whole, apart = [], []
+        for doc, text, units in zip(docs, texts, batch.column(2).to_pylist()):
+            view, turn = memoryview(text.as_buffer()), units[0]["start"] >> 40 << 40
+            for u in units:
+                if not u["spread"]:
+                    at = u["start"] - turn
+                    whole.append((False, u["trigger"], 0, doc, (u["start"] << 9) + (u["strings"] << 2), bytes(view[at : at + u["strings"] + LENGTH - 1])))
+            spread = [np.arange(u["start"], u["start"] + u["strings"]) for u in units if u["spread"]]
+            if spread:
+                at = np.unique(np.concatenate(spread)) - turn
+                digests = np.frombuffer(b"".join(xxh3_128_digest(view[p : p + LENGTH]) for p in at.tolist()), "<i8").reshape(-1, 2)
+                apart.append(np.stack([digests[:, 0], digests[:, 1], np.full(len(at), doc), ((at + turn) << 9) + (1 << 2)]))
+            if len(whole) >= 20_000:
+                yield _suffix_batch(whole)
+                whole = []
+        if whole:
+            yield _suffix_batch(whole)
+        if apart:
+            rows = np.concatenate(apart, axis=1)
             rows = rows[:, np.lexsort(rows[::-1])]
-            repeats, _ = _later(rows)
-            rows[3] += repeats
+            rows[3] += np.where(_later(rows)[0], WHOLE, ONCE)
             for low in range(0, rows.shape[1], 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(c[low : low + 100_000]) for c in rows], names=["high", "low", "doc", "place"])
+                own = rows[:, low : low + 100_000]
+                yield pa.RecordBatch.from_arrays([pa.array(np.ones(own.shape[1], np.bool_)), *(pa.array(c) for c in own), pa.nulls(own.shape[1], pa.binary())], names=_SUFFIX)
+
+
+def _suffix_batch(rows):
+    kinds = (pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=_SUFFIX)
 
 
 def _later(rows, before=None):
@@ -219,22 +241,45 @@ def _later(rows, before=None):
         rows = np.concatenate([before[:, None], rows], axis=1)
     new = _groups(rows[0], rows[1])
     lead = np.maximum.accumulate(np.where(new, np.arange(rows.shape[1]), 0))
-    later = (rows[2] != rows[2, lead]) | (rows[3] >> 1 != rows[3, lead] >> 1)
+    later = (rows[2] != rows[2, lead]) | (rows[3] >> 9 != rows[3, lead] >> 9)
     return later[0 if before is None else 1 :], rows[:, lead[-1]].copy()
 
 
 def _rank(batches):
-    before = None
+    """Rows sorted by (spread, high, low, doc, place); returns the strings that stand earlier, too."""
+    before, trigger, last, seen = None, None, None, set()
     for batch in batches:
-        rows = np.stack([c.to_numpy() for c in batch.columns])
-        known = rows[3] & 1 == 1
+        spread = batch.column(0).to_numpy(zero_copy_only=False)
+        rows = np.stack([batch.column(k).to_numpy() for k in range(1, 5)])
+        out = []
+        for k in np.flatnonzero(~spread).tolist():
+            own, doc, place = (int(rows[j, k]) for j in (0, 2, 3))
+            if own != trigger:
+                trigger, last, seen = own, None, set()
+            if (doc, place) == last:
+                continue
+            last, text, run = (doc, place), batch.column(5)[k].as_py(), 0
+            for p in range((place >> 2 & 127) + 1):
+                string = text[p : p + LENGTH]
+                if len(string) == LENGTH and string in seen:
+                    run += 1
+                    continue
+                if run:
+                    out.append((doc, (((place >> 9) + p - run) << 9) + (run << 2) + WHOLE))
+                    run = 0
+                seen.add(string)
+        if out:
+            found = np.array(out, np.int64).T
+            yield _units(found[0], found[1], 0)
+        rows = rows[:, spread]
+        known = rows[3] & 3 == WHOLE
         if known.any():
-            yield _units(rows[2, known], (rows[3, known] >> 1 << 9) + (1 << 2) + WHOLE)
+            yield _units(rows[2, known], rows[3, known], 0)
         rows = rows[:, ~known]
         if rows.shape[1]:
             later, before = _later(rows, before)
             if later.any():
-                yield _units(rows[2, later], (rows[3, later] >> 1 << 9) + (1 << 2) + WHOLE)
+                yield _units(rows[2, later], rows[3, later] + WHOLE, 0)
 
 
 def _keyed(docs: DataFrame, id_column: str, text_column: str) -> DataFrame:
@@ -249,20 +294,20 @@ def _keyed(docs: DataFrame, id_column: str, text_column: str) -> DataFrame:
     return rows.withColumn("turn", (F.dense_rank().over(order) - 1).cast("long"))
 
 
-def repeated(rows: DataFrame) -> DataFrame:
+def repeated(rows: DataFrame, most: int = MOST) -> DataFrame:
     """rows: (doc, turn, text). (doc, start, strings): runs of starts of strings that stand earlier, too; start holds turn << 40."""
-    spark = rows.sparkSession
     found = rows.select("doc", "turn", "text").mapInArrow(_phrases, "trigger long, phrase long, doc long, place long")
     route = F.when(F.col("place").bitwiseAND(3) == ONCE, F.col("trigger")).otherwise(F.xxhash64("doc", "place"))
-    unit = "doc long, start long, strings long, what long"
+    unit = "doc long, start long, strings long, what long, trigger long"
     units = written(found.repartition(route).sortWithinPartitions("trigger", "phrase", "doc", "place").mapInArrow(_resolve, unit), "phrases")
-    release(spark)
-    edges = units.where(F.col("what") == EDGE).groupBy("doc", F.shiftright("start", 40).alias("turn")).agg(F.collect_list(F.struct("start", "strings")).alias("units"))
+    edges = units.where(F.col("what") == EDGE)
+    common = edges.groupBy("trigger").count().where(F.col("count") > most).select("trigger", F.lit(True).alias("spread"))
+    edges = edges.join(common, "trigger", "left").withColumn("spread", F.coalesce("spread", F.lit(False)))
+    edges = edges.groupBy("doc", F.shiftright("start", 40).alias("turn")).agg(F.collect_list(F.struct("start", "strings", "trigger", "spread")).alias("units"))
     texts = rows.join(edges.hint("shuffle_hash"), ["doc", "turn"]).select("doc", "text", "units")
-    suffixes = texts.mapInArrow(_suffixes, "high long, low long, doc long, place long")
-    route = F.when(F.col("place").bitwiseAND(1) == 0, F.col("high")).otherwise(F.xxhash64("doc", "place"))
-    ranked = written(suffixes.repartition(route).sortWithinPartitions("high", "low", "doc", "place").mapInArrow(_rank, unit), "suffixes")
-    release(spark)
+    suffixes = texts.mapInArrow(_suffixes, "spread boolean, high long, low long, doc long, place long, bytes binary")
+    route = F.when(F.col("place").bitwiseAND(3) == ONCE, F.col("high")).otherwise(F.xxhash64("doc", "place"))
+    ranked = written(suffixes.repartition(route).sortWithinPartitions("spread", "high", "low", "doc", "place").mapInArrow(_rank, unit), "suffixes")
     return units.where(F.col("what") == WHOLE).unionByName(ranked).select("doc", "start", "strings")
 
 
@@ -287,10 +332,10 @@ def _cut(batches):
         yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(x, pa.int64()) for x in (n, removed, spans)), pa.array(digest, pa.string()), pa.array(turns, pa.list_(pa.int64()))], names=["id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "borders"])
 
 
-def remove_repeats(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+def remove_repeats(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", most: int = MOST) -> DataFrame:
     """(id, n_bytes, n_removed, n_spans, kept_sha256, borders): borders are the start and end of each removed run, in bytes."""
     rows = _keyed(docs, id_column, text_column)
-    gone = repeated(rows).groupBy("doc", F.shiftright("start", 40).alias("turn")).agg(F.collect_list(F.struct("start", "strings")).alias("units"))
+    gone = repeated(rows, most).groupBy("doc", F.shiftright("start", 40).alias("turn")).agg(F.collect_list(F.struct("start", "strings")).alias("units"))
     joined = rows.join(gone.hint("shuffle_hash"), ["doc", "turn"], "left").select("id", "text", "units")
     cut = joined.mapInArrow(_cut, "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, borders array<long>")
     return cut.withColumnRenamed("id", id_column)
