@@ -30,6 +30,8 @@ from .components import components
 
 SEED = 42
 BUCKET = 2_048
+#: With so few bits free a bucket has 4,096 members at most.
+FREE = 12
 
 
 def fingerprint(text: str, words: int = 3) -> int:
@@ -114,10 +116,11 @@ def links(fps: DataFrame, radius: int = 3, n_blocks: int = 6, bucket: int = BUCK
         sizes = written(rows.groupBy("mask", "key").agg(F.count(F.lit(1)).alias("n"), F.min("fp").alias("a"), F.max("fp").alias("b")).where("n > 1"), "buckets")
         near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius
         found = sizes.where((F.col("n") == 2) & near).select("a", "b")
-        some = sizes.where((F.col("n") > 2) & (F.col("n") <= bucket)).select("mask", "key")
+        walkable = (F.col("n") <= bucket) | (F.bit_count("mask") >= 64 - FREE)
+        some = sizes.where((F.col("n") > 2) & walkable).select("mask", "key")
         walked = rows.join(some, ["mask", "key"]).select("mask", "key", "fp").repartition("mask", "key").sortWithinPartitions("mask", "key").mapInArrow(_walk(radius), "a long, b long")
         edges = written((found if edges is None else edges.unionByName(found)).unionByName(walked), "links")
-        large = sizes.where(F.col("n") > bucket)
+        large = sizes.where(~walkable)
         kinds = [r["mask"] & (1 << 64) - 1 for r in large.select("mask").distinct().collect()]  # a mask is a choice of blocks: at most 20 * 4**level
         if not kinds:
             return edges
