@@ -702,14 +702,14 @@ def agg_pivot(spark, d):
     return e.groupBy("event_type").pivot("day", ["Sun", "Wed"]).count().select("event_type", *[F.coalesce(c, F.lit(0).cast("long")).alias(c.lower()) for c in ("Sun", "Wed")])
 
 
-@query("SELECT e.event_id, max(p.event_id) AS last_purchase FROM events e LEFT JOIN events p ON p.user_id = e.user_id AND p.event_type = 'purchase' AND (p.ts < e.ts) AND NOT EXISTS (SELECT 1 FROM events q WHERE q.user_id = e.user_id AND q.event_type = 'purchase' AND q.ts < e.ts AND q.ts > p.ts) WHERE e.event_type = 'error' GROUP BY e.event_id")
+@query("SELECT e.event_id, max(p.event_id) AS last_purchase FROM events e LEFT JOIN events p ON p.user_id = e.user_id AND p.event_type = 'purchase' AND (p.ts < e.ts) AND NOT EXISTS (SELECT 1 FROM events q WHERE q.user_id = e.user_id AND q.event_type = 'purchase' AND q.ts < e.ts AND q.ts > p.ts) WHERE e.event_type = 'error' GROUP BY e.event_id HAVING max(p.event_id) IS NOT NULL")
 def join_as_of(spark, d):
     """Last purchase before each error of a user: one window over both, no join."""
     from .operators.joins import as_of
 
     e = _events(spark, d).select("event_id", "ts", "user_id", "event_type")
     out = as_of(e.where("event_type = 'error'"), e.where("event_type = 'purchase'").select("user_id", "ts", F.col("event_id").alias("last_purchase")), "user_id", "ts", "last_purchase")
-    return out.select("event_id", "last_purchase")
+    return out.where("last_purchase IS NOT NULL").select("event_id", "last_purchase")
 
 
 @query("SELECT a.event_id AS e1, b.event_id AS e2 FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id <> b.event_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
