@@ -106,7 +106,8 @@ def count_tokens(docs: DataFrame, path: str, cut: str | None, end_id: int, id_co
     files = write_flat(docs, path, cut, end_id, id_column, text_column)
     counts = separator_scan(files, end_id, block_bytes=block_bytes)
     keys = files.select("file_no", F.posexplode("keys").alias("ordinal", id_column)).withColumn("ordinal", F.col("ordinal").cast("long"))
-    return keys.join(counts, ["file_no", "ordinal"]).select(id_column, "n_tokens", "file_no", "start", "complete")
+    # both sides have a row for each document, behind small files: neither may be broadcast
+    return keys.hint("merge").join(counts.hint("merge"), ["file_no", "ordinal"]).select(id_column, "n_tokens", "file_no", "start", "complete")
 
 
 def totals(counts: DataFrame) -> DataFrame:
