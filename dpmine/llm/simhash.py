@@ -32,6 +32,11 @@ SEED = 42
 BUCKET = 2_048
 #: With so few bits free a bucket has 4,096 members at most.
 FREE = 12
+#: Odd factors that make four hashes of one, and a last mixing factor.
+STRETCH = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], np.uint64)
+MIX = np.uint64(0xBF58476D1CE4E5B9)
+#: Near copies (a similarity of 0.8 or more on five words): blocks that hold all pairs up to WIDE_RADIUS bits and most up to WIDE_REACH, then at most SKETCH_BITS of 256 bits.
+WIDE_RADIUS, WIDE_BLOCKS, WIDE_REACH, SKETCH_BITS = 6, 9, 12, 46
 
 
 def fingerprint(text: str, words: int = 3) -> int:
@@ -46,15 +51,36 @@ def fingerprint(text: str, words: int = 3) -> int:
     return int(np.packbits(2 * ones > len(h), bitorder="little").view(np.uint64)[0])
 
 
-def fingerprints(docs: DataFrame, words: int = 3, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """(id, fp long: the 64 bits)."""
+def sketch(text: str, words: int = 5) -> bytes:
+    """256 bits made like a fingerprint's, from longer shingles; each shingle's hash is stretched to four words."""
+    from xxhash import xxh64_intdigest
+
+    w = text.encode().lower().split()
+    if not w:
+        return bytes(32)
+    grams = map(b" ".join, zip(*(w[k:] for k in range(words)))) if len(w) >= words else [b" ".join(w)]
+    h = np.fromiter((xxh64_intdigest(g, SEED) for g in grams), np.uint64)
+    ones = np.zeros(256, np.int64)
+    for low in range(0, len(h), 65_536):
+        x = h[low : low + 65_536, None] * STRETCH
+        x ^= x >> np.uint64(32)
+        x *= MIX
+        x ^= x >> np.uint64(29)
+        ones += np.unpackbits(x.view(np.uint8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+    return np.packbits(2 * ones > len(h), bitorder="little").tobytes()
+
+
+def fingerprints(docs: DataFrame, words: int = 3, id_column: str = "doc_id", text_column: str = "text", sketch_words: int | None = None) -> DataFrame:
+    """(id, fp long: the 64 bits), with sketch_words also (sketch binary)."""
+    more = ", sketch binary" if sketch_words else ""
 
     def run(batches):
         for batch in batches:
             fps = np.fromiter((fingerprint(t.as_py(), words) for t in batch.column(1)), np.uint64, batch.num_rows)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps.view(np.int64))], names=[id_column, "fp"])
+            extra = {"sketch": pa.array([sketch(t.as_py(), sketch_words) for t in batch.column(1)], pa.binary())} if sketch_words else {}
+            yield pa.RecordBatch.from_pydict({id_column: batch.column(0), "fp": pa.array(fps.view(np.int64)), **extra})
 
-    return docs.select(F.col(id_column).cast("long"), text_or_empty(text_column)).mapInArrow(run, f"{id_column} long, fp long")
+    return docs.select(F.col(id_column).cast("long"), text_or_empty(text_column)).mapInArrow(run, f"{id_column} long, fp long" + more)
 
 
 def signed(mask: int) -> int:
@@ -67,79 +93,126 @@ def blocks_of(bits: list[int], n: int) -> list[int]:
     return [sum(1 << b for b in bits[low:high]) for low, high in zip(cuts, cuts[1:])]
 
 
-def forest(v: np.ndarray, radius: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """Edges of a spanning forest of the links among the distinct fingerprints v."""
-    out, front, left = [], v[:1], v[1:]
+def forest(v: np.ndarray, radius: int, sketches: np.ndarray | None = None, most: int = 0) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Edges of a spanning forest of the links among the distinct fingerprints v. sketches (n x 4 words) must differ in at most ``most`` bits too."""
+    out, front, left = [], np.arange(min(1, len(v))), np.arange(1, len(v))
     while left.size:
-        near = np.bitwise_count(front[:, None] ^ left[None, :]) <= radius
+        near = np.bitwise_count(v[front][:, None] ^ v[left][None, :]) <= radius
+        if sketches is not None:
+            apart = np.zeros(near.shape, np.int16)
+            for k in range(sketches.shape[1]):
+                apart += np.bitwise_count(sketches[front, k][:, None] ^ sketches[left, k][None, :])
+            near &= apart <= most
         hit = near.any(0)
         if hit.any():
-            out.append((front[near.argmax(0)[hit]], left[hit]))
+            out.append((v[front[near.argmax(0)[hit]]], v[left[hit]]))
             front, left = left[hit], left[~hit]
         else:
             front, left = left[:1], left[1:]
     return out
 
 
-def _walk(radius: int):
+def paired(v: np.ndarray, reach: int) -> np.ndarray:
+    """Which of the distinct fingerprints v have another within reach."""
+    return np.concatenate([(np.bitwise_count(part[:, None] ^ v[None, :]) <= reach).sum(1) > 1 for part in np.array_split(v, -(-len(v) // 512))])
+
+
+def _by_bucket(settle):
+    """Run settle(batch, cuts) on whole buckets; rows are sorted by mask and key."""
+
     def run(batches):
         held = None
         for batch in batches:
-            now = np.stack([c.to_numpy() for c in batch.columns])
-            held = now if held is None else np.concatenate([held, now], axis=1)
-            new = np.flatnonzero((np.diff(held[0]) != 0) | (np.diff(held[1]) != 0)) + 1
+            held = batch if held is None else pa.concat_batches([held, batch])
+            mask, key = (held.column(k).to_numpy() for k in (0, 1))
+            new = np.flatnonzero((np.diff(mask) != 0) | (np.diff(key) != 0)) + 1
             if new.size:
-                yield from settle(held[:, : new[-1]], new[:-1])
-                held = held[:, new[-1] :]
-        if held is not None:
+                yield from settle(held.slice(0, int(new[-1])), new[:-1])
+                held = held.slice(int(new[-1]))
+        if held is not None and held.num_rows:
             yield from settle(held, np.zeros(0, np.int64))
 
+    return run
+
+
+def _edges(found):
+    if found:
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(z).view(np.int64)) for z in zip(*found)], names=["a", "b"])
+
+
+def _walk(radius: int):
     def settle(rows, cuts):
-        a, b = [], []
-        for v in np.split(rows[2].view(np.uint64), cuts):
-            for x, y in forest(v, radius):
-                a.append(x)
-                b.append(y)
-        if a:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(z).view(np.int64)) for z in (a, b)], names=["a", "b"])
+        yield from _edges([e for v in np.split(rows.column(2).to_numpy().view(np.uint64), cuts) for e in forest(v, radius)])
 
-    return run
+    return _by_bucket(settle)
+
+
+def _members(reach: int):
+    def settle(rows, cuts):
+        hit = np.concatenate([paired(v, reach) for v in np.split(rows.column(2).to_numpy().view(np.uint64), cuts)])
+        if hit.any():
+            yield rows.filter(pa.array(hit))
 
+    return _by_bucket(settle)
 
-def links(fps: DataFrame, radius: int = 3, n_blocks: int = 6, bucket: int = BUCKET) -> DataFrame:
-    """fps: (fp) distinct. Edges (a, b) whose components are those of all pairs at distance radius or less."""
+
+def _verify(reach: int, most: int):
+    def settle(rows, cuts):
+        words = np.frombuffer(b"".join(rows.column(3).to_pylist()), np.uint64).reshape(rows.num_rows, -1)
+        parts = zip(np.split(rows.column(2).to_numpy().view(np.uint64), cuts), np.split(words, cuts))
+        yield from _edges([e for v, w in parts for e in forest(v, reach, w, most)])
+
+    return _by_bucket(settle)
+
+
+def links(fps: DataFrame, radius: int = 3, n_blocks: int = 6, bucket: int = BUCKET, reach: int | None = None, most: int | None = None) -> DataFrame:
+    """fps: (fp) distinct. Edges (a, b) whose components are those of all pairs at distance radius or less.
+
+    With ``most``, fps is (fp, sketch): pairs that share a bucket are linked if their
+    fingerprints differ in ``reach`` bits or less and their sketches in ``most`` or less.
+    Only fingerprints with a neighbour in their bucket meet their sketches.
+    """
     masks = [sum(c) for c in combinations(blocks_of(list(range(64)), n_blocks), n_blocks - radius)]
+    reach = radius if reach is None else reach
+    settle, fields = (_walk(reach), "a long, b long") if most is None else (_members(reach), "mask long, key long, fp long")
     rows = fps.select("fp", F.explode(F.array(*[F.lit(signed(m)) for m in masks])).alias("mask"))
-    edges = None
+    out = None
     while True:
         rows = rows.withColumn("key", F.col("fp").bitwiseAND(F.col("mask")))
         sizes = written(rows.groupBy("mask", "key").agg(F.count(F.lit(1)).alias("n"), F.min("fp").alias("a"), F.max("fp").alias("b")).where("n > 1"), "buckets")
-        near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius
-        found = sizes.where((F.col("n") == 2) & near).select("a", "b")
+        near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= reach
+        twos = sizes.where((F.col("n") == 2) & near)
+        found = twos.select("a", "b") if most is None else twos.select("mask", "key", F.explode(F.array("a", "b")).alias("fp"))
         walkable = (F.col("n") <= bucket) | (F.bit_count("mask") >= 64 - FREE)
         some = sizes.where((F.col("n") > 2) & walkable).select("mask", "key")
-        walked = rows.join(some, ["mask", "key"]).select("mask", "key", "fp").repartition("mask", "key").sortWithinPartitions("mask", "key").mapInArrow(_walk(radius), "a long, b long")
-        edges = written((found if edges is None else edges.unionByName(found)).unionByName(walked), "links")
+        walked = rows.join(some, ["mask", "key"]).select("mask", "key", "fp").repartition("mask", "key").sortWithinPartitions("mask", "key").mapInArrow(settle, fields)
+        out = written((found if out is None else out.unionByName(found)).unionByName(walked), "links")
         large = sizes.where(~walkable)
-        kinds = [r["mask"] & (1 << 64) - 1 for r in large.select("mask").distinct().collect()]  # a mask is a choice of blocks: at most 20 * 4**level
+        kinds = [r["mask"] & (1 << 64) - 1 for r in large.select("mask").distinct().collect()]  # a mask is a choice of blocks: their number doesn't grow with the rows
         if not kinds:
-            return edges
+            break
         finer = {m: [m | x for x in blocks_of([b for b in range(64) if not m >> b & 1], radius + 1)] for m in kinds}
         to = F.create_map(*[x for m, f in finer.items() for x in (F.lit(signed(m)), F.array(*[F.lit(signed(y)) for y in f]))])
-        rows = written(rows.join(large.select("mask", "key"), ["mask", "key"]).select("fp", F.explode(to[F.col("mask")]).alias("mask")), "buckets")
-
-
-def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """(id, fingerprint, component_id)."""
-    found = written(fingerprints(docs, words, id_column, text_column), "fingerprints")
-    nodes = written(found.groupBy("fp").agg(F.min(id_column).alias("least")), "nodes")
-    linked = components(links(nodes.select("fp"), radius))
+        rows = written(rows.join(large.select("mask", "key"), ["mask", "key"]).select("fp", F.explode(to[F.col("mask")]).alias("mask")).distinct(), "buckets")
+    if most is None:
+        return out
+    known = out.distinct().join(fps.select("fp", "sketch"), "fp").select("mask", "key", "fp", "sketch")
+    return known.repartition("mask", "key").sortWithinPartitions("mask", "key").mapInArrow(_verify(reach, most), "a long, b long")
+
+
+def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text", wide: bool = False) -> DataFrame:
+    """(id, fingerprint, component_id). wide: link near copies by fingerprint and sketch instead of by radius."""
+    found = written(fingerprints(docs, words, id_column, text_column, 5 if wide else None), "fingerprints")
+    more = [F.min("sketch").alias("sketch")] if wide else []
+    nodes = written(found.groupBy("fp").agg(F.min(id_column).alias("least"), *more), "nodes")
+    edges = links(nodes.select("fp", "sketch"), WIDE_RADIUS, WIDE_BLOCKS, reach=WIDE_REACH, most=SKETCH_BITS) if wide else links(nodes.select("fp"), radius)
+    linked = components(edges)
     root = nodes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     ids = root.groupBy("root").agg(F.min("least").alias("component_id"))
     return found.join(root.join(ids, "root").select("fp", "component_id"), "fp").select(id_column, F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text", wide: bool = True) -> DataFrame:
     """docs with one document of each component, that of the smallest id; same columns.
 
     Where ids are null or repeated, rows are told apart by a hash of id and text, and of
@@ -150,6 +223,6 @@ def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str
         key = F.xxhash64(F.col(id_column), text_or_empty(text_column))
         docs = docs.dropDuplicates([id_column, text_column])
     marked = docs.withColumn("_key", key)
-    found = near_duplicates(marked.select("_key", text_column), words, radius, "_key", text_column)
+    found = near_duplicates(marked.select("_key", text_column), words, radius, "_key", text_column, wide)
     drop = written(found.where(F.col("_key") != F.col("component_id")).select("_key"), "near-copies")
     return marked.join(drop, "_key", "left_anti").drop("_key")

@@ -280,3 +280,61 @@ def test_lookup_table(spark):
     assert placed.count() == 3001 and placed.where(F.col("shard") != F.get(F.array(*[F.lit(int(x)) for x in owner]), "slot")).count() == 0
     spread = sharding.place_by_group(df.withColumnRenamed("slot", "g"), "g", F.col("doc_id"), owner, 11)
     assert spread.where("g = 'hot'").select("shard").distinct().count() > 3 and spread.count() == 3001
+
+
+def test_near_copies_by_sketch(spark):
+    rng = random.Random(6)
+    vocabulary = [f"w{k}" for k in range(4000)]
+    rows, near, clean = [], [], []
+    for g in range(60):
+        base = [rng.choice(vocabulary) for _ in range(300)]
+        rows.append((len(rows), " ".join(base)))
+        for edits in (1, 2, 4):
+            copy = list(base)
+            for _ in range(edits):
+                copy[rng.randrange(300)] = rng.choice(vocabulary)
+            near.append(len(rows))
+            rows.append((len(rows), " ".join(copy)))
+        clean.append(len(rows))  # shares a third of its words, no copy
+        rows.append((len(rows), " ".join(base[:100] + [rng.choice(vocabulary) for _ in range(200)])))
+    grams = {k: {tuple(w[i : i + 5]) for i in range(len(w) - 4)} for k, w in ((k, t.split()) for k, t in rows)}
+    assert all(len(grams[k] & grams[k - k % 5]) / len(grams[k] | grams[k - k % 5]) >= 0.8 for k in near)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    kept = {r[0] for r in simhash.one_of_each(df).select("doc_id").collect()}
+    assert kept >= set(clean) | set(range(0, len(rows), 5))
+    assert len(kept & set(near)) <= 0.05 * len(near)
+    narrow = {r[0] for r in simhash.one_of_each(df, wide=False).select("doc_id").collect()}
+    assert narrow > kept
+
+
+def test_verified_links_are_those_of_all_pairs_in_a_bucket(spark):
+    rng = np.random.default_rng(7)
+    centre, wide = rng.integers(0, 1 << 63, 8, dtype=np.uint64), rng.integers(0, 1 << 63, (8, 4), dtype=np.uint64)
+    rows = {}
+    for k in range(400):
+        fp, words = int(centre[k % 8]), wide[k % 8].copy()
+        for b in rng.integers(0, 64, 3):
+            fp ^= 1 << int(b)
+        for b in rng.integers(0, 256, 20 if k % 3 else 90):
+            words[b // 64] ^= np.uint64(1 << int(b % 64))
+        rows[fp - (1 << 64) if fp >> 63 else fp] = words.tobytes()
+    df = spark.createDataFrame([(k, bytearray(v)) for k, v in rows.items()], "fp long, sketch binary")
+    keys = list(rows)
+    top = {k: k for k in keys}
+
+    def root(x):
+        while top[x] != x:
+            x = top[x]
+        return x
+
+    bits = lambda b: int.from_bytes(b, "little")
+    for i, x in enumerate(keys):
+        for y in keys[i + 1 :]:
+            if ((x ^ y) & (1 << 64) - 1).bit_count() <= 6 and (bits(rows[x]) ^ bits(rows[y])).bit_count() <= 46:
+                a, b = sorted((root(x), root(y)))
+                top[b] = a
+    from dpmine.llm.components import components
+
+    for bucket in (2_048, 8):
+        got = {r["node"]: r["root"] for r in components(simhash.links(df, 6, 9, bucket, 6, 46)).collect()}
+        assert {k: got.get(k, k) for k in keys} == {k: root(k) for k in keys}
