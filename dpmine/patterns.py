@@ -14,6 +14,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .frames import local
+
 SUPPORT = "key string, size int, s long"
 
 
@@ -33,7 +35,7 @@ def closed(candidates: list, level: list, children) -> list:
 
 
 def _candidate_frame(records: DataFrame, family, candidates: list) -> DataFrame:
-    return records.sparkSession.createDataFrame([(family.key(c), family.size(c), list(c)) for c in candidates], "key string, size int, items array<string>")
+    return local(records.sparkSession, [(family.key(c), family.size(c), list(c)) for c in candidates], "key string, size int, items array<string>")
 
 
 def _zero_filled(candidates: DataFrame, counted: DataFrame) -> DataFrame:
@@ -230,7 +232,7 @@ class Graphs:
 
     def count(self, records, candidates):
         spark = records.sparkSession
-        cand = spark.createDataFrame([(self.key(c), self.size(c)) for c in candidates], "key string, size int")
+        cand = local(spark, [(self.key(c), self.size(c)) for c in candidates], "key string, size int")
         send = spark.sparkContext.broadcast(candidates)  # one level's candidates: bounded by the public domain and the patterns released before
         family = self
 

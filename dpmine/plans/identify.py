@@ -9,6 +9,7 @@ from itertools import accumulate
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..frames import local
 from ..functions import noise
 
 #: Candidates up to which the round-by-round mode runs on the driver.
@@ -90,7 +91,7 @@ def select_printed(sup: DataFrame, n: int, theta: float, eps_c: float, beta: flo
         best = max(alive, key=lambda x: (left[x][0] * rate + noise.gumbel_at(f"{seed}|{tag}g|{k}|{x}"), x))
         s, size = left.pop(best)
         picked.append((best, size, s))
-    return spark.createDataFrame(picked, "key string, size int, s long"), empty
+    return local(spark, picked, "key string, size int, s long"), empty
 
 
 def topk_threshold(sup: DataFrame, k: int, eps0: float, seed: int) -> float:

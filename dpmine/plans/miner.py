@@ -9,6 +9,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..frames import local
 from ..budget import Ledger
 from ..functions import noise
 from ..patterns import Graphs, Itemsets, Sequences
@@ -78,9 +79,9 @@ def mine_private(records, family, domain, theta: float, eps: float, zeta: list[i
     cap = I.estimate_size_cap(zeta, theta, ledger.spend("size cap", e1), seed)
     patterns, rows, _ = identify_frequent(records, family, domain, theta, e2, cap, alpha, beta, select, seed, ledger) if cap else ([], [], [])
     if not patterns:
-        return spark.createDataFrame([], "key string, size int, ns double, var double")
+        return local(spark, [], "key string, size int, ns double, var double")
     ledger.spend("release", e3)
-    sup = spark.createDataFrame(rows, SUPPORT)
+    sup = local(spark, rows, SUPPORT)
     out = release_supports(sup, Lattice(patterns, family), e3, cover, [seed], family.unordered)
     return out.join(sup.select("key", "size"), "key").select("key", "size", "ns", "var")
 
@@ -98,7 +99,7 @@ def mine_naive(records, family, domain, theta: float, eps: float, cap: int, seed
         keys = {r[0] for r in got}
         level = [p for p in level if family.key(p) in keys]
         first, out = first or level, (out or []) + got
-    return records.sparkSession.createDataFrame(sorted(out or [], key=lambda r: -r[2])[: k or None], "key string, size int, ns double")
+    return local(records.sparkSession, sorted(out or [], key=lambda r: -r[2])[: k or None], "key string, size int, ns double")
 
 
 def mine_walk(records, family: Graphs, domain, k: int, eps: float, max_size: int, steps: int = 40, seed: int = 0) -> DataFrame:
@@ -131,30 +132,34 @@ def mine_walk(records, family: Graphs, domain, k: int, eps: float, max_size: int
             if ratio >= 0 or rng.random() < math.exp(ratio):
                 at[i] = q
     rows = [(family.key(p), family.size(p), known[p] + noise.laplace_at(f"{seed}|walk|{family.key(p)}", 1 / e)) for p in sorted(set(at))]
-    return records.sparkSession.createDataFrame(rows, "key string, size int, ns double")
+    return local(records.sparkSession, rows, "key string, size int, ns double")
 
 
-def mine_split_growth(records, domain, theta: float, eps: float, max_len: int, seed: int = 0) -> DataFrame:
-    """Private growth on long records split into weighted pieces (re-created): a record's pieces have weights that sum to 1, so its influence stays 1."""
+def mine_split_growth(records, domain, theta: float, eps: float, max_len: int, seed: int = 0, known: dict | None = None) -> DataFrame:
+    """Private growth on long records split into weighted pieces (re-created): a record's pieces have weights that sum to 1, so its influence stays 1. known: weighted supports at this length, shared by the runs of a sweep."""
+    known = {} if known is None else known
     pieces = F.expr(f"transform(sequence(0, cast((size(items) - 1) / {max_len} as int)), i -> slice(items, i * {max_len} + 1, {max_len}))")
     split = records.where(F.size("items") > 0).select("record_id", pieces.alias("p")).select(F.explode("p").alias("items"), (1 / F.size("p")).alias("w"))
     family, level, out = Itemsets(), Itemsets().singles(domain), []
     for size in range(1, max_len + 1):
         if not level:
             break
-        cand = F.broadcast(records.sparkSession.createDataFrame([(family.key(c), list(c)) for c in level], "key string, c array<string>"))
-        s = {r["key"]: r["s"] for r in split.join(cand, F.size(F.array_intersect("items", "c")) == size).groupBy("key").agg(F.sum("w").alias("s")).collect()}
+        new = [c for c in level if c not in known]
+        if new:
+            cand = F.broadcast(local(records.sparkSession, [(family.key(c), list(c)) for c in new], "key string, c array<string>"))
+            s = {r["key"]: r["s"] for r in split.join(cand, F.size(F.array_intersect("items", "c")) == size).groupBy("key").agg(F.sum("w").alias("s")).collect()}
+            known.update((c, s.get(family.key(c), 0.0)) for c in new)
         b = len(level) * max_len / eps
-        noisy = {p: s.get(family.key(p), 0.0) + noise.laplace_at(f"{seed}|split|{family.key(p)}", b) for p in level}
+        noisy = {p: known[p] + noise.laplace_at(f"{seed}|split|{family.key(p)}", b) for p in level}
         level = [p for p in level if noisy[p] >= theta]
         out += [(family.key(p), size, noisy[p]) for p in level]
         level = family.grow(level, level)
-    return records.sparkSession.createDataFrame(out, "key string, size int, ns double")
+    return local(records.sparkSession, out, "key string, size int, ns double")
 
 
-def mine_basis(records, domain, k: int, eps: float, seed: int = 0, longest: int = 8) -> DataFrame:
+def mine_basis(records, domain, k: int, eps: float, seed: int = 0, longest: int = 8, family=None) -> DataFrame:
     """Top-k itemsets from basis sets (re-created): noisy frequent items and pairs, maximal cliques as bases, a noisy histogram of record and basis over all subsets, supports as sums over supersets."""
-    spark, fam = records.sparkSession, Itemsets()
+    spark, fam = records.sparkSession, family or Itemsets()
     e = eps / 3
     ones = {r["key"]: r["s"] for r in fam.count(records, fam.singles(domain)).collect()}
     noisy = {x: s + noise.laplace_at(f"{seed}|b1|{x}", len(ones) / e) for x, s in ones.items()}
@@ -181,10 +186,10 @@ def mine_basis(records, domain, k: int, eps: float, seed: int = 0, longest: int
                 over = [x for m, x in enumerate(cells) if m & want == want]
                 est.setdefault(tuple(b[i] for i in c), []).append((sum(over), len(over)))
     rows = [(fam.key(p), len(p), sum(s / v for s, v in xs) / sum(1 / v for _, v in xs)) for p, xs in est.items()]
-    return spark.createDataFrame(sorted(rows, key=lambda r: (-r[2], r[0]))[:k], "key string, size int, ns double")
+    return local(spark, sorted(rows, key=lambda r: (-r[2], r[0]))[:k], "key string, size int, ns double")
 
 
-def mine_sample_prune(records, domain, theta: float, eps: float, max_len: int, seed: int = 0, longest: int = 20) -> DataFrame:
+def mine_sample_prune(records, domain, theta: float, eps: float, max_len: int, seed: int = 0, longest: int = 20, family=None) -> DataFrame:
     """Sequences with candidates pruned on samples (re-created): one disjoint sample a length, cut to likely items, a relaxed local threshold, then noisy supports over all records for what is left."""
     fam, spark = Sequences(), records.sparkSession
     n = records.count()
@@ -195,12 +200,12 @@ def mine_sample_prune(records, domain, theta: float, eps: float, max_len: int, s
             break
         own = sampled.where(F.col("part") == size - 1).select("record_id", F.slice(F.filter("items", lambda x: x.isin([p[-1] for p in level])), 1, longest).alias("items"))
         m = max(own.count(), 1)
-        local = {r["key"]: r["s"] for r in fam.count(own, level).collect()}
-        likely = [p for p in level if local[fam.key(p)] + noise.laplace_at(f"{seed}|loc|{fam.key(p)}", len(level) / (0.5 * eps_l)) >= 0.8 * theta * m / n]
-        s = {r["key"]: r["s"] for r in fam.count(records, likely).collect()} if likely else {}
+        seen = {r["key"]: r["s"] for r in fam.count(own, level).collect()}
+        likely = [p for p in level if seen[fam.key(p)] + noise.laplace_at(f"{seed}|loc|{fam.key(p)}", len(level) / (0.5 * eps_l)) >= 0.8 * theta * m / n]
+        s = {r["key"]: r["s"] for r in (family or fam).count(records, likely).collect()} if likely else {}
         noisy = {p: s[fam.key(p)] + noise.laplace_at(f"{seed}|all|{fam.key(p)}", len(likely) / (0.5 * eps_l)) for p in likely}
         level = [p for p in likely if noisy[p] >= theta]
         out += [(fam.key(p), size, noisy[p]) for p in level]
         first = first or level
         level = fam.grow(level, first)
-    return spark.createDataFrame(out, "key string, size int, ns double")
+    return local(spark, out, "key string, size int, ns double")

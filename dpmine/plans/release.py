@@ -12,16 +12,17 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..frames import local
 from ..functions import noise
 from . import lattice as L
 
 
 def cover_frame(spark, chains: list[list[str]]) -> DataFrame:
-    return spark.createDataFrame([(c, p, k) for c, chain in enumerate(chains) for p, k in enumerate(chain, 1)], "chain_id int, pos int, key string")
+    return local(spark, [(c, p, k) for c, chain in enumerate(chains) for p, k in enumerate(chain, 1)], "chain_id int, pos int, key string")
 
 
 def runs(spark, seeds: list[int]) -> DataFrame:
-    return spark.createDataFrame([(s,) for s in seeds], "run int")
+    return local(spark, [(s,) for s in seeds], "run int")
 
 
 def chain_cells(sup: DataFrame, cover: DataFrame) -> DataFrame:
@@ -49,13 +50,13 @@ def combine(noisy: DataFrame) -> DataFrame:
 
 def tree_frame(spark, lat: L.Lattice) -> DataFrame:
     rows = [(r, o, k) for r in lat.roots for o, k in enumerate(sorted(lat.below[r] | {r}, key=lambda k: (-lat.sizes[k], k)))]
-    return spark.createDataFrame(rows, "root string, ord int, key string")
+    return local(spark, rows, "root string, ord int, key string")
 
 
 def reach_frame(spark, lat: L.Lattice) -> DataFrame:
     """(anc, dsc, gap), each pattern reaching itself with gap 0."""
     rows = [(a, b, lat.sizes[a] - lat.sizes[b]) for a in lat.sizes for b in lat.below[a] | {a}]
-    return spark.createDataFrame(rows, "anc string, dsc string, gap int")
+    return local(spark, rows, "anc string, dsc string, gap int")
 
 
 def tree_cells(sup: DataFrame, tree: DataFrame, reach: DataFrame) -> DataFrame:
