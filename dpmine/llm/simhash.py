@@ -25,6 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import near_copies
 from .common import text_or_empty, written
 from .components import components
 
@@ -32,11 +33,6 @@ SEED = 42
 BUCKET = 2_048
 #: With so few bits free a bucket has 4,096 members at most.
 FREE = 12
-#: Odd factors that make four hashes of one, and a last mixing factor.
-STRETCH = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], np.uint64)
-MIX = np.uint64(0xBF58476D1CE4E5B9)
-#: Near copies (a similarity of 0.8 or more on five words): blocks that hold all pairs up to WIDE_RADIUS bits and most up to WIDE_REACH, then at most SKETCH_BITS of 256 bits.
-WIDE_RADIUS, WIDE_BLOCKS, WIDE_REACH, SKETCH_BITS = 6, 9, 12, 46
 
 
 def fingerprint(text: str, words: int = 3) -> int:
@@ -51,36 +47,15 @@ def fingerprint(text: str, words: int = 3) -> int:
     return int(np.packbits(2 * ones > len(h), bitorder="little").view(np.uint64)[0])
 
 
-def sketch(text: str, words: int = 5) -> bytes:
-    """256 bits made like a fingerprint's, from longer shingles; each shingle's hash is stretched to four words."""
-    from xxhash import xxh64_intdigest
-
-    w = text.encode().lower().split()
-    if not w:
-        return bytes(32)
-    grams = map(b" ".join, zip(*(w[k:] for k in range(words)))) if len(w) >= words else [b" ".join(w)]
-    h = np.fromiter((xxh64_intdigest(g, SEED) for g in grams), np.uint64)
-    ones = np.zeros(256, np.int64)
-    for low in range(0, len(h), 65_536):
-        x = h[low : low + 65_536, None] * STRETCH
-        x ^= x >> np.uint64(32)
-        x *= MIX
-        x ^= x >> np.uint64(29)
-        ones += np.unpackbits(x.view(np.uint8), axis=1, bitorder="little").sum(0, dtype=np.int64)
-    return np.packbits(2 * ones > len(h), bitorder="little").tobytes()
-
-
-def fingerprints(docs: DataFrame, words: int = 3, id_column: str = "doc_id", text_column: str = "text", sketch_words: int | None = None) -> DataFrame:
-    """(id, fp long: the 64 bits), with sketch_words also (sketch binary)."""
-    more = ", sketch binary" if sketch_words else ""
+def fingerprints(docs: DataFrame, words: int = 3, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+    """(id, fp long: the 64 bits)."""
 
     def run(batches):
         for batch in batches:
             fps = np.fromiter((fingerprint(t.as_py(), words) for t in batch.column(1)), np.uint64, batch.num_rows)
-            extra = {"sketch": pa.array([sketch(t.as_py(), sketch_words) for t in batch.column(1)], pa.binary())} if sketch_words else {}
-            yield pa.RecordBatch.from_pydict({id_column: batch.column(0), "fp": pa.array(fps.view(np.int64)), **extra})
+            yield pa.RecordBatch.from_pydict({id_column: batch.column(0), "fp": pa.array(fps.view(np.int64))})
 
-    return docs.select(F.col(id_column).cast("long"), text_or_empty(text_column)).mapInArrow(run, f"{id_column} long, fp long" + more)
+    return docs.select(F.col(id_column).cast("long"), text_or_empty(text_column)).mapInArrow(run, f"{id_column} long, fp long")
 
 
 def signed(mask: int) -> int:
@@ -200,13 +175,11 @@ def links(fps: DataFrame, radius: int = 3, n_blocks: int = 6, bucket: int = BUCK
     return known.repartition("mask", "key").sortWithinPartitions("mask", "key").mapInArrow(_verify(reach, most), "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text", wide: bool = False) -> DataFrame:
-    """(id, fingerprint, component_id). wide: link near copies by fingerprint and sketch instead of by radius."""
-    found = written(fingerprints(docs, words, id_column, text_column, 5 if wide else None), "fingerprints")
-    more = [F.min("sketch").alias("sketch")] if wide else []
-    nodes = written(found.groupBy("fp").agg(F.min(id_column).alias("least"), *more), "nodes")
-    edges = links(nodes.select("fp", "sketch"), WIDE_RADIUS, WIDE_BLOCKS, reach=WIDE_REACH, most=SKETCH_BITS) if wide else links(nodes.select("fp"), radius)
-    linked = components(edges)
+def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+    """(id, fingerprint, component_id)."""
+    found = written(fingerprints(docs, words, id_column, text_column), "fingerprints")
+    nodes = written(found.groupBy("fp").agg(F.min(id_column).alias("least")), "nodes")
+    linked = components(links(nodes.select("fp"), radius))
     root = nodes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     ids = root.groupBy("root").agg(F.min("least").alias("component_id"))
     return found.join(root.join(ids, "root").select("fp", "component_id"), "fp").select(id_column, F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
@@ -215,6 +188,8 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_column:
 def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text", wide: bool = True) -> DataFrame:
     """docs with one document of each component, that of the smallest id; same columns.
 
+    wide: components of near copies by similarity, verified, instead of by fingerprints (words and radius).
+
     Where ids are null or repeated, rows are told apart by a hash of id and text, and of
     rows equal in both one stays.
     """
@@ -223,6 +198,7 @@ def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str
         key = F.xxhash64(F.col(id_column), text_or_empty(text_column))
         docs = docs.dropDuplicates([id_column, text_column])
     marked = docs.withColumn("_key", key)
-    found = near_duplicates(marked.select("_key", text_column), words, radius, "_key", text_column, wide)
+    own = marked.select("_key", text_column)
+    found = near_copies.groups(own, "_key", text_column) if wide else near_duplicates(own, words, radius, "_key", text_column)
     drop = written(found.where(F.col("_key") != F.col("component_id")).select("_key"), "near-copies")
     return marked.join(drop, "_key", "left_anti").drop("_key")

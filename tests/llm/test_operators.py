@@ -338,3 +338,36 @@ def test_verified_links_are_those_of_all_pairs_in_a_bucket(spark):
     for bucket in (2_048, 8):
         got = {r["node"]: r["root"] for r in components(simhash.links(df, 6, 9, bucket, 6, 46)).collect()}
         assert {k: got.get(k, k) for k in keys} == {k: root(k) for k in keys}
+
+
+def test_near_copies_are_all_pairs_at_a_similarity_of_four_fifths(spark):
+    from dpmine.llm import near_copies
+
+    rng = random.Random(11)
+    vocabulary = [f"w{k}" for k in range(4000)]
+    texts = [None, "", " \n", "one two", "One  two", "one two three"]
+    for _ in range(40):
+        base = [rng.choice(vocabulary) for _ in range(rng.choice((60, 200)))]
+        texts.append(" ".join(base))
+        for _ in range(4):  # one run of words anew: from well above to well below 0.8
+            copy, n = list(base), rng.randint(1, len(base) // 4)
+            at = rng.randrange(len(base) - n)
+            copy[at : at + n] = [rng.choice(vocabulary) for _ in range(n)]
+            texts.append(" ".join(copy))
+    grams = []
+    for t in texts:
+        w = (t or "").lower().split()
+        grams.append({tuple(w[i : i + 5]) for i in range(max(len(w) - 4, 1))} if w else set())
+    top = list(range(len(texts)))
+    low = high = 0
+    for j in range(len(texts)):
+        for i in range(j):
+            s = len(grams[i] & grams[j]) / len(grams[i] | grams[j]) if grams[i] | grams[j] else 1
+            low, high = low + (0.7 <= s < 0.8), high + (0.8 <= s < 0.9)
+            if s >= 0.8 and top[i] != top[j]:
+                a, b = sorted((top[i], top[j]))
+                top = [a if x == b else x for x in top]
+    assert low > 10 and high > 10
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    assert dict(near_copies.groups(df, block=1).collect()) == dict(enumerate(top))
+    assert {r[0] for r in simhash.one_of_each(df).select("doc_id").collect()} == set(top)
