@@ -7,7 +7,7 @@ small at any size of corpus. Candidates are verified by Hamming distance. Equal
 fingerprints are one node from the start. A bucket of two is settled by its least
 and greatest member, without a join. A bucket of up to ``BUCKET`` members is walked
 in one task, which returns a spanning forest, not all pairs. A larger one is split:
-its free bits are cut into r+1 blocks and the pigeonhole argument holds again, until
+its free bits are cut into blocks, one more than the bits a link may differ in, and the pigeonhole argument holds again, until
 buckets are small or so few bits are free that they must be. No link is lost.
 
 Defined results: a null or wordless text has fingerprint zero and links like any
@@ -158,7 +158,7 @@ def links(fps: DataFrame, radius: int = 3, n_blocks: int = 6, bucket: int = BUCK
         near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= reach
         twos = sizes.where((F.col("n") == 2) & near)
         found = twos.select("a", "b") if most is None else twos.select("mask", "key", F.explode(F.array("a", "b")).alias("fp"))
-        walkable = (F.col("n") <= bucket) | (F.bit_count("mask") >= 64 - FREE)
+        walkable = (F.col("n") <= bucket) | (F.bit_count("mask") >= 64 - max(FREE, reach))
         some = sizes.where((F.col("n") > 2) & walkable).select("mask", "key")
         walked = rows.join(some, ["mask", "key"]).select("mask", "key", "fp").repartition("mask", "key").sortWithinPartitions("mask", "key").mapInArrow(settle, fields)
         out = written((found if out is None else out.unionByName(found)).unionByName(walked), "links")
@@ -166,7 +166,7 @@ def links(fps: DataFrame, radius: int = 3, n_blocks: int = 6, bucket: int = BUCK
         kinds = [r["mask"] & (1 << 64) - 1 for r in large.select("mask").distinct().collect()]  # a mask is a choice of blocks: their number doesn't grow with the rows
         if not kinds:
             break
-        finer = {m: [m | x for x in blocks_of([b for b in range(64) if not m >> b & 1], radius + 1)] for m in kinds}
+        finer = {m: [m | x for x in blocks_of([b for b in range(64) if not m >> b & 1], reach + 1)] for m in kinds}
         to = F.create_map(*[x for m, f in finer.items() for x in (F.lit(signed(m)), F.array(*[F.lit(signed(y)) for y in f]))])
         rows = written(rows.join(large.select("mask", "key"), ["mask", "key"]).select("fp", F.explode(to[F.col("mask")]).alias("mask")).distinct(), "buckets")
     if most is None:

@@ -371,3 +371,17 @@ def test_near_copies_are_all_pairs_at_a_similarity_of_four_fifths(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
     assert dict(near_copies.groups(df, block=1).collect()) == dict(enumerate(top))
     assert {r[0] for r in simhash.one_of_each(df).select("doc_id").collect()} == set(top)
+
+
+def test_a_large_bucket_keeps_links_beyond_the_radius(spark):
+    from dpmine.llm.components import components
+
+    rng = np.random.default_rng(5)
+    one, free = int(rng.integers(0, 1 << 63)), ((1 << 64) - 1) ^ ((1 << 21) - 1)
+    other = one ^ sum(1 << b for b in (21, 27, 33, 39, 45, 51, 57))  # one bucket in common, a bit in each seventh of the rest
+    far = [one & ~free | int(x) & free for x in rng.integers(0, 1 << 64, 20, dtype=np.uint64)]
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    df = spark.createDataFrame([(signed(x), bytearray(32)) for x in {one, other, *far}], "fp long, sketch binary")
+    want = {tuple(r) for r in components(simhash.links(df, 6, 9, 2_048, 12, 46)).collect()}
+    assert len(want) >= 1
+    assert {tuple(r) for r in components(simhash.links(df, 6, 9, 8, 12, 46)).collect()} == want
