@@ -55,8 +55,8 @@ _CAPITALISED = r"\p{Lu}[\p{L}'-]++"
 PATTERNS = {
     "email": r"[A-Za-z0-9_][\w.+%-]*+@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
     "key": r"AKIA[0-9A-Z]{16}(?![A-Za-z0-9])",
-    "assigned": r"(?<=[\"'=: ])(?<=(?:password|passwd|secret|token|api_key|apikey)[ ]{0,1}[=:][ ]{0,1}[\"']{0,1})[A-Za-z0-9+/_-]{8,}+",
-    "hex": r"(?=[a-f]{0,31}\d)[0-9a-f]{32,128}+(?![A-Za-z0-9])",
+    "assigned": r"(?<=[\"'=: ])(?<=(?i:password|passwd|secret|token|api_key|apikey)[ ]{0,1}[=:][ ]{0,1}[\"']{0,1})[A-Za-z0-9+/_-]{8,}+",
+    "hex": r"(?=[A-Fa-f]{0,31}\d)[0-9A-Fa-f]{32,128}+(?![A-Za-z0-9])",
     "ip": rf"(?<!\.){_OCTET}(?:\.{_OCTET}){{3}}(?!\d|\.\d)",
     "phone": r"(?<!\+)\+\d{1,3}[ .-]?(?:\(\d{1,4}\)[ .-]?)?\d{2,4}(?:[ .-]?\d{2,4}){1,3}(?!\d)|\(\d{3}\) ?\d{3}[ .-]\d{4}(?!\d)",
     "plain phone": r"(?<![+(])\d{3}[.-]\d{3}[ .-]\d{4}(?!\d)",
@@ -69,11 +69,11 @@ _any = lambda *kinds: "|".join(f"(?:{PATTERNS[k]})" for k in kinds)  # noqa: E73
 #: Nothing starts within a word; by the first character only what can start there is tried, longer or more telling kinds first.
 ENTITY = (
     r"(?<![A-Za-z0-9_])(?:"
-    rf"(?=[A-Za-zг_])(?:{_any('email', 'key', 'assigned')}|(?=[a-f])(?:{PATTERNS['hex']})|(?=[A-Z])(?:{PATTERNS['iban']})|(?=[MSHFDPг])(?:{PATTERNS['name']}))"
+    rf"(?=[A-Za-zг_])(?:{_any('email', 'key', 'assigned')}|(?=[A-Fa-f])(?:{PATTERNS['hex']})|(?=[A-Z])(?:{PATTERNS['iban']})|(?=[MSHFDPг])(?:{PATTERNS['name']}))"
     rf"|(?=\d)(?:{_any('email', 'assigned', 'hex', 'ip', 'plain phone', 'card', 'national_id')})"
     rf"|(?=[+(])(?:{PATTERNS['phone']})|(?<=[\"'=: ])(?=[+/-])(?:{PATTERNS['assigned']}))"
 )
-_DIGIT_HINT, _ASSIGNED_HINT = r"[0-9@]", r"(?:password|passwd|secret|token|api_?key) ?[=:]"
+_DIGIT_HINT, _ASSIGNED_HINT = r"[0-9@]", r"(?i:password|passwd|secret|token|api_?key) ?[=:]"
 _TITLE_HINT = r"[MSHFDPг](?:rs?|s|iss|adame?|me|onsieur|ir|ra?|eñora?|err|rau|r|rof|-жа|-н|оспожа|осподин)\.? \p{Lu}"
 
 
@@ -92,7 +92,7 @@ def kind(e: Column) -> Column:
     """The type of an entity that ENTITY found."""
     out = F.when(F.contains(e, F.lit("@")), "email").when(e.rlike(rf"^(?:{_TITLE})\.? "), "name").when(e.rlike(rf"^{_OCTET}(?:\.{_OCTET}){{3}}$"), "ip")
     out = out.when(e.rlike(r"^\d{3}-\d{2}-\d{4}$"), "national_id").when(e.rlike(r"^\d{4}(?:[ -]?\d{4}){3}(?:[ -]?\d{1,3})?$"), "card").when(e.rlike(r"^[+(]|^\d{3}[.-]\d{3}[ .-]\d{4}$"), "phone")
-    return out.when(e.rlike(r"^[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){3,7}"), "iban").otherwise("secret")
+    return out.when(e.rlike(r"^[0-9A-Fa-f]{32,128}$"), "secret").when(e.rlike(r"^[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){3,7}"), "iban").otherwise("secret")
 
 
 def _digest(key: str, e: Column, salt: Column, attempt: Column) -> Column:
@@ -118,13 +118,13 @@ def _same_form(e: Column, digest: Column) -> Column:
         def one(c: Column, i: Column) -> Column:
             n = F.conv(F.substring(stream, F.pmod(i * 2, F.lit(256)) + 1, F.lit(2)), 16, 10).cast("int")
             out = F.when(c.between("0", "9"), _pick("0123456789", n)).when(pure_hex & c.between("a", "f"), _pick("abcdef", n)).when(c.between("a", "z"), _pick("abcdefghijklmnopqrstuvwxyz", n))
-            out = out.when(c.between("A", "Z"), _pick("ABCDEFGHIJKLMNOPQRSTUVWXYZ", n)).when(c.between("а", "я"), _pick("абвгдежзиклмнопрстуфхцчшэюя", n)).when(c.between("А", "Я"), _pick("АБВГДЕЖЗИКЛМНОПРСТУФХЦЧШЭЮЯ", n))
+            out = out.when(pure_hex & c.between("A", "F"), _pick("ABCDEF", n)).when(c.between("A", "Z"), _pick("ABCDEFGHIJKLMNOPQRSTUVWXYZ", n)).when(c.between("а", "я"), _pick("абвгдежзиклмнопрстуфхцчшэюя", n)).when(c.between("А", "Я"), _pick("АБВГДЕЖЗИКЛМНОПРСТУФХЦЧШЭЮЯ", n))
             return out.when((F.lower(c) == c) & (F.upper(c) != c), _pick("abcdefghijklmnopqrstuvwxyz", n)).when(F.lower(c) != c, _pick("ABCDEFGHIJKLMNOPQRSTUVWXYZ", n)).otherwise(c)
 
         return F.array_join(F.transform(F.split(e, ""), one), "")
 
     stream = F.concat(digest, *[F.sha2(F.concat(digest, F.lit(str(k))), 256) for k in range(3)])
-    return let(F.struct(stream.alias("stream"), e.rlike("^[0-9a-f]+$").alias("hex")), all_of)
+    return let(F.struct(stream.alias("stream"), e.rlike("^(?:[0-9a-f]+|[0-9A-Fa-f]{32,128})$").alias("hex")), all_of)
 
 
 def _check_sum(digits: Column) -> Column:

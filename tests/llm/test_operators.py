@@ -385,3 +385,16 @@ def test_a_large_bucket_keeps_links_beyond_the_radius(spark):
     want = {tuple(r) for r in components(simhash.links(df, 6, 9, 2_048, 12, 46)).collect()}
     assert len(want) >= 1
     assert {tuple(r) for r in components(simhash.links(df, 6, 9, 8, 12, 46)).collect()} == want
+
+
+def test_secrets_in_capitals(spark):
+    code = "9233A8EC0123456789ABCDEF0123456789ABCDEF"
+    texts = [f'TOKEN = "{code}"', "Password: hunterSecret", "API_KEY=abcdefgh_x", f"sum AB12{code}", "no entity: Tokens are here"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["text"] for r in pii.pseudonymise(df, "k").collect()}
+    for secret in (code, "hunterSecret", "abcdefgh_x", "AB12"):
+        assert not any(secret in t for t in got.values()), secret
+    made = got[0].removeprefix('TOKEN = "').removesuffix('"')
+    assert len(made) == 40 and set(made) <= set("0123456789ABCDEF") and got[4] == texts[4]
+    assert [a.isdigit() for a in made] == [a.isdigit() for a in code]
+    assert got[1].startswith("Password: ") and len(got[1]) == len(texts[1]) and got[2].startswith("API_KEY=")
