@@ -139,6 +139,12 @@ def coll_s1(spark, d):
 
 @query("SELECT doc_id AS record_id, array_to_string(regexp_extract_all(lower(text), '[a-z]+')[:50], '>') AS items FROM documents")
 def coll_s2(spark, d):
+    """The first 50 words, as its SQL has it; coll_s2_whole has all."""
+    return R.document_sentences(spark, d, 50).select("record_id", F.concat_ws(">", "items").alias("items"))
+
+
+@query("SELECT doc_id AS record_id, array_to_string(regexp_extract_all(lower(text), '[a-z]+'), '>') AS items FROM documents")
+def coll_s2_whole(spark, d):
     return R.document_sentences(spark, d).select("record_id", F.concat_ws(">", "items").alias("items"))
 
 

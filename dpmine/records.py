@@ -41,8 +41,10 @@ def user_day_events(spark, sf_dir) -> DataFrame:
     return e.select(rec, "ts", "event_id", "event_type").groupBy("record_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))), lambda x: x["event_type"]).alias("items"))
 
 
-def document_sentences(spark, sf_dir, length: int = 50) -> DataFrame:
-    return load(spark, sf_dir, "documents").select(F.col("doc_id").alias("record_id"), F.slice(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), 0), 1, length).alias("items"))
+def document_sentences(spark, sf_dir, length: int | None = None) -> DataFrame:
+    """(record_id, items): the words of a document in order, all or the first ``length``."""
+    words = F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), 0)
+    return load(spark, sf_dir, "documents").select(F.col("doc_id").alias("record_id"), (words if length is None else F.slice(words, 1, length)).alias("items"))
 
 
 def conversation_roles(spark, sf_dir) -> DataFrame:
