@@ -1,23 +1,61 @@
 """Encoding with the `tokenizers` library, each distinct piece of text only once.
 
 Byte-level and word-end BPE never merge across certain white space, so the ids of
-a text are the ids of its pieces in order. A worker keeps the ids of pieces that
-it has met, and hands new ones to the library, many in one call; texts for which
-the cut isn't safe go to the library whole. The ids are the library's own.
+a text are the ids of its pieces in order. Texts are cut and their pieces numbered by
+Arrow's kernels; only distinct pieces of a batch meet Python. A worker keeps the ids of
+pieces that it has met, and hands new ones to the library, many in one call, without
+the punctuation and lines behind a word, which the tokenizers cut off, too. Texts for
+which the cut isn't safe go to the library whole. The ids are the library's own.
 """
 
 from __future__ import annotations
 
 import os
 import re
+from itertools import chain
+from operator import itemgetter
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 #: Pieces that a worker keeps; beyond it the store starts afresh. Results don't depend on it.
 KEPT = 1_000_000
-PER_CALL = 4_000
-#: A blank after other white space belongs to one run with it, which may not be cut.
-_RUN = re.compile(r"\s ")
+PER_CALL = 100
+_FIRST = itemgetter(0)
+#: Words that each tokenizer takes as one unit: letters of long standing, for "word" those that its normaliser leaves alone.
+_ONE_UNIT = {"blank": re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+"), "word": re.compile("[a-z\u00df-\u00f6\u00f8-\u00ff]+")}
+_SELVES = [*range(33, 127), *range(161, 173), *range(174, 256)]
+#: Byte-level tokenizers write a byte as a letter: itself if printable, else the next letter from 256 on.
+_BYTE_LETTERS = {b: 256 + k for k, b in enumerate(b for b in range(256) if b not in _SELVES)}
+_SPACES = pa.array([chr(k) for k in range(0x3001) if chr(k).isspace()], pa.large_string())
+_LETTER_LAST = "[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]$"
+#: ASCII marks that end a run of letters for the tokenizers here; the apostrophe isn't among them, as it leads contractions.
+_MARKS = '.,;:!?)"'
+
+
+def _ends_in_space(pieces: pa.Array) -> np.ndarray:
+    return pc.is_in(pc.utf8_slice_codeunits(pieces, -1), _SPACES).to_numpy(zero_copy_only=False)
+
+
+def _word_and_marks(piece: str) -> tuple[str, ...]:
+    stem = piece.rstrip(_MARKS)
+    if len(stem) == len(piece) or not stem or not stem[-1].isalpha() or stem[-1] > "ɏ":  # letters beyond may be unknown to the library
+        return (piece,)
+    return stem, piece[len(stem) :]
+
+
+def cut_piece(piece: str) -> list[str]:
+    """Parts of a piece without blanks that byte-level BPE never merges: lines, and the marks behind a word."""
+    if "\n" not in piece:
+        return [*_word_and_marks(piece)]
+    out, held = [], ""
+    for k, line in enumerate(piece.split("\n")):
+        if k and held and not held[-1].isspace():
+            out += _word_and_marks(held)
+            held = ""
+        held += "\n" * bool(k) + line
+    return out + [*_word_and_marks(held)]
 
 
 class PieceEncoder:
@@ -30,65 +68,108 @@ class PieceEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = plain_specials
         self.cut = cut
-        self.ids: dict = {}
+        self.ids: dict[str, bytes] = {"": b""} if cut == "word" else {}
+        self.inner: dict[str, bytes] = {}  # of parts without a blank before them
 
     def whole(self, text: str) -> bytes:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _learn(self, new: list) -> None:
-        """new: str pieces led by a blank, or bytes pieces without white space."""
-        for at in range(0, len(new), PER_CALL):
-            some = new[at : at + PER_CALL]
-            if self.cut == "blank":
-                texts, text = [" " + x for x in some], None
-                text = "".join(texts)
-            else:
-                texts = [x.decode() for x in some]
-                text = " ".join(texts)
-            lengths = np.fromiter(map(len, texts), np.int64, len(texts)) + (self.cut == "word")
-            starts = np.cumsum(lengths) - lengths
-            e = self.tokenizer.encode(text, add_special_tokens=False)
-            ids = np.asarray(e.ids, "<u4").tobytes()
-            first = np.fromiter((x[0] for x in e.offsets), np.int64, len(e.offsets))
-            ends = np.searchsorted(first, np.append(starts[1:], 1 << 60), "left") * 4
-            low = 0
-            for piece, high in zip(some, ends.tolist()):
-                self.ids[piece] = ids[low:high]
-                low = high
+    def _behind(self, part: str) -> bytes:
+        """Ids of a part that stands behind another one, or first in a text."""
+        found = self.inner.get(part)
+        if found is None:
+            found = self.inner[part] = self.whole(part)
+        return found
+
+    def _learn(self, new: pa.Array) -> None:
+        """new: distinct pieces that aren't known."""
+        lead, words = " " * (self.cut == "blank"), new.to_pylist()
+        lines = pc.match_substring(new, "\n").to_numpy(zero_copy_only=False) & bool(lead)
+        odd = _ends_in_space(new) | (pc.binary_length(new).to_numpy() == 0) if lead else np.zeros(len(words), np.bool_)
+        stems = pc.utf8_rtrim(new, _MARKS)
+        marked = pc.match_substring_regex(stems, _LETTER_LAST).to_numpy(zero_copy_only=False) & (pc.binary_length(stems).to_numpy() < pc.binary_length(new).to_numpy())
+        heads, parts = stems.to_pylist(), {}
+        for k in np.flatnonzero(~marked).tolist():
+            heads[k] = words[k]
+        for k in np.flatnonzero(odd).tolist():
+            self.ids[words[k]] = self.whole(lead + words[k])
+        for k in np.flatnonzero(lines & ~odd).tolist():
+            parts[words[k]] = own = cut_piece(words[k])
+            heads[k] = own[0]
+        self._learn_heads([x for x in dict.fromkeys(heads) if x not in self.ids])
+        for x, own in parts.items():
+            self.ids[x] = self.ids[own[0]] + b"".join(map(self._behind, own[1:]))
+        for k in np.flatnonzero(marked & ~lines & ~odd).tolist():
+            self.ids[words[k]] = self.ids[heads[k]] + self._behind(words[k][len(heads[k]) :])
+
+    def _learn_heads(self, heads: list[str]) -> None:
+        """Words of letters that are known to be one unit of the tokenizer go to its model directly, others through all of it."""
+        plain, lead, tokenize = _ONE_UNIT[self.cut].fullmatch, "\u0120" * (self.cut == "blank"), self.tokenizer.model.tokenize
+        some, rest = [], []
+        for x in heads:
+            (some if plain(x) else rest).append(x)
+        found = [[t.id for t in tokenize(lead + (x if x.isascii() else x.encode().decode("latin-1").translate(_BYTE_LETTERS)))] for x in some]
+        self._keep(some, list(chain.from_iterable(found)), np.cumsum(np.fromiter(map(len, found), np.int64, len(found))))
+        rest = [x for x in rest if x and not (lead and x[-1].isspace())]
+        for at in range(0, len(rest), PER_CALL):
+            some = rest[at : at + PER_CALL]
+            lengths = np.fromiter(map(len, some), np.int64, len(some)) + 1
+            e = self.tokenizer.encode(" " * bool(lead) + " ".join(some), add_special_tokens=False)
+            ends = np.searchsorted(np.fromiter(map(_FIRST, e.offsets), np.int64, len(e.offsets)), np.cumsum(lengths), "left")
+            ends[-1] = len(e.ids)
+            self._keep(some, e.ids, ends)
+
+    def _keep(self, pieces: list[str], ids: list[int], ends: np.ndarray) -> None:
+        data, upto = np.asarray(ids, "<u4").tobytes(), (4 * ends).tolist()
+        self.ids.update(zip(pieces, map(data.__getitem__, map(slice, [0, *upto], upto))))
 
     def encode_many(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
-        if self.cut is None:
+        if self.cut is None or not texts:
             return [self.whole(t) for t in texts]
-        if len(self.ids) > KEPT:
-            self.ids = {}
-        ids, out = self.ids, [b""] * len(texts)
-        pieces: list[list | None] = []
-        new: dict = {}
-        for text in texts:
-            if self.cut == "word":
-                own = text.encode().lower().split()
-            elif _RUN.search(text):
-                own = None
-            else:
-                own = text.split(" ")
-            pieces.append(own)
-            if own:
-                new.update((x, None) for x in (own if self.cut == "word" else own[1:]) if x not in ids)
-        if new:
-            if self.cut == "blank":
-                odd = [x for x in new if not x or x[-1].isspace()]
-                for x in odd:
-                    ids[x] = self.whole(" " + x)
-                    del new[x]
-            self._learn(list(new))
-        for k, own in enumerate(pieces):
-            if own is None:
-                out[k] = self.whole(texts[k])
-            elif self.cut == "word":
-                out[k] = b"".join([ids[x] for x in own])
-            elif own:
-                out[k] = (self.whole(own[0]) if own[0] else b"") + b"".join([ids[x] for x in own[1:]])
+        if len(self.ids) > KEPT or len(self.inner) > KEPT:
+            self.ids, self.inner = {"": b""} if self.cut == "word" else {}, {}
+        column = pa.array(texts, pa.large_string())
+        parts = pc.ascii_split_whitespace(pc.ascii_lower(column)) if self.cut == "word" else pc.split_pattern(column, " ")
+        numbered = pc.dictionary_encode(parts.flatten())
+        kinds, codes, ends = numbered.dictionary, numbered.indices.to_numpy(), parts.offsets.to_numpy()
+        words, known, ends = kinds.to_pylist(), self.ids, ends - ends[0]
+        if new := [k for k, w in enumerate(words) if w not in known]:
+            self._learn(kinds.take(pa.array(new)))
+        table = [*map(known.__getitem__, words)]
+        odd: list[int] = []
+        if self.cut == "blank":
+            first, last = ends[:-1], np.zeros(len(codes), np.bool_)
+            last[ends[1:] - 1] = True
+            empty = pc.binary_length(kinds).to_numpy() == 0
+            # a blank after other white space belongs to one run with it, which may not be cut
+            run = (_ends_in_space(kinds) | empty)[codes] & ~last
+            run[first] &= ~empty[codes[first]]
+            odd = np.unique(np.searchsorted(ends, np.flatnonzero(run), "right") - 1).tolist()
+            codes, heads, gone = codes.copy(), codes[first].tolist(), set(odd)
+            codes[first] = len(words) + np.arange(len(texts), dtype=codes.dtype)
+            table += [b"" if k in gone else self._first(words[c]) for k, c in enumerate(heads)]
+        return self._gathered(texts, table, codes, ends, odd)
+
+    def _first(self, piece: str) -> bytes:
+        if not piece:
+            return b""
+        if piece[-1].isspace():
+            return self.whole(piece)
+        return b"".join(map(self._behind, cut_piece(piece)))
+
+    def _gathered(self, texts, table, codes, ends, odd) -> list[bytes]:
+        pool, sizes = np.frombuffer(b"".join(table), "<u4"), np.fromiter(map(len, table), np.int64, len(table)) >> 2
+        begin, lengths = np.cumsum(sizes) - sizes, sizes[codes]
+        upto = np.append(0, np.cumsum(lengths))
+        kind = np.int32 if upto[-1] < 1 << 31 and len(pool) < 1 << 31 else np.int64
+        at = np.repeat((begin[codes] - upto[:-1]).astype(kind), lengths)
+        at += np.arange(upto[-1], dtype=kind)
+        ids = pool[at].tobytes()
+        cuts = (upto[ends] * 4).tolist()
+        out = [ids[a:b] for a, b in zip(cuts, cuts[1:])]
+        for k in odd:
+            out[k] = self.whole(texts[k])
         return out
 
 
@@ -103,7 +184,7 @@ def encoder(path: str, cut: str | None, plain_specials: bool = False) -> PieceEn
     return _encoders[key]
 
 
-def slices(texts, most_chars: int = 2_000_000):
+def slices(texts, most_chars: int = 4_000_000):
     """(start, list of texts) with a bounded number of characters, whole texts only."""
     at, held, n = 0, [], 0
     for k, t in enumerate(texts):
