@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import new_dir, open_fs, put_file, text_or_empty, written
+from .common import dealt, new_dir, open_fs, put_file, text_or_empty, written
 from .tokens import encoder, slices
 
 MAGIC = b"EFTK0001"
@@ -78,18 +78,27 @@ class EliasFano:
         position = (byte << 3) + (word & -word).bit_length() - 1
         return ((position - i) << self.low_bits) | self._low(i)
 
-    def values(self) -> np.ndarray:
-        """All values, decoded at once."""
-        if not self.n:
+    def select_range(self, low: int, high: int) -> np.ndarray:
+        """The values from the low-th up to, not including, the high-th: the directory says where in the high part they begin and end, and only that stretch is read."""
+        if not 0 <= low <= high <= self.n:
+            raise IndexError((low, high))
+        if low == high:
             return np.zeros(0, np.uint64)
-        ones = np.flatnonzero(np.unpackbits(self.high, bitorder="little"))[: self.n]
-        out = (ones - np.arange(self.n)).astype(np.uint64) << np.uint64(self.low_bits)
+        first, last = low // EVERY, (high - 1) // EVERY + 1
+        at, end = int(self.directory[first]), int(self.directory[last]) if last < len(self.directory) else 8 * len(self.high)
+        bits = np.unpackbits(self.high[at >> 3 : (end + 7) >> 3], bitorder="little")[at & 7 :]
+        ones = np.flatnonzero(bits)[low - first * EVERY : high - first * EVERY] + at
+        out = (ones - np.arange(low, high)).astype(np.uint64) << np.uint64(self.low_bits)
         if self.low_bits:
-            bits = np.unpackbits(np.frombuffer(self.low, np.uint8), bitorder="little")[: self.n * self.low_bits].reshape(self.n, -1)
+            begin, stop = low * self.low_bits, high * self.low_bits
+            bits = np.unpackbits(np.frombuffer(self.low[begin >> 3 : (stop + 7) >> 3], np.uint8), bitorder="little")[begin & 7 :][: stop - begin].reshape(high - low, -1)
             for k in range(self.low_bits):
                 out |= bits[:, k].astype(np.uint64) << np.uint64(k)
         return out
 
+    def values(self) -> np.ndarray:
+        return self.select_range(0, self.n)
+
     def dump(self) -> bytes:
         high, directory = self.high.tobytes(), self.directory.tobytes()
         return CODE.pack(self.n, self.low_bits, len(self.low), len(high), len(directory)) + self.low + high + directory
@@ -133,6 +142,16 @@ class Shard:
     def span(self, k: int) -> tuple[int, int]:
         return self.starts.select(k), self.starts.select(k + 1) if k + 1 < self.n_docs else self.n_ids
 
+    def spans(self, low: int, high: int) -> np.ndarray:
+        """Starts of the documents from low up to high, and the last one's end."""
+        if high < self.n_docs:
+            return self.starts.select_range(low, high + 1).astype(np.int64)
+        return np.append(self.starts.select_range(low, high).astype(np.int64), self.n_ids)
+
+    def doc_ids(self, low: int, high: int) -> list[int | None]:
+        known = self.keys.select_range(max(low - self.nulls, 0), max(high - self.nulls, 0))
+        return [None] * (high - low - len(known)) + [int(x) + self.least for x in known]
+
     def ids(self, start: int, end: int) -> np.ndarray:
         self.f.seek(self.base + start * self.width)
         return np.frombuffer(self.f.read((end - start) * self.width), f"<u{self.width}")
@@ -183,14 +202,13 @@ def read_shards(manifest: DataFrame, id_column: str = "doc_id") -> DataFrame:
                 store, name = open_fs(path)
                 with store.open_input_file(name) as f:
                     shard = Shard(f)
-                    starts = np.append(shard.starts.values().astype(np.int64), shard.n_ids)
-                    keys = [None] * shard.nulls + [int(x) + shard.least for x in shard.keys.values()]
-                    for low in range(0, shard.n_docs, 2_000):
-                        high = min(low + 2_000, shard.n_docs)
-                        ids, first = shard.ids(int(starts[low]), int(starts[high])).astype("<u4"), int(starts[low])
-                        crc = [zlib.crc32(ids[a - first : b - first]) for a, b in zip(starts[low:high].tolist(), starts[low + 1 : high + 1].tolist())]
+                    for low in range(0, shard.n_docs, 4 * EVERY):
+                        high = min(low + 4 * EVERY, shard.n_docs)
+                        starts = shard.spans(low, high)
+                        ids, cuts = shard.ids(int(starts[0]), int(starts[-1])).astype("<u4"), (starts - starts[0]).tolist()
+                        crc = [zlib.crc32(ids[a:b]) for a, b in zip(cuts, cuts[1:])]
                         yield pa.RecordBatch.from_pydict({
-                            id_column: pa.array(keys[low:high], pa.int64()), "start": pa.array(starts[low:high] + base), "n_tokens": pa.array(np.diff(starts[low : high + 1])), "ids_crc32": pa.array(crc, pa.int64()),
+                            id_column: pa.array(shard.doc_ids(low, high), pa.int64()), "start": pa.array(starts[:-1] + base), "n_tokens": pa.array(np.diff(starts)), "ids_crc32": pa.array(crc, pa.int64()),
                         })
 
-    return placed.repartition("path").mapInArrow(read, f"{id_column} long, start long, n_tokens long, ids_crc32 long")
+    return dealt(placed, manifest.count()).mapInArrow(read, f"{id_column} long, start long, n_tokens long, ids_crc32 long")

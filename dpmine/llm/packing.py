@@ -203,7 +203,7 @@ def place(found: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     tables = _lookup(plan(histogram, capacity))
     before = Window.partitionBy("length").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     bases = by_task.select("length", "part", F.coalesce(F.sum("count").over(before), F.lit(0).cast("long")).alias("base"))
-    ranked = found.join(bases, ["length", "part"])
+    ranked = found.hint("merge").join(bases.hint("merge"), ["length", "part"])  # bases grow with the tasks: never broadcast
     names = [*found.columns, "base"]
     send = found.sparkSession.sparkContext.broadcast(tables)  # bounded by `capacity`, see plan()
 

@@ -11,7 +11,8 @@ documents' keys back beside the counts.
 Defined results: a null text counts as empty (0 tokens); a null id stays null; equal
 rows are counted each; an empty table gives no rows; other columns are ignored. Ids
 behind a file's last end id form a document with ``complete`` false. A document's
-length excludes its end id. Blocks may be shorter than a document.
+length excludes its end id. Blocks may be shorter than a document. An id that the file's
+width can't hold is an error.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import new_dir, open_fs, put_file, text_or_empty, written
+from .common import dealt, new_dir, open_fs, put_file, text_or_empty, written
 from .tokens import encoder, slices
 
 BLOCK_BYTES = 4 << 20
@@ -38,7 +39,7 @@ def write_flat(docs: DataFrame, path: str, cut: str | None, end_id: int, id_colu
     def write(batches):
         from pyspark import TaskContext
 
-        enc, part = encoder(path, cut, True), TaskContext.get().partitionId()
+        enc, part, most = encoder(path, cut, True), TaskContext.get().partitionId(), np.iinfo(dtype).max
         name, keys, end = f"{root}/tokens-{part:07d}-{uuid.uuid4().hex}.bin", [], np.asarray([end_id], dtype).tobytes()
 
         def pieces():
@@ -46,7 +47,10 @@ def write_flat(docs: DataFrame, path: str, cut: str | None, end_id: int, id_colu
                 keys.extend(batch.column(0).to_pylist())
                 for _, texts in slices(batch.column(1).to_pylist()):
                     for ids in enc.encode_many(texts):
-                        yield np.frombuffer(ids, "<u4").astype(dtype).tobytes() + end
+                        wide = np.frombuffer(ids, "<u4")
+                        if len(wide) and wide.max() > most:
+                            raise ValueError(f"an id of {wide.max()} doesn't fit {dtype}")
+                        yield wide.astype(dtype).tobytes() + end
 
         n = put_file(name, pieces())
         if keys:
@@ -79,7 +83,8 @@ def separator_scan(files: DataFrame, end_id: int, dtype: str = "<u2", block_byte
                 "ends": pa.array(ends, pa.list_(pa.int64())),
             })
 
-    found = blocks.repartition("file_no", "block").mapInArrow(scan, "file_no long, block long, n_ids long, ends array<long>")
+    n_blocks = files.agg(F.sum(F.ceil(F.col("n_bytes") / block_bytes))).first()[0]
+    found = dealt(blocks, n_blocks or 1).mapInArrow(scan, "file_no long, block long, n_ids long, ends array<long>")
     before = Window.partitionBy("file_no").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     stitched = found.select(
         "file_no", "block", "ends", "n_ids",

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import new_dir, open_fs, put_file, text_or_empty, written
+from .common import dealt, new_dir, open_fs, put_file, text_or_empty, written
 
 DATE = "2020-01-01T00:00:00Z"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
@@ -95,11 +95,13 @@ def parse(raw: bytes, check: bool = True) -> tuple[dict[str, str], bytes, bytes]
 def write_archives(pages: DataFrame, id_column: str = "page_id", url_column: str = "url", payload_column: str = "html", least_bytes: int = 0) -> DataFrame:
     """Write the archives; returns the manifest (path, n_records)."""
     root = new_dir(pages.sparkSession, "warc")
-    rows = pages.select(F.col(id_column).cast("long").alias("k"), text_or_empty(url_column).alias("u"), text_or_empty(payload_column).alias("p")).withColumn("d", F.sha1(F.encode("p", "UTF-8")))
-    shared = (
-        rows.where(F.octet_length("p") >= least_bytes).groupBy("d").agg(F.min("k").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1 AND first IS NOT NULL").select("d", "first")
-    )  # only ids and digests here, summed before the shuffle
-    marked = rows.join(shared, "d", "left").select("k", "u", "p", F.when(~F.col("k").eqNullSafe(F.col("first")), F.col("first")).alias("r"))
+    rows = pages.select(F.col(id_column).cast("long").alias("k"), text_or_empty(url_column).alias("u"), text_or_empty(payload_column).alias("p")).withColumn("d", F.sha1(F.encode("p", "UTF-8"))).withColumn("h", F.xxhash64("k", "d"))
+    # who revisits whom is found from ids and digests alone; payloads never meet by digest, so a hot one is spread by id
+    keys = written(rows.where(F.octet_length("p") >= least_bytes).select("k", "d"), "warc-digests")
+    shared = written(keys.groupBy("d").agg(F.min("k").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1 AND first IS NOT NULL").select("d", "first"), "warc-shared")
+    revisits = written(keys.join(shared, "d").where("k IS NULL OR k <> first").select(F.xxhash64("k", "d").alias("h"), "k", "d", "first").distinct(), "warc-revisits")
+    same = (rows["h"] == revisits["h"]) & rows["k"].eqNullSafe(revisits["k"]) & (rows["d"] == revisits["d"])
+    marked = rows.join(revisits, same, "left").select(rows["k"], "u", "p", F.col("first").alias("r"))
 
     def write(batches):
         n = 0
@@ -147,4 +149,4 @@ def read_archives(manifest: DataFrame, id_column: str = "page_id", payload: bool
         return pa.RecordBatch.from_pydict(own | ({"payload": pa.array(p, pa.binary())} if payload else {}))
 
     schema = f"{id_column} long, payload_bytes long, payload_digest string, record_type string, refers_to long, url string" + ", payload binary" * payload
-    return manifest.select("path").repartition("path").mapInArrow(read, schema)
+    return dealt(manifest.select("path"), manifest.count()).mapInArrow(read, schema)
