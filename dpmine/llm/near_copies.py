@@ -174,6 +174,6 @@ def groups(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text"
     nodes = written(found.groupBy("node").agg(F.min(id_column).alias("least"), F.first("n").alias("n"), F.first("keys").alias("keys")), "nodes")
     texts = docs.select(F.col(id_column).cast("long").alias("least"), text_or_empty(text_column).alias("text")).join(nodes.select("least", "node"), "least").select("node", "text")
     linked = components(links(nodes.select("node", "n", "keys"), texts, block))
-    root = nodes.join(linked, "node", "left").select("node", "least", F.coalesce("root", "node").alias("root"))
-    ids = root.groupBy("root").agg(F.min("least").alias("component_id"))
+    root = written(nodes.join(linked, "node", "left").select("node", "least", F.coalesce("root", "node").alias("root")), "roots")
+    ids = written(root.groupBy("root").agg(F.min("least").alias("component_id")), "component-ids")  # a table of its own, so that Spark can split a large component in the join
     return found.select(id_column, "node").join(root.join(ids, "root").select("node", "component_id"), "node").select(id_column, "component_id")

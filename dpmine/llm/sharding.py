@@ -20,6 +20,8 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import spare
+
 SLOTS = 65_537
 
 
@@ -60,18 +62,20 @@ def slot_of(key: Column, slots: int = SLOTS) -> Column:
 def place(df: DataFrame, key: Column, owner: np.ndarray) -> DataFrame:
     """df with (slot, shard)."""
     slots = table_frame(df.sparkSession, owner)
-    return df.drop("slot", "shard").withColumn("slot", slot_of(key, len(owner))).join(F.broadcast(slots), "slot")
+    kept = [F.col(f"`{c}`") for c in df.columns if c.lower() not in ("slot", "shard")]
+    return df.select(*kept, slot_of(key, len(owner)).alias("slot")).join(F.broadcast(slots), "slot")  # the key may be a column that goes
 
 
 def place_by_group(df: DataFrame, group: str, row_key: Column, owner: np.ndarray, n_shards: int) -> DataFrame:
     """Keep a group's rows together, but spread a group with over 1/n_shards of all rows over twice its fair number of shards, by row key."""
-    sizes = df.groupBy(group).agg(F.count(F.lit(1)).alias("_n"))
-    total = sizes.agg(F.sum("_n").alias("_all"))
-    hot = sizes.join(F.broadcast(total)).where(F.col("_n") * n_shards > F.col("_all")).select(F.col(group).alias("_g"), F.ceil(F.lit(2 * n_shards) * F.col("_n") / F.col("_all")).alias("_parts"))
+    g, parts, salt = spare(df, "hot_group", "hot_parts", "hot_salt")
+    sizes = df.groupBy(F.col(group).alias("g")).agg(F.count(F.lit(1)).alias("n"))
+    total = sizes.agg(F.sum("n").alias("total"))
+    hot = sizes.join(F.broadcast(total)).where(F.col("n") * n_shards > F.col("total")).select(F.col("g").alias(g), F.ceil(F.lit(2 * n_shards) * F.col("n") / F.col("total")).alias(parts))
     # fewer than n_shards groups can hold over 1/n_shards of the rows each
-    with_parts = df.join(F.broadcast(hot), F.col(group).eqNullSafe(F.col("_g")), "left")
-    salt = F.when(F.col("_parts").isNotNull(), F.pmod(F.xxhash64(row_key), F.col("_parts")))
-    return place(with_parts.withColumn("_salt", salt), F.struct(F.col(group), F.col("_salt")), owner).drop("_g", "_parts", "_salt")
+    with_parts = df.join(F.broadcast(hot), F.col(group).eqNullSafe(F.col(g)), "left")
+    share = F.when(F.col(parts).isNotNull(), F.pmod(F.xxhash64(row_key), F.col(parts)))
+    return place(with_parts.withColumn(salt, share), F.struct(F.col(group), F.col(salt)), owner).drop(g, parts, salt)
 
 
 def moved_share(before: np.ndarray, after: np.ndarray) -> float:

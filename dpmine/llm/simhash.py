@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import near_copies
-from .common import text_or_empty, written
+from .common import spare, text_or_empty, written
 from .components import components
 
 SEED = 42
@@ -180,8 +180,8 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_column:
     found = written(fingerprints(docs, words, id_column, text_column), "fingerprints")
     nodes = written(found.groupBy("fp").agg(F.min(id_column).alias("least")), "nodes")
     linked = components(links(nodes.select("fp"), radius))
-    root = nodes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    ids = root.groupBy("root").agg(F.min("least").alias("component_id"))
+    root = written(nodes.join(linked.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root")), "roots")
+    ids = written(root.groupBy("root").agg(F.min("least").alias("component_id")), "component-ids")  # a table of its own, so that Spark can split a large component in the join
     return found.join(root.join(ids, "root").select("fp", "component_id"), "fp").select(id_column, F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
@@ -193,12 +193,13 @@ def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str
     Where ids are null or repeated, rows are told apart by a hash of id and text, and of
     rows equal in both one stays.
     """
-    key = F.col(id_column).cast("long")
+    key, columns = F.col(id_column).cast("long"), docs.columns
     if not docs.groupBy(id_column).count().where(F.col(id_column).isNull() | (F.col("count") > 1)).isEmpty():
         key = F.xxhash64(F.col(id_column), text_or_empty(text_column))
         docs = docs.dropDuplicates([id_column, text_column])
-    marked = docs.withColumn("_key", key)
-    own = marked.select("_key", text_column)
-    found = near_copies.groups(own, "_key", text_column) if wide else near_duplicates(own, words, radius, "_key", text_column)
-    drop = written(found.where(F.col("_key") != F.col("component_id")).select("_key"), "near-copies")
-    return marked.join(drop, "_key", "left_anti").drop("_key")
+    (name,) = spare(docs, "key")
+    marked = docs.withColumn(name, key)
+    own = marked.select(F.col(name).alias("key"), F.col(text_column).alias("text"))
+    found = near_copies.groups(own, "key") if wide else near_duplicates(own, words, radius, "key")
+    drop = written(found.where(F.col("key") != F.col("component_id")).select(F.col("key").alias(name)), "near-copies")
+    return marked.join(drop, name, "left_anti").select(*columns)

@@ -11,7 +11,7 @@ probability of good is at least ``least``.
 
 Defined results: a null or empty text has zero counts and fails the base; repeated
 rows and equal ids are judged each; a null id stays null; an empty table gives no
-rows. Columns of the input with names of new ones are replaced.
+rows. Columns of the input with names of new ones are replaced by judge(), kept by kept().
 """
 
 from __future__ import annotations
@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from .common import text_or_empty, written
+from .common import spare, text_or_empty, written
 
 # fixed values: stop words of the corpus's four languages
 STOP_WORDS = frozenset(
@@ -146,21 +146,34 @@ def fit(votes: np.ndarray, weights: np.ndarray, rounds: int = 200, tolerance: fl
 def judge(docs: DataFrame, least: float = 0.5, text_column: str = "text", keep_text: bool = True) -> DataFrame:
     """docs with counts, base_failed, posterior and kept. The counts are written once, then read for the fit and for the verdicts."""
     own = rules()
-    counted = with_counts(docs.drop("base_failed", "posterior", "kept", "pattern"), text_column)
+    counted = with_counts(docs.drop("base_failed", "posterior", "kept"), text_column)
+    (code,) = spare(counted, "pattern")
     if not keep_text:
         counted = counted.drop(text_column)
     pattern = sum(((v + 1) * 3**k for k, v in enumerate(own.values())), F.lit(0)).cast("int")
-    counted = written(counted.withColumn("pattern", pattern), "quality")
+    counted = written(counted.withColumn(code, pattern), "quality")
     spark = docs.sparkSession
-    table = counted.groupBy("pattern").count().orderBy("pattern").collect()  # at most 3 ** rules rows
+    table = counted.groupBy(code).count().orderBy(code).collect()  # at most 3 ** rules rows
     codes = np.array([r[0] for r in table], np.int64)
     votes = codes[:, None] // 3 ** np.arange(len(own)) % 3 - 1
     model = fit(votes, np.array([r[1] for r in table], float))
-    verdicts = spark.createDataFrame(list(zip(codes.tolist(), model["posterior"].tolist())), "pattern int, posterior double")
+    verdicts = spark.createDataFrame(list(zip(codes.tolist(), model["posterior"].tolist())), f"`{code}` int, posterior double")
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     return (
-        counted.join(F.broadcast(verdicts), "pattern")
-        .drop("pattern")
+        counted.join(F.broadcast(verdicts), code)
+        .drop(code)
         .withColumn("base_failed", failed)
         .withColumn("kept", ~failed & (F.col("posterior") >= least))
     )
+
+
+def kept(docs: DataFrame, least: float = 0.5, text_column: str = "text") -> DataFrame:
+    """docs that stay, with their own columns, even those named as the new ones of judge()."""
+    new = {*COUNTS, "base_failed", "posterior", "kept"}
+    names, held = docs.columns, {}
+    for c in names:
+        if c.lower() in new and c != text_column:
+            (held[c],) = spare(docs, "own_" + c)
+            docs = docs.withColumnRenamed(c, held[c])
+    stay = judge(docs, least, text_column).where("kept")
+    return stay.select(*[F.col(held.get(c, c)).alias(c) for c in names])
