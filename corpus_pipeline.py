@@ -19,7 +19,7 @@ from dpmine.llm.queries import PII_KEY, WORD_BPE
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return weak_supervision.judge(docs).where("kept").select(*docs.columns)
+    return weak_supervision.kept(docs)
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
