@@ -1,11 +1,14 @@
 """Near copies: pairs of texts whose sets of five-word shingles have a Jaccard similarity of 0.8 or more.
 
-Candidates come from MinHash: 240 least hashes a text in 40 bands of six, so that a pair
-at exactly 0.8 shares no band with a chance of 5e-6, and a more similar one with less.
-Every candidate is verified by the exact similarity of its shingle sets before it is a
-link. First each bucket's members are held against one of them (twice, with different
-ones), which settles families of copies with few comparisons. In each bucket that still
-has more than one component all pairs across components are then compared; a large
+Fingerprints come first: majority bits over the same shingles, linked through pigeonhole
+blocks at three differing bits or fewer (``simhash``), which joins families of nearly equal
+texts. A pair at a similarity of 0.8 differs in ten of 64 bits on average, beyond what blocks
+of any useful size can hold, so the rest comes from MinHash: 240 least hashes a text in 40
+bands of six, so that a pair at exactly 0.8 shares no band with a chance of 5e-6, and a more
+similar one with less. Every candidate of either kind is verified by the exact similarity of its
+shingle sets before it is a link. In buckets that still hold more than one component
+members are first held against one of them (twice, with different ones), which settles families
+with few comparisons; then all pairs across components are compared; a large
 bucket is cut into blocks and every pair of blocks compared, so its size doesn't decide
 which pairs are.
 
@@ -21,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import simhash
 from .common import text_or_empty, written
 from .components import components
 
@@ -64,7 +68,7 @@ def alike(common, n, m):
 
 
 def signatures(docs: DataFrame, id_column: str, text_column: str) -> DataFrame:
-    """(id, node: hash of the words, n: number of shingles, keys: of the bands)."""
+    """(id, node: hash of the words, n: number of shingles, fp: fingerprint, keys: of the bands)."""
     from xxhash import xxh64_intdigest
 
     def run(batches):
@@ -73,9 +77,10 @@ def signatures(docs: DataFrame, id_column: str, text_column: str) -> DataFrame:
             grams = [shingles(t) for t in texts]
             node = np.fromiter((xxh64_intdigest(b" ".join(t.encode().lower().split()), SEED) for t in texts), np.uint64, len(texts)).view(np.int64)
             keys = pa.array([band_keys(g) for g in grams], pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_pydict({id_column: batch.column(0), "node": pa.array(node), "n": pa.array([len(g) for g in grams], pa.int64()), "keys": keys})
+            fps = np.fromiter((simhash.majority(g) if len(g) else 0 for g in grams), np.uint64, len(grams)).view(np.int64)
+            yield pa.RecordBatch.from_pydict({id_column: batch.column(0), "node": pa.array(node), "n": pa.array([len(g) for g in grams], pa.int64()), "fp": pa.array(fps), "keys": keys})
 
-    return docs.select(F.col(id_column).cast("long"), text_or_empty(text_column)).mapInArrow(run, f"{id_column} long, node long, n long, keys array<long>")
+    return docs.select(F.col(id_column).cast("long"), text_or_empty(text_column)).mapInArrow(run, f"{id_column} long, node long, n long, fp long, keys array<long>")
 
 
 def _verify(batches):
@@ -138,15 +143,34 @@ def in_parts(rows: DataFrame, block: int) -> DataFrame:
     return rows.withColumn("part", F.explode(pairs))
 
 
+def verified(pairs: DataFrame, words: DataFrame) -> DataFrame:
+    """The pairs (a, b) of nodes that are alike. words: (node, text)."""
+    both = pairs.join(words.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a").join(words.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b")
+    return both.select("a", "b", "ta", "tb").mapInArrow(_verify, "a long, b long")
+
+
+def by_fingerprint(nodes: DataFrame) -> DataFrame:
+    """Pairs (a, b) of nodes: each with the least of its fingerprint, and those with one another where fingerprints link."""
+    first = written(nodes.groupBy("fp").agg(F.min("node").alias("rep")), "fingerprint-nodes")
+    equal = nodes.join(first, "fp").where("node <> rep").select(F.col("rep").alias("a"), F.col("node").alias("b"))
+    linked = simhash.links(first.select("fp"))
+    a, b = first.select(F.col("fp").alias("a"), F.col("rep").alias("ra")), first.select(F.col("fp").alias("b"), F.col("rep").alias("rb"))
+    apart = linked.join(a, "a").join(b, "b").select(F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b"))
+    return written(equal.unionByName(apart).distinct(), "pairs")
+
+
 def links(nodes: DataFrame, texts: DataFrame, block: int = BLOCK) -> DataFrame:
-    """Edges (a, b), all of verified pairs, whose components are those of all candidate pairs that are alike. nodes: (node, n, keys); texts: (node, text)."""
+    """Edges (a, b), all of verified pairs, whose components are those of all candidate pairs that are alike. nodes: (node, n, fp, keys); texts: (node, text)."""
+    near = by_fingerprint(nodes.select("node", "fp"))
+    ends = near.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    found = written(verified(near, texts.join(ends, "node")), "links")
+    roots = components(found)
     rows = nodes.select("node", "n", F.explode("keys").alias("key"))
     shared = rows.groupBy("key").agg(F.count(F.lit(1)).alias("many")).where("many > 1")
     held = written(rows.join(shared, "key"), "buckets")
     words = written(texts.join(held.select("node").distinct(), "node"), "texts")
-    found, roots = None, None
     for turn in range(STARS + 1):
-        known = held.withColumn("label", F.col("node")) if roots is None else held.join(roots, "node", "left").withColumn("label", F.coalesce("root", "node")).drop("root")
+        known = held.join(roots, "node", "left").withColumn("label", F.coalesce("root", "node")).drop("root")
         hub = F.min(F.struct(F.xxhash64("node", F.lit(turn)).alias("h"), "node", "n", "label")).alias("hub")
         same = [F.bit_xor(F.xxhash64("node", F.lit(x))).alias(f"x{x}") for x in (0, 1)]
         open_ = known.groupBy("key").agg(hub, F.min("label").alias("low"), F.max("label").alias("high"), F.first("many").alias("many"), *same).where("low <> high")
@@ -160,9 +184,8 @@ def links(nodes: DataFrame, texts: DataFrame, block: int = BLOCK) -> DataFrame:
             near = (F.col("label") != F.col("hub.label")) & (5 * F.least("n", "hub.n") >= 4 * F.greatest("n", "hub.n"))
             star = known.join(open_.select("key", "hub"), "key").where(near).select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b"))
             pairs = written(star.distinct(), "pairs")
-            both = pairs.join(words.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a").join(words.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b")
-            new = both.select("a", "b", "ta", "tb").mapInArrow(_verify, "a long, b long")
-        found = written(new if found is None else found.unionByName(new), "links")
+            new = verified(pairs, words)
+        found = written(found.unionByName(new), "links")
         if turn < STARS:
             roots = components(found)
     return found
@@ -171,9 +194,9 @@ def links(nodes: DataFrame, texts: DataFrame, block: int = BLOCK) -> DataFrame:
 def groups(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", block: int = BLOCK) -> DataFrame:
     """(id, component_id): the least id of all that are near copies, by any number of steps. Ids are distinct longs."""
     found = written(signatures(docs, id_column, text_column), "signatures")
-    nodes = written(found.groupBy("node").agg(F.min(id_column).alias("least"), F.first("n").alias("n"), F.first("keys").alias("keys")), "nodes")
+    nodes = written(found.groupBy("node").agg(F.min(id_column).alias("least"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("keys").alias("keys")), "nodes")
     texts = docs.select(F.col(id_column).cast("long").alias("least"), text_or_empty(text_column).alias("text")).join(nodes.select("least", "node"), "least").select("node", "text")
-    linked = components(links(nodes.select("node", "n", "keys"), texts, block))
+    linked = components(links(nodes.select("node", "n", "fp", "keys"), texts, block))
     root = written(nodes.join(linked, "node", "left").select("node", "least", F.coalesce("root", "node").alias("root")), "roots")
     ids = written(root.groupBy("root").agg(F.min("least").alias("component_id")), "component-ids")  # a table of its own, so that Spark can split a large component in the join
     return found.select(id_column, "node").join(root.join(ids, "root").select("node", "component_id"), "node").select(id_column, "component_id")

@@ -10,14 +10,18 @@ dictionary of distinct phrases, and all that follows works on the dictionary:
 1. A phrase that stands earlier in the corpus repeats all its strings; it is removed
    as a whole. Only a phrase's first occurrence goes on.
 2. A trigger that has one distinct phrase in the whole corpus has no other repeats.
-3. Where a trigger has several distinct phrases (edges of repeated passages), their
-   suffixes are put into classes to the depth of ``LENGTH`` bytes; all but a class's first
-   member in corpus order repeat. The phrases of one trigger meet in one task, as
-   bytes, unless it has over ``MOST`` of them; then each suffix goes by its own 128-bit
+3. Where a trigger has several distinct phrases (edges of repeated passages), they are a
+   section of the dictionary, and its suffix array is built: the bytes of the section's
+   phrases, in corpus order, get ranks of 8, 16, 32, 64 and at last ``LENGTH`` bytes by
+   prefix doubling, and suffixes are sorted by them, equal ones by their place in the parse. Neighbours
+   with a common prefix of ``LENGTH`` bytes are copies of one string, of which all but the first
+   in corpus order repeat. A section is sorted in one task, many small ones at
+   once, unless it has over ``MOST`` phrases; then each suffix goes by its own 128-bit
    digest instead, which spreads it over all tasks.
 
-Corpus order is built only that deep, and classes aren't sorted as strings, since
-nothing here asks which of two different strings is smaller.
+The order is built ``LENGTH`` bytes deep and no deeper: a phrase's suffixes that count are at
+least that long, so a comparison never runs into the next phrase, and ranks of the parse's own
+suffixes, which order what is equal to a phrase's end, would have nothing left to decide.
 
 Skew: a batch of rows sends one witness of each phrase, and two distinct phrases of
 each trigger; what it can already tell to be repeated or ambiguous bypasses the
@@ -25,8 +29,9 @@ trigger's partition. So no partition gets more of a frequent passage than a few
 
 Defined results: a null or empty text has no bytes (digest of nothing); null ids come
 first, ordered by a hash of the text; rows with one id are ordered by such a hash, too; rows
-equal in id and text count as one document and both get its result; an empty table
-gives no rows; other columns are ignored.
+equal in id and text count as one document and both get its result; more than 16,384
+different texts under one id are an error; an empty table gives no rows; other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -43,6 +48,7 @@ from .common import text_or_empty, written
 LENGTH, GRAM = 100, 24
 SEGMENT = 1 << 19
 MOST = 4_000
+MOST_TURNS = 1 << 14
 ONCE, WHOLE, EDGE = 0, 1, 2  # what is known of a phrase: nothing, a repeat, to be ranked by suffix
 
 _rng = np.random.default_rng(20_240)
@@ -245,32 +251,70 @@ def _later(rows, before=None):
     return later[0 if before is None else 1 :], rows[:, lead[-1]].copy()
 
 
+def dictionary_order(phrases: list[bytes], section: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The suffix array of dictionary sections to the depth of LENGTH bytes. phrases: of LENGTH bytes or more; section: the number of each one's section, rising.
+
+    (phrase, offset, whether the one before has the same LENGTH bytes) of all suffixes of LENGTH bytes
+    or more, sorted by section, LENGTH bytes and place in the list.
+    """
+    sizes = np.fromiter(map(len, phrases), np.int64, len(phrases))
+    data = np.frombuffer(b"".join([*phrases, bytes(2 * LENGTH)]), np.uint8)
+    rank = np.lib.stride_tricks.sliding_window_view(data, 8)[: len(data) - LENGTH].copy().view(">u8").ravel()
+    depth = 8
+    while depth < LENGTH:  # ranks of all places, each step of twice the depth, the last one of what is left
+        step = min(depth, LENGTH - depth)
+        rank = np.unique(rank, return_inverse=True)[1].astype(np.int64)
+        ahead = np.append(rank[step:], np.zeros(step, np.int64))
+        rank, depth = rank * (int(rank.max()) + 1) + ahead, depth + step
+    phrase = np.repeat(np.arange(len(phrases)), sizes - LENGTH + 1)
+    begin = np.cumsum(sizes) - sizes
+    upto = np.cumsum(sizes - LENGTH + 1)
+    offset = np.arange(len(phrase)) - (upto - (sizes - LENGTH + 1))[phrase]
+    own = rank[begin[phrase] + offset]
+    order = np.lexsort((own, section[phrase]))  # stable: equal suffixes stay in corpus order
+    sorted_rank, sorted_section = own[order], section[phrase][order]
+    same = np.append(False, (sorted_rank[1:] == sorted_rank[:-1]) & (sorted_section[1:] == sorted_section[:-1]))
+    return phrase[order], offset[order], same
+
+
+def _sections(trigger: list[int], doc: list[int], place: list[int], phrases: list[bytes]):
+    """Runs of strings that stand earlier in their section."""
+    new = _groups(np.array(trigger, np.int64))
+    which, offset, same = dictionary_order(phrases, np.cumsum(new) - 1)
+    which, offset = which[same], offset[same]
+    order = np.lexsort((offset, which))
+    which, offset = which[order], offset[order]
+    if not len(which):
+        return
+    first = np.append(True, (which[1:] != which[:-1]) | (offset[1:] != offset[:-1] + 1))
+    at = np.flatnonzero(first)
+    run = np.diff(np.append(at, len(which)))
+    start = (np.array(place, np.int64)[which[at]] >> 9) + offset[at]
+    yield _units(np.array(doc, np.int64)[which[at]], (start << 9) + (run << 2) + WHOLE, 0)
+
+
+#: Bytes of dictionary that a task sorts at once, whole sections only.
+SORTED_BYTES = 4 << 20
+
+
 def _rank(batches):
     """Rows sorted by (spread, high, low, doc, place); returns the strings that stand earlier, too."""
-    before, trigger, last, seen = None, None, None, set()
+    before, last, n = None, None, 0
+    held: tuple[list, list, list, list] = ([], [], [], [])
     for batch in batches:
         spread = batch.column(0).to_numpy(zero_copy_only=False)
         rows = np.stack([batch.column(k).to_numpy() for k in range(1, 5)])
-        out = []
-        for k in np.flatnonzero(~spread).tolist():
-            own, doc, place = (int(rows[j, k]) for j in (0, 2, 3))
-            if own != trigger:
-                trigger, last, seen = own, None, set()
-            if (doc, place) == last:
+        whole = np.flatnonzero(~spread)
+        texts = batch.column(5).take(pa.array(whole)).to_pylist()
+        for trigger, doc, place, text in zip(*(rows[j, whole].tolist() for j in (0, 2, 3)), texts):
+            if (trigger, doc, place) == last:
                 continue
-            last, text, run = (doc, place), batch.column(5)[k].as_py(), 0
-            for p in range((place >> 2 & 127) + 1):
-                string = text[p : p + LENGTH]
-                if len(string) == LENGTH and string in seen:
-                    run += 1
-                    continue
-                if run:
-                    out.append((doc, (((place >> 9) + p - run) << 9) + (run << 2) + WHOLE))
-                    run = 0
-                seen.add(string)
-        if out:
-            found = np.array(out, np.int64).T
-            yield _units(found[0], found[1], 0)
+            if n >= SORTED_BYTES and trigger != last[0]:
+                yield from _sections(*held)
+                held, n = ([], [], [], []), 0
+            last, n = (trigger, doc, place), n + len(text)
+            for column, x in zip(held, (trigger, doc, place, text)):
+                column.append(x)
         rows = rows[:, spread]
         known = rows[3] & 3 == WHOLE
         if known.any():
@@ -280,6 +324,8 @@ def _rank(batches):
             later, before = _later(rows, before)
             if later.any():
                 yield _units(rows[2, later], rows[3, later] + WHOLE, 0)
+    if held[0]:
+        yield from _sections(*held)
 
 
 def _keyed(docs: DataFrame, id_column: str, text_column: str) -> DataFrame:
@@ -291,7 +337,8 @@ def _keyed(docs: DataFrame, id_column: str, text_column: str) -> DataFrame:
     if rows.groupBy("doc").count().where("count > 1").isEmpty():
         return rows.withColumn("turn", F.lit(0).cast("long"))
     order = Window.partitionBy("doc").orderBy(F.xxhash64("text"))
-    return rows.withColumn("turn", (F.dense_rank().over(order) - 1).cast("long"))
+    turn = (F.dense_rank().over(order) - 1).cast("long")
+    return rows.withColumn("turn", F.when(turn < MOST_TURNS, turn).otherwise(F.raise_error(F.lit(f"more than {MOST_TURNS} different texts share an id"))))
 
 
 def repeated(rows: DataFrame, most: int = MOST) -> DataFrame:
@@ -301,7 +348,7 @@ def repeated(rows: DataFrame, most: int = MOST) -> DataFrame:
     unit = "doc long, start long, strings long, what long, trigger long"
     units = written(found.repartition(route).sortWithinPartitions("trigger", "phrase", "doc", "place").mapInArrow(_resolve, unit), "phrases")
     edges = units.where(F.col("what") == EDGE)
-    common = edges.groupBy("trigger").count().where(F.col("count") > most).select("trigger", F.lit(True).alias("spread"))
+    common = written(edges.groupBy("trigger").count().where(F.col("count") > most).select("trigger", F.lit(True).alias("spread")), "common-triggers")  # a table of its own, so that Spark can split a frequent trigger in the join
     edges = edges.join(common, "trigger", "left").withColumn("spread", F.coalesce("spread", F.lit(False)))
     edges = edges.groupBy("doc", F.shiftright("start", 40).alias("turn")).agg(F.collect_list(F.struct("start", "strings", "trigger", "spread")).alias("units"))
     texts = rows.join(edges.hint("shuffle_hash"), ["doc", "turn"]).select("doc", "text", "units")

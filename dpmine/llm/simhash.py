@@ -25,7 +25,6 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import near_copies
 from .common import spare, text_or_empty, written
 from .components import components
 
@@ -42,7 +41,11 @@ def fingerprint(text: str, words: int = 3) -> int:
     if not w:
         return 0
     grams = map(b" ".join, zip(*(w[k:] for k in range(words)))) if len(w) >= words else [b" ".join(w)]
-    h = np.fromiter((xxh64_intdigest(g, SEED) for g in grams), np.uint64)
+    return majority(np.fromiter((xxh64_intdigest(g, SEED) for g in grams), np.uint64))
+
+
+def majority(h: np.ndarray) -> int:
+    """The fingerprint of shingle hashes: each bit that over half of them have."""
     ones = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
     return int(np.packbits(2 * ones > len(h), bitorder="little").view(np.uint64)[0])
 
@@ -188,11 +191,13 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_column:
 def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str = "doc_id", text_column: str = "text", wide: bool = True) -> DataFrame:
     """docs with one document of each component, that of the smallest id; same columns.
 
-    wide: components of near copies by similarity, verified, instead of by fingerprints (words and radius).
+    wide: links by fingerprints and by MinHash bands, all verified by similarity (near_copies), instead of by fingerprints alone (words and radius).
 
     Where ids are null or repeated, rows are told apart by a hash of id and text, and of
     rows equal in both one stays.
     """
+    from . import near_copies
+
     key, columns = F.col(id_column).cast("long"), docs.columns
     if not docs.groupBy(id_column).count().where(F.col(id_column).isNull() | (F.col("count") > 1)).isEmpty():
         key = F.xxhash64(F.col(id_column), text_or_empty(text_column))

@@ -117,7 +117,7 @@ def brute_repeats(rows):
                 gone[p : p + 100] = True
             seen.add(s)
         kept = np.frombuffer(b, np.uint8)[~gone].tobytes() if b else b""
-        out.append((k, len(b), int(gone.sum()), hashlib.sha256(kept).hexdigest()))
+        out.append((k, len(b), int(gone.sum()), int((np.diff(gone.astype(int), prepend=0) > 0).sum()), hashlib.sha256(kept).hexdigest()))
     return out
 
 
@@ -128,11 +128,24 @@ def test_phrase_dedup(spark, none, most):
     rows = [(k, "".join(rng.choice(base)[rng.randint(0, 90) : rng.randint(120, 300)] + rng.choice(["", "Q", prose(rng, 5)]) for _ in range(rng.randint(0, 6)))) for k in range(60)]
     rows += [(60, "ab" * 300), (61, "ab" * 90), (62, ""), (63, "é" * 150), (64, "\0" * 400)]
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
-    got = phrase_dedup.remove_repeats(df, most=most).select("doc_id", "n_bytes", "n_removed", "kept_sha256").collect()
+    got = phrase_dedup.remove_repeats(df, most=most).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256").collect()
     assert sorted(map(tuple, got)) == brute_repeats(rows)
     assert phrase_dedup.remove_repeats(none).count() == 0
 
 
+def test_dictionary_order_is_the_sorted_order_of_suffixes():
+    rng = random.Random(4)
+    for letters in ("ab", "abcdefgh\0"):
+        phrases = ["".join(rng.choice(letters) for _ in range(rng.randint(100, 180))).encode() for _ in range(30)]
+        phrases[7] = phrases[3][20:] + b"x" * 60
+        phrases[15] = phrases[14] = b"a" * 150
+        section = np.array([k // 10 for k in range(30)])
+        which, offset, same = phrase_dedup.dictionary_order(phrases, section)
+        want = sorted(((section[k], phrases[k][p : p + 100], k, p) for k in range(30) for p in range(len(phrases[k]) - 99)))
+        assert list(zip(which.tolist(), offset.tolist())) == [x[2:] for x in want]
+        assert same.tolist() == [False] + [a[:2] == b[:2] for a, b in zip(want, want[1:])]
+
+
 def test_phrase_dedup_odd_ids(docs):
     assert phrase_dedup.remove_repeats(docs).count() == len(odd_rows())
 
