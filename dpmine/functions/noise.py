@@ -10,11 +10,23 @@ from __future__ import annotations
 
 import hashlib
 import math
+import secrets
 
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 
+class Secret(str):
+    """A key of the noise that nobody knows who sees the release; its draws go through SHA-256. Integers as seeds pin the noise, for tests and oracles only."""
+
+    def __repr__(self) -> str:
+        return "Secret(...)"
+
+
+def fresh() -> Secret:
+    return Secret(secrets.token_hex(32))
+
+
 def uniform(key: Column) -> Column:
     return (F.conv(F.substring(F.md5(key), 1, 12), 16, 10).cast("bigint") + F.lit(0.5)) / F.lit(float(1 << 48))
 
@@ -41,8 +53,15 @@ def log_tail(x: Column, scale: float) -> Column:
     return F.when(x >= 0, F.lit(math.log(0.5)) - x / b).otherwise(F.log1p(-0.5 * F.exp(F.least(x, F.lit(0.0)) / b)))
 
 
-def key_of(seed: int, tag: str, *parts: Column) -> Column:
-    return F.concat_ws("|", F.lit(str(seed)), F.lit(tag), *parts)
+def key_of(seed: int | Secret, tag: str, *parts: Column) -> Column:
+    key = F.concat_ws("|", F.lit(str(seed)), F.lit(tag), *parts)
+    return F.sha2(key, 256) if isinstance(seed, Secret) else key
+
+
+def key_at(seed: int | Secret, tag: str, *parts: str) -> str:
+    """The driver's copy of key_of()."""
+    key = "|".join((str(seed), tag, *parts))
+    return hashlib.sha256(key.encode()).hexdigest() if isinstance(seed, Secret) else key
 
 
 def uniform_at(key: str) -> float:
@@ -59,6 +78,10 @@ def gumbel_at(key: str) -> float:
     return -math.log(-math.log(uniform_at(key)))
 
 
+def log_tail_at(x: float, scale: float) -> float:
+    return math.log(0.5) - x / scale if x >= 0 else math.log1p(-0.5 * math.exp(x / scale))
+
+
 def register(spark: SparkSession) -> None:
     """dp_uniform, dp_laplace, dp_gumbel for SQL text, as temporary SQL functions."""
     u = "((cast(conv(substring(md5(k), 1, 12), 16, 10) as bigint) + 0.5D) / 281474976710656D)"

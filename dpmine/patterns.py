@@ -3,15 +3,23 @@
 A family grows candidates from a level's patterns, lists a pattern's one-unit
 sub-patterns and counts supports over its records; all else is family-agnostic.
 Patterns are tuples on the driver (private output, never data) and text keys in frames.
+
+Counting never joins records with candidates nor shuffles records: each task counts all
+candidates over the records that it has, and only a count for each candidate and task is
+shuffled. Records may have a column ``n``, how often the record occurs (``compacted``), so
+that equal records are looked at once.
 """
 
 from __future__ import annotations
 
+from bisect import bisect_left
+from functools import lru_cache
 from itertools import combinations, permutations
 from typing import Protocol
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .frames import local
@@ -28,6 +36,36 @@ class Family(Protocol):
     def count(self, records: DataFrame, candidates: list) -> DataFrame: ...
 
 
+def compacted(records: DataFrame) -> DataFrame:
+    """Distinct records without their ids, and how often each occurs, summed before the shuffle."""
+    content = [c for c in records.columns if c not in ("record_id", "n")]
+    return records.groupBy(*content).agg(F.sum(_times(records)).alias("n"))
+
+
+def _times(records: DataFrame) -> Column:
+    return F.col("n") if "n" in records.columns else F.lit(1).cast("long")
+
+
+def supports(family, records: DataFrame, candidates: list) -> dict[str, int]:
+    """Support of each candidate, on the driver, where the candidates are."""
+    if hasattr(family, "supports"):
+        return family.supports(records, candidates)
+    return {r["key"]: r["s"] for r in family.count(records, candidates).collect()}
+
+
+def _counted(records: DataFrame, columns: list[str], keys: list[str], task) -> DataFrame:
+    """(key, s): task(batches of columns and n) returns an array with a count for each candidate."""
+
+    def run(batches):
+        s = task(batches)
+        some = np.flatnonzero(s)
+        yield pa.RecordBatch.from_pydict({"nth": pa.array(some, pa.int64()), "s": pa.array(s[some], pa.int64())})
+
+    own = records.select(*columns, _times(records).cast("long").alias("n")).mapInArrow(run, "nth long, s long")
+    names = local(records.sparkSession, list(enumerate(keys)), "nth long, key string")
+    return own.groupBy("nth").agg(F.sum("s").alias("s")).join(names, "nth").select("key", "s")
+
+
 def closed(candidates: list, level: list, children) -> list:
     """Downward closure: all one-unit sub-patterns are in the level."""
     have = set(level)
@@ -67,21 +105,91 @@ class Itemsets:
     def size(self, p):
         return len(p)
 
-    def count(self, records, candidates, strategy: str = "inverted"):
+    def count(self, records, candidates, strategy: str = "local"):
+        """strategy: "local" (a bit for each record of a batch and item, candidates AND them), "bitmap" (the same by Spark's bitmap aggregates) or "inverted" (a join by item)."""
         cand = _candidate_frame(records, self, candidates)
+        if strategy == "local":
+            return _zero_filled(cand, _counted(records, ["items"], [self.key(c) for c in candidates], _bit_rows(records.sparkSession, candidates)))
         if strategy == "bitmap":
             return _zero_filled(cand, bitmap_supports(records, cand))
-        wanted = F.broadcast(cand.select("key", "size", F.explode("items").alias("item")))
+        wanted = cand.select("key", "size", F.explode("items").alias("item"))
         hits = records.select("record_id", F.explode("items").alias("item")).join(wanted, "item").groupBy("record_id", "key", "size").agg(F.count(F.lit(1)).alias("n"))
         return _zero_filled(cand, hits.where("n = size").groupBy("key").agg(F.count(F.lit(1)).alias("s")))
 
+    @staticmethod
+    def grow_frame(level: DataFrame) -> DataFrame:
+        """level: (items) of one size, sorted arrays. (items) of the next size whose sub-patterns are all in the level: two joins, for levels too large for the driver."""
+        a = level.select(F.slice("items", 1, F.size("items") - 1).alias("p"), F.col("items").alias("a"))
+        b = level.select(F.slice("items", 1, F.size("items") - 1).alias("p"), F.element_at("items", -1).alias("x"))
+        joined = a.join(b, "p").where(F.element_at("a", -1) < F.col("x")).select(F.concat("a", F.array("x")).alias("items"))
+        return _closed_frame(joined, level)
+
+
+def _without(items: Column, at: Column) -> Column:
+    return F.filter(items, lambda x, i: i != at)
+
+
+def _closed_frame(joined: DataFrame, level: DataFrame) -> DataFrame:
+    """Downward closure on frames: as many different sub-patterns in the level as there are."""
+    parts = joined.select("items", F.explode(F.array_distinct(F.transform("items", lambda x, i: _without(F.col("items"), i)))).alias("part"))
+    n = F.size(F.array_distinct(F.transform("items", lambda x, i: _without(F.col("items"), i))))
+    have = parts.join(level.select(F.col("items").alias("part")).distinct(), "part", "left_semi").groupBy("items").agg(F.count(F.lit(1)).alias("have"))
+    return have.where(F.col("have") == n).select("items")
+
+
+def _bit_rows(spark, candidates: list):
+    """A task that counts itemsets on a batch's bits: one row of bits for each item, one bit for each record."""
+    items = sorted({x for c in candidates for x in c})
+    code = {x: k for k, x in enumerate(items)}
+    sizes = sorted({len(c) for c in candidates})
+    by_size = [(np.array([k for k, c in enumerate(candidates) if len(c) == n]), np.array([[code[x] for x in c] for c in candidates if len(c) == n], np.int32)) for n in sizes]
+    send = spark.sparkContext.broadcast((code, by_size))  # one level's candidates: bounded by the public domain and the patterns released before
+    total = len(candidates)
+
+    def task(batches):
+        code, by_size = send.value
+        s = np.zeros(total, np.int64)
+        for batch in batches:
+            lists = batch.column(0)
+            ends = lists.offsets.to_numpy().astype(np.int64)
+            numbered = lists.flatten().dictionary_encode()
+            known = np.array([code.get(x, -1) for x in numbered.dictionary.to_pylist()] or [-1], np.int64)
+            row = np.repeat(np.arange(batch.num_rows), np.diff(ends))
+            item = known[numbered.indices.to_numpy(zero_copy_only=False).astype(np.int64)] if len(row) else np.zeros(0, np.int64)
+            row, item = row[item >= 0], item[item >= 0]
+            width = -(-batch.num_rows // 64) * 8
+            bits = np.zeros(len(code) * width, np.uint8)
+            np.bitwise_or.at(bits, item * width + (row >> 3), (1 << (row & 7)).astype(np.uint8))
+            bits = bits.view(np.uint64).reshape(len(code), width // 8)
+            for plane, weight in _planes(batch.column(1).to_numpy(), width):
+                own = bits & plane[None, :]
+                for at, members in by_size:
+                    for low in range(0, len(at), 2_048):
+                        some = members[low : low + 2_048]
+                        both = own[some[:, 0]]
+                        for k in range(1, some.shape[1]):
+                            both &= bits[some[:, k]]
+                        s[at[low : low + 2_048]] += weight * np.bitwise_count(both).sum(1, dtype=np.int64)
+        return s
+
+    return task
+
+
+def _planes(n: np.ndarray, width: int):
+    """How often records occur, in binary: (bits of the records whose count has that digit, its weight)."""
+    for digit in range(int(n.max()).bit_length() if len(n) else 0):
+        has = np.zeros(width * 8, np.uint8)
+        has[: len(n)] = n >> digit & 1
+        if has.any():
+            yield np.packbits(has, bitorder="little").view(np.uint64), 1 << digit
+
 
 def bitmap_supports(records: DataFrame, cand: DataFrame) -> DataFrame:
     """Vertical counting: each bucket of 32,768 record numbers keeps a bitmap an item, candidates AND them. record_id: a number, dense for small maps."""
     numbered = records.select(F.col("record_id").cast("long").alias("n"), "items")
     bits = numbered.select(F.bitmap_bucket_number("n").alias("bucket"), F.bitmap_bit_position("n").alias("bit"), F.explode("items").alias("item"))
     maps = bits.groupBy("bucket", "item").agg(F.bitmap_construct_agg("bit").alias("m"))
-    wanted = F.broadcast(cand.select("key", "size", F.explode("items").alias("item")))
+    wanted = cand.select("key", "size", F.explode("items").alias("item"))
     both = maps.join(wanted, "item").groupBy("bucket", "key", "size").agg(F.count(F.lit(1)).alias("k"), F.bitmap_and_agg("m").alias("m"))
     return both.where("k = size").groupBy("key").agg(F.sum(F.bitmap_count("m")).alias("s"))
 
@@ -116,138 +224,294 @@ class Sequences:
         return len(p)
 
     def count(self, records, candidates):
+        """Candidates are a prefix tree, which each record walks down only as far as it holds the prefix."""
+        send = records.sparkSession.sparkContext.broadcast(_prefix_tree(candidates))  # one level's candidates, bounded as for itemsets
+        walk, total = (_walk_runs if self.contiguous else _walk_gapped), len(candidates)
+
+        def task(batches):
+            s = np.zeros(total, np.int64)
+            for batch in batches:
+                for items, n in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                    for k in walk(items, send.value):
+                        s[k] += n
+            return s
+
         cand = _candidate_frame(records, self, candidates)
-        if self.contiguous:
-            inside = F.concat_ws(">", F.lit(""), F.concat_ws(">", "r"), F.lit("")).contains(F.concat_ws(">", F.lit(""), F.col("key"), F.lit("")))
-        else:  # a pointer into the pattern walks along the record
-            walk = F.aggregate("r", F.lit(0), lambda at, x: F.when(F.get("items", at) == x, at + 1).otherwise(at))
-            inside = walk >= F.col("size")
-        return _zero_filled(cand, records.select(F.col("items").alias("r")).join(F.broadcast(cand), inside).groupBy("key").agg(F.count(F.lit(1)).alias("s")))
+        return _zero_filled(cand, _counted(records, ["items"], [self.key(c) for c in candidates], task))
+
+    def grow_frame(self, level: DataFrame) -> DataFrame:
+        """As for itemsets: patterns that overlap in all but their ends, then the closure (gapped sequences)."""
+        a = level.select(F.slice("items", 2, F.size("items") - 1).alias("p"), F.col("items").alias("a"))
+        b = level.select(F.slice("items", 1, F.size("items") - 1).alias("p"), F.element_at("items", -1).alias("x"))
+        joined = a.join(b, "p").select(F.concat("a", F.array("x")).alias("items"))
+        return _closed_frame(joined, level)
+
+
+def _prefix_tree(candidates: list) -> dict:
+    """item -> [number of the candidate that ends here or -1, the tree behind it]."""
+    root: dict = {}
+    for k, c in enumerate(candidates):
+        at = root
+        for x in c[:-1]:
+            at = at.setdefault(x, [-1, {}])[1]
+        at.setdefault(c[-1], [-1, {}])[0] = k
+    return root
+
+
+def _walk_gapped(items: list, tree: dict):
+    """Numbers of the candidates that are subsequences: the earliest place of each next item is the best."""
+    places: dict = {}
+    for k, x in enumerate(items):
+        places.setdefault(x, []).append(k)
+    todo = [(tree, 0)]
+    while todo:
+        at, low = todo.pop()
+        for x in at.keys() & places.keys():
+            own = places[x]
+            k = bisect_left(own, low)
+            if k < len(own):
+                nth, below = at[x]
+                if nth >= 0:
+                    yield nth
+                if below:
+                    todo.append((below, own[k] + 1))
+
+
+def _walk_runs(items: list, tree: dict):
+    found = set()
+    for low in range(len(items)):
+        at = tree
+        for x in items[low:]:
+            if x not in at:
+                break
+            nth, at = at[x]
+            if nth >= 0:
+                found.add(nth)
+    return found
+
+
+@lru_cache(maxsize=1 << 18)
+def _canonical(directed: bool, labels: tuple, edges: tuple):
+    n = len(labels)
+    order = sorted(range(n), key=lambda i: labels[i])
+    groups: list[list[int]] = []
+    for i in order:
+        if groups and labels[groups[-1][0]] == labels[i]:
+            groups[-1].append(i)
+        else:
+            groups.append([i])
+    best = None
+
+    def walk(k, taken):
+        nonlocal best
+        if k == len(groups):
+            new = {old: i for i, old in enumerate(taken)}
+            e = tuple(sorted((new[a], new[b], *rest) if directed or new[a] < new[b] else (new[b], new[a], *rest) for a, b, *rest in edges))
+            best = e if best is None or e < best else best
+            return
+        for p in permutations(groups[k]):
+            walk(k + 1, taken + list(p))
+
+    walk(0, [])
+    return tuple(labels[i] for i in order), best
+
+
+@lru_cache(maxsize=1 << 18)
+def _graph_children(directed: bool, p) -> list:
+    labels, edges = p
+    out = set()
+    for drop in edges if len(edges) > 1 else ():
+        rest = tuple(e for e in edges if e != drop)
+        used = sorted({x for e in rest for x in e[:2]})
+        reach, todo = {used[0]}, [used[0]]
+        while todo:
+            x = todo.pop()
+            for a, b, *_ in rest:
+                for y in ((b,) if a == x else (a,) if b == x else ()):
+                    if y not in reach:
+                        reach.add(y)
+                        todo.append(y)
+        if len(reach) == len(used):
+            new = {old: i for i, old in enumerate(used)}
+            out.add(_canonical(directed, tuple(labels[i] for i in used), tuple((new[a], new[b], *more) for a, b, *more in rest)))
+    return sorted(out)
 
 
 class Graphs:
-    """Records: (record_id, labels, edges). Patterns: (labels, edges) in canonical form, connected, every vertex on an edge."""
+    """Records: (record_id, labels, edges). Patterns: (labels, edges) in canonical form, connected, every vertex on an edge.
+
+    directed: edges lead from u to v. edge_labels: the public labels of edges; records' and patterns'
+    edges then have a third part.
+    """
 
     unordered = False
 
-    def __init__(self, injective: bool = True, same_label: bool = True):
-        self.injective, self.same_label = injective, same_label
+    def __init__(self, injective: bool = True, same_label: bool = True, directed: bool = False, edge_labels: list[str] | None = None):
+        self.injective, self.same_label, self.directed, self.edge_labels = injective, same_label, directed, edge_labels
 
-    @staticmethod
-    def canonical(labels, edges):
+    def canonical(self, labels, edges):
         """Least renaming among those that sort the labels."""
-        n = len(labels)
-        order = sorted(range(n), key=lambda i: labels[i])
-        groups: list[list[int]] = []
-        for i in order:
-            if groups and labels[groups[-1][0]] == labels[i]:
-                groups[-1].append(i)
-            else:
-                groups.append([i])
-        best = None
-
-        def walk(k, taken):
-            nonlocal best
-            if k == len(groups):
-                new = {old: i for i, old in enumerate(taken)}
-                e = tuple(sorted((min(new[a], new[b]), max(new[a], new[b])) for a, b in edges))
-                best = e if best is None or e < best else best
-                return
-            for p in permutations(groups[k]):
-                walk(k + 1, taken + list(p))
-
-        walk(0, [])
-        return tuple(labels[i] for i in order), best
+        return _canonical(self.directed, labels, edges)
+
+    def _edge(self, a, b, *rest):
+        return (a, b, *rest) if self.directed or a < b else (b, a, *rest)
+
+    def _kinds(self):
+        """What an edge may have besides its ends."""
+        return [()] if self.edge_labels is None else [(x,) for x in sorted(self.edge_labels)]
 
     def singles(self, domain):
         d = sorted(domain)
-        return [((a, b), ((0, 1),)) for i, a in enumerate(d) for b in d[i:] if self.same_label or a != b]
+        pairs = [(a, b) for a in d for b in d if (self.directed or a <= b) and (self.same_label or a != b)]
+        return sorted({self.canonical(p, ((0, 1, *rest),)) for p in pairs for rest in self._kinds()})
 
     def grow(self, level, singles):
-        partners: dict = {}
-        for (a, b), _ in singles:
-            partners.setdefault(a, set()).add(b)
-            partners.setdefault(b, set()).add(a)
+        ways: dict = {}  # label of a vertex -> (label of the other, whether the edge leads to it, rest)
+        for labels, ((a, b, *rest),) in singles:
+            ways.setdefault(labels[a], set()).add((labels[b], True, *rest))
+            ways.setdefault(labels[b], set()).add((labels[a], not self.directed, *rest))
         out = set()
         for labels, edges in level:
             n = len(labels)
+            have = {frozenset(e[:2]) for e in edges} if not self.directed else {e[:2] for e in edges}
             for i in range(n):
-                for y in partners.get(labels[i], ()):  # a new vertex
-                    out.add(self.canonical(labels + (y,), edges + ((i, n),)))
-                for j in range(i + 1, n):  # a closed cycle
-                    if labels[j] in partners.get(labels[i], ()) and (i, j) not in edges:
-                        out.add(self.canonical(labels, edges + ((i, j),)))
+                for y, forth, *rest in ways.get(labels[i], ()):
+                    out.add(self.canonical(labels + (y,), edges + (self._edge(*((i, n) if forth else (n, i)), *rest),)))  # a new vertex
+                    for j in range(n):  # a closed cycle
+                        e = (i, j) if forth else (j, i)
+                        if j != i and labels[j] == y and (e if self.directed else frozenset(e)) not in have:
+                            out.add(self.canonical(labels, edges + (self._edge(*e, *rest),)))
         return closed(sorted(out), level, self.children)
 
     def children(self, p):
-        labels, edges = p
-        out = set()
-        for drop in edges if len(edges) > 1 else ():
-            rest = tuple(e for e in edges if e != drop)
-            used = sorted({x for e in rest for x in e})
-            reach, todo = {used[0]}, [used[0]]
-            while todo:
-                x = todo.pop()
-                for a, b in rest:
-                    for y in ((b,) if a == x else (a,) if b == x else ()):
-                        if y not in reach:
-                            reach.add(y)
-                            todo.append(y)
-            if len(reach) == len(used):
-                new = {old: i for i, old in enumerate(used)}
-                out.add(self.canonical(tuple(labels[i] for i in used), tuple((new[a], new[b]) for a, b in rest)))
-        return sorted(out)
+        return _graph_children(self.directed, p)
 
     def key(self, p):
-        return "-".join(p[0]) + ":" + ",".join(f"{a}.{b}" for a, b in p[1])
+        sign = ">" if self.directed else "."
+        return "-".join(p[0]) + ":" + ",".join(f"{a}{sign}{b}" + "".join(f"/{x}" for x in rest) for a, b, *rest in p[1])
 
     def size(self, p):
         return len(p[1])
 
+    def _seen(self, edges) -> set:
+        out = {tuple(e) for e in edges}
+        return out if self.directed else out | {(b, a, *rest) for a, b, *rest in out}
+
     def contains(self, record, pattern) -> bool:
-        """Backtracking over pattern vertices in an order that keeps them connected."""
-        (rl, near), (pl, pe) = record, pattern
+        """Backtracking over pattern vertices in an order that keeps them connected. record: (labels, neighbours of each vertex, edges, both ways if undirected)."""
+        (rl, near, seen_edges), (pl, pe) = record, pattern
         order, seen = [0], {0}
         while len(order) < len(pl):
-            nxt = next(y for a, b in pe for x, y in ((a, b), (b, a)) if x in seen and y not in seen)
+            nxt = next(y for a, b, *_ in pe for x, y in ((a, b), (b, a)) if x in seen and y not in seen)
             order.append(nxt)
             seen.add(nxt)
-        back = [[(a if b == v else b) for a, b in pe if v in (a, b) and (a if b == v else b) in order[:k]] for k, v in enumerate(order)]
+        back = [[(e, e[1] if e[0] == v else e[0]) for e in pe if v in e[:2] and (e[1] if e[0] == v else e[0]) in order[:k]] for k, v in enumerate(order)]
         put: dict[int, int] = {}
 
         def fits(k):
             if k == len(order):
                 return True
             v = order[k]
-            pool = near[put[back[k][0]]] if back[k] else range(len(rl))
-            for x in pool:
-                if rl[x] == pl[v] and (not self.injective or x not in put.values()) and all(x in near[put[w]] for w in back[k]):
+            for x in near[put[back[k][0][1]]] if back[k] else range(len(rl)):
+                if rl[x] == pl[v] and (not self.injective or x not in put.values()):
                     put[v] = x
-                    if fits(k + 1):
+                    if all((put[a], put[b], *rest) in seen_edges for (a, b, *rest), _ in back[k]) and fits(k + 1):
                         return True
                     del put[v]
             return False
 
         return fits(0)
 
+    def shape(self, p) -> str | None:
+        """Key of a pattern by its form and labels, None for forms that aren't counted by array functions."""
+        labels, edges = p
+        if self.directed or self.edge_labels is not None or len(edges) > 3:
+            return None
+        near: list[list[int]] = [[] for _ in labels]
+        for a, b in edges:
+            near[a].append(b)
+            near[b].append(a)
+        if len(edges) == 1:
+            return "|".join(("E", *sorted(labels)))
+        mid = max(range(len(labels)), key=lambda v: len(near[v]))
+        if len(labels) == 3:
+            return "|".join(("T", *sorted(labels))) if len(edges) == 3 else "|".join(("P", labels[mid], *sorted(labels[v] for v in near[mid])))
+        if len(near[mid]) == 3:
+            return "|".join(("S", labels[mid], *sorted(labels[v] for v in near[mid])))
+        end = next(v for v in range(4) if len(near[v]) == 1)
+        line = [end]
+        while len(line) < 4:
+            line.append(next(v for v in near[line[-1]] if v not in line))
+        names = [labels[v] for v in line]
+        return "|".join(("Q", *min(names, names[::-1])))
+
+    def shapes(self, records, forms: set[str]) -> DataFrame:
+        """(shape, s): supports of all patterns of these forms (E edge, P path and T triangle, S star, Q path of three edges), each record's found by array functions within its row."""
+        both = F.expr(
+            "transform(edges, e -> named_struct('c', e.u, 'o', e.v, 'lc', labels[e.u], 'lo', labels[e.v]))"
+            " || transform(edges, e -> named_struct('c', e.v, 'o', e.u, 'lc', labels[e.v], 'lo', labels[e.u]))"
+        )
+        later = ">" if self.injective else ">="  # without injectivity a path may fold onto one edge
+        found = {
+            "E": "transform(filter(h, x -> x.c < x.o), x -> concat_ws('|', 'E', least(x.lc, x.lo), greatest(x.lc, x.lo)))",
+            "P": f"flatten(transform(h, x -> transform(filter(h, y -> y.c = x.c AND y.o {later} x.o), y -> concat_ws('|', 'P', x.lc, least(x.lo, y.lo), greatest(x.lo, y.lo)))))",
+            "T": "flatten(transform(filter(h, x -> x.c < x.o), x -> transform(filter(h, y -> y.c = x.c AND y.o > x.o AND exists(h, z -> z.c = x.o AND z.o = y.o)), y -> concat_ws('|', 'T', array_join(array_sort(array(x.lc, x.lo, y.lo)), '|')))))",
+            "S": f"flatten(flatten(transform(h, x -> transform(filter(h, y -> y.c = x.c AND y.o {later} x.o), y -> transform(filter(h, z -> z.c = x.c AND z.o {later} y.o), z -> concat_ws('|', 'S', x.lc, array_join(array_sort(array(x.lo, y.lo, z.lo)), '|')))))))",
+            "Q": "flatten(flatten(transform(filter(h, y -> y.c < y.o), y -> transform(filter(h, x -> x.c = y.c AND "
+            + ("x.o <> y.o" if self.injective else "true")
+            + "), x -> transform(filter(h, z -> z.c = y.o AND "
+            + ("z.o <> y.c AND z.o <> x.o" if self.injective else "true")
+            + "), z -> concat_ws('|', 'Q', least(concat_ws('|', x.lo, y.lc, y.lo, z.lo), concat_ws('|', z.lo, y.lo, y.lc, x.lo))))))))",
+        }
+        keys = F.array_distinct(F.concat(*[F.expr(found[f]) for f in sorted(forms)]))
+        rows = records.select("labels", "edges", _times(records).alias("n")).withColumn("h", both)
+        return rows.select(F.explode(keys).alias("shape"), "n").groupBy("shape").agg(F.sum("n").alias("s"))
+
     def count(self, records, candidates):
+        """Patterns of up to three edges by array functions, others by backtracking in each task."""
         spark = records.sparkSession
-        cand = local(spark, [(self.key(c), self.size(c)) for c in candidates], "key string, size int")
-        send = spark.sparkContext.broadcast(candidates)  # one level's candidates: bounded by the public domain and the patterns released before
-        family = self
-
-        def match(batches):
-            counts = [0] * len(send.value)
+        cand = local(spark, [(self.key(c), self.size(c), self.shape(c)) for c in candidates], "key string, size int, shape string")
+        forms = {x[0] for x in map(self.shape, candidates) if x}
+        rest = [c for c in candidates if self.shape(c) is None]
+        counted = None
+        if forms:
+            counted = self.shapes(records, forms).join(cand.where("shape IS NOT NULL"), "shape").select("key", "s")
+        if rest:
+            own = _counted(records, ["labels", "edges"], [self.key(c) for c in rest], self._matcher(spark, rest))
+            counted = own if counted is None else counted.unionByName(own)
+        if counted is None:
+            counted = local(spark, [], "key string, s long")
+        return _zero_filled(cand, counted)
+
+    def _matcher(self, spark, candidates):
+        pair = lambda labels, e: (labels[e[0]], labels[e[1]], *e[2:]) if self.directed or labels[e[0]] <= labels[e[1]] else (labels[e[1]], labels[e[0]], *e[2:])
+        needs = [frozenset(pair(c[0], e) for e in c[1]) for c in candidates]
+        rarest: dict = {}  # each candidate is looked at only by records that have its edge of the fewest candidates
+        often: dict = {}
+        for need in needs:
+            for x in need:
+                often[x] = often.get(x, 0) + 1
+        for k, need in enumerate(needs):
+            rarest.setdefault(min(need, key=lambda x: (often[x], x)), []).append(k)
+        send = spark.sparkContext.broadcast((candidates, needs, rarest))  # one level's candidates, bounded as for itemsets
+        family, total = self, len(candidates)
+
+        def task(batches):
+            candidates, needs, rarest = send.value
+            s = np.zeros(total, np.int64)
             for batch in batches:
-                for labels, edges in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                    near = [set() for _ in labels]
-                    for e in edges:
-                        near[e["u"]].add(e["v"])
-                        near[e["v"]].add(e["u"])
-                    pairs = {tuple(sorted((labels[e["u"]], labels[e["v"]]))) for e in edges}
-                    for k, p in enumerate(send.value):
-                        if all(tuple(sorted((p[0][a], p[0][b]))) in pairs for a, b in p[1]) and (len(p[1]) == 1 or family.contains((labels, near), p)):
-                            counts[k] += 1
-            yield pa.RecordBatch.from_pydict({"key": pa.array([family.key(c) for c in send.value], pa.string()), "n": pa.array(counts, pa.int64())})
-
-        return _zero_filled(cand, records.select("labels", "edges").mapInArrow(match, "key string, n long").groupBy("key").agg(F.sum("n").alias("s")))
+                for labels, edges, n in zip(*(batch.column(k).to_pylist() for k in range(3))):
+                    own = [tuple(e.values()) for e in edges]
+                    have = {pair(labels, e) for e in own}
+                    near: list[set] = [set() for _ in labels]
+                    for a, b, *_ in own:
+                        near[a].add(b)
+                        near[b].add(a)
+                    record = labels, near, family._seen(own)
+                    for x in have & rarest.keys():
+                        for k in rarest[x]:
+                            if needs[k] <= have and family.contains(record, candidates[k]):
+                                s[k] += n
+            return s
+
+        return task

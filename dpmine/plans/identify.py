@@ -76,28 +76,66 @@ def select_marginal(sup: DataFrame, n: int, theta: float, eps_c: float, beta: fl
     return sup.withColumn("w", w + noise.gumbel(noise.key_of(seed, tag, F.col("key")))).orderBy(F.desc("w"), "key").limit(n).drop("w")
 
 
-def select_printed(sup: DataFrame, n: int, theta: float, eps_c: float, beta: float, seed: int, tag: str = "prn") -> tuple[DataFrame, int]:
+def select_printed(sup: DataFrame, n: int, theta: float, eps_c: float, beta: float, seed: int, tag: str = "prn", driver_cap: int = DRIVER_CAP) -> tuple[DataFrame, int]:
     """n rounds: fresh noise prunes, then one exponential pick among survivors. Returns (picks, rounds without survivor)."""
-    spark = sup.sparkSession
-    if sup.count() > DRIVER_CAP:
-        raise ValueError("use the marginal mode beyond the driver's cap")
-    left = {r["key"]: (r["s"], r["size"]) for r in sup.select("key", "size", "s").collect()}
+    spark, picked, empty = sup.sparkSession, [], 0
+    if sup.limit(driver_cap + 1).count() <= driver_cap:
+        picked, empty = printed_rows([(r["key"], r["size"], r["s"]) for r in sup.select("key", "size", "s").collect()], n, theta, eps_c, beta, seed, tag)
+        return local(spark, picked, "key string, size int, s long"), empty
+    scale, rate = 2 * n / (beta * eps_c), (1 - beta) * eps_c / (2 * n)
+    for k in range(n):  # one aggregate a round; candidates stay where they are, picks are n rows at most
+        left = sup.join(local(spark, [(r[0],) for r in picked], "key string"), "key", "left_anti") if picked else sup
+        alive = left.where(F.col("s") + noise.laplace(noise.key_of(seed, tag, F.lit(str(k)), F.col("key")), scale) >= theta)
+        w = F.col("s") * rate + noise.gumbel(noise.key_of(seed, tag + "g", F.lit(str(k)), F.col("key")))
+        best = alive.agg(F.max_by(F.struct("key", "size", "s"), F.struct(w, "key")).alias("b")).first()["b"]
+        if best is None:
+            empty += 1
+        else:
+            picked.append(tuple(best))
+    return local(spark, picked, "key string, size int, s long"), empty
+
+
+Row = tuple[str, int, int]
+
+
+def select_rows(rows: list[Row], n: int, weight, seed, tag: str) -> list[Row]:
+    """The n rows of greatest weight(support) plus Gumbel noise: the driver's copy of the selections below DRIVER_CAP candidates."""
+    best = sorted(rows, key=lambda r: (-(weight(r[2]) + noise.gumbel_at(noise.key_at(seed, tag, r[0]))), r[0]))
+    return best[:n]
+
+
+def plain_rows(rows: list[Row], n: int, eps_c: float, seed, tag: str = "plain") -> list[Row]:
+    return select_rows(rows, n, lambda s: s * eps_c / (2 * max(n, 1)), seed, tag)
+
+
+def marginal_rows(rows: list[Row], n: int, theta: float, eps_c: float, beta: float, seed, tag: str = "sel") -> list[Row]:
+    if not n:
+        return []
+    scale, rate = 2 * n / (beta * eps_c), (1 - beta) * eps_c / (2 * n)
+    return select_rows(rows, n, lambda s: s * rate + noise.log_tail_at(theta - s, scale), seed, tag)
+
+
+def printed_rows(rows: list[Row], n: int, theta: float, eps_c: float, beta: float, seed, tag: str = "prn") -> tuple[list[Row], int]:
+    """n rounds: fresh noise prunes, then one exponential pick among survivors. Returns (picks, rounds without survivor)."""
+    left = {r[0]: r for r in rows}
     scale, rate, picked, empty = 2 * n / (beta * eps_c) if n else 0.0, (1 - beta) * eps_c / (2 * n) if n else 0.0, [], 0
     for k in range(n):
-        alive = [x for x, (s, _) in left.items() if s + noise.laplace_at(f"{seed}|{tag}|{k}|{x}", scale) >= theta]
+        alive = [x for x, r in left.items() if r[2] + noise.laplace_at(noise.key_at(seed, tag, str(k), x), scale) >= theta]
         if not alive:
             empty += 1
             continue
-        best = max(alive, key=lambda x: (left[x][0] * rate + noise.gumbel_at(f"{seed}|{tag}g|{k}|{x}"), x))
-        s, size = left.pop(best)
-        picked.append((best, size, s))
-    return local(spark, picked, "key string, size int, s long"), empty
+        picked.append(left.pop(max(alive, key=lambda x: (left[x][2] * rate + noise.gumbel_at(noise.key_at(seed, tag + "g", str(k), x)), x))))
+    return picked, empty
 
 
 def topk_threshold(sup: DataFrame, k: int, eps0: float, seed: int) -> float:
     """Noisy support of the k-th most frequent pattern; an order statistic changes by 1 with one record."""
     kth = sup.orderBy(F.desc("s"), "key").limit(k).agg(F.min("s")).first()[0]
-    return float(kth or 0) + noise.laplace_at(f"{seed}|topk", 1 / eps0)
+    return noisy_kth(float(kth or 0), eps0, seed)
+
+
+def noisy_kth(kth: float, eps0: float, seed) -> float:
+    return kth + noise.laplace_at(noise.key_at(seed, "topk"), 1 / eps0)
 
 
 def zeta(supports: DataFrame, max_size: int) -> DataFrame:
@@ -112,4 +150,13 @@ def estimate_size_cap(zeta_rows: list[int], theta: float, eps1: float | None, se
     hist: dict[int, int] = {}
     for s in zeta_rows:
         hist[s] = hist.get(s, 0) + 1
-    return noisy_count_above(sorted(hist.items()), theta, eps1, f"{seed}|cap")[0]
+    return noisy_count_above(sorted(hist.items()), theta, eps1, noise.key_at(seed, "cap"))[0]
+
+
+def store_zeta(supports: DataFrame, max_size: int, path: str) -> None:
+    """Keep zeta, which is counted offline once a database, as a table; never released."""
+    zeta(supports, max_size).coalesce(1).write.mode("overwrite").parquet(path)
+
+
+def stored_zeta(spark, path: str) -> list[int]:
+    return [r["s"] for r in spark.read.parquet(path).orderBy("size").collect()]

@@ -115,20 +115,49 @@ def min_chains(lat: Lattice) -> list[list[str]]:
 
 
 def min_extended_chains(lat: Lattice) -> list[list[str]]:
-    """Fewest chains, then each lengthened at either end while the total variance falls (re-created competitor)."""
-    chains, best = min_chains(lat), None
-    best = variance_units(chains)
+    """Fewest chains, then each lengthened at either end while the total variance falls (re-created competitor). The number of chains stays, so only the sum over patterns counts."""
+    chains = min_chains(lat)
+    q: dict[str, float] = defaultdict(float)
+    for c in chains:
+        for d, u in enumerate(c, 1):
+            q[u] += 1 / d
+    above: dict[str, list[str]] = defaultdict(list)
+    order = lat.order()
+    for x in order:
+        for y in lat.below[x]:
+            above[y].append(x)
+    below = {x: sorted(lat.below[x], key=lambda y: (-lat.sizes[y], y)) for x in order}
+
+    def gain(c: list[str], x: str, front: bool) -> float:
+        if not front:
+            return 1 / q[x] - 1 / (q[x] + 1 / (len(c) + 1))
+        out = 1 / q[x] - 1 / (q[x] + 1)
+        return out + sum(1 / q[u] - 1 / (q[u] - 1 / d + 1 / (d + 1)) for d, u in enumerate(c, 1))
+
     while True:
-        found = None
+        best, found = 1e-9, None
         for k, c in enumerate(chains):
-            longer = [[x] + c for x in lat.order() if c[0] in lat.below[x]] + [c + [x] for x in sorted(lat.below[c[-1]], key=lambda x: (-lat.sizes[x], x))]
-            for new in longer:
-                cost = variance_units(chains[:k] + [new] + chains[k + 1 :])
-                if cost < best - 1e-9:
-                    best, found = cost, (k, new)
+            for front, ends in ((True, above[c[0]]), (False, below[c[-1]])):
+                for x in ends:
+                    if (g := gain(c, x, front)) > best:
+                        best, found = g, (k, x, front)
         if not found:
             return chains
-        chains[found[0]] = found[1]
+        k, x, front = found
+        for d, u in enumerate(chains[k], 1):
+            q[u] -= 1 / d
+        chains[k] = [x] + chains[k] if front else chains[k] + [x]
+        for d, u in enumerate(chains[k], 1):
+            q[u] += 1 / d
+
+
+CHAINS = {"greedy": greedy_chains, "min": min_chains, "min_extend": min_extended_chains}
+
+
+def covered(lat: Lattice, cover: str, trees: bool) -> tuple[str, int]:
+    """(the cover that is used, how many parts share its budget)."""
+    cover = cheapest(lat, trees) if cover == "auto" else cover
+    return cover, len(lat.roots) if cover == "tree" else len(lat.sizes) if cover == "direct" else len(CHAINS[cover](lat))
 
 
 def cheapest(lat: Lattice, trees: bool) -> str:

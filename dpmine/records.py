@@ -75,13 +75,17 @@ def customer_brand_edges(spark, sf_dir) -> DataFrame:
     return pairs.join(orders, pairs.record_id == orders.o_orderkey).select(F.col("o_custkey").alias("record_id"), "lu", "lv").distinct()
 
 
-def user_day_edges(spark, sf_dir) -> DataFrame:
-    """(record_id, u, v, lu, lv): consecutive events of a user and day, in click order."""
+def user_day_edges(spark, sf_dir, fast: int | None = None) -> DataFrame:
+    """(record_id, u, v, lu, lv): consecutive events of a user and day, in click order. fast: adds el, "fast" for a step of so many seconds or less, else "slow"."""
     e = load(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type")
     rec = F.concat_ws("|", F.col("user_id").cast("string"), F.date_format("ts", "yyyy-MM-dd"))
     w = Window.partitionBy("record_id").orderBy("ts", "event_id")
     e = e.withColumn("record_id", rec).withColumn("v", F.lead("event_id").over(w)).withColumn("lv", F.lead("event_type").over(w))
-    return e.where("v IS NOT NULL").select("record_id", F.col("event_id").alias("u"), "v", F.col("event_type").alias("lu"), "lv")
+    gap = F.unix_micros(F.lead("ts").over(w).cast("timestamp")) - F.unix_micros(F.col("ts").cast("timestamp"))
+    more = [] if fast is None else [F.when(F.col("gap") <= fast * 1_000_000, "fast").otherwise("slow").alias("el")]
+    if more:
+        e = e.withColumn("gap", gap)
+    return e.where("v IS NOT NULL").select("record_id", F.col("event_id").alias("u"), "v", F.col("event_type").alias("lu"), "lv", *more)
 
 
 def page_tag_edges(spark, sf_dir) -> DataFrame:
@@ -91,16 +95,30 @@ def page_tag_edges(spark, sf_dir) -> DataFrame:
     return pairs.where("p.a <> p.b").select("record_id", F.least("p.a", "p.b").alias("lu"), F.greatest("p.a", "p.b").alias("lv")).distinct()
 
 
-def packed_graphs(edges: DataFrame) -> DataFrame:
-    """(record_id, labels, edges): vertices numbered by position in labels."""
-    ends = edges.select("record_id", F.col("u").alias("x"), F.col("lu").alias("l")).union(edges.select("record_id", "v", "lv")).distinct()
-    vs = ends.groupBy("record_id").agg(F.array_sort(F.collect_list(F.struct("x", "l"))).alias("vs"))
-    es = edges.groupBy("record_id").agg(F.collect_list(F.struct("u", "v")).alias("es"))
-    at = lambda x: (F.array_position(F.col("vs.x"), x) - 1).cast("int")
-    return vs.join(es, "record_id").select("record_id", F.col("vs.l").alias("labels"), F.transform("es", lambda e: F.struct(at(e["u"]).alias("u"), at(e["v"]).alias("v"))).alias("edges"))
+def packed_graphs(edges: DataFrame, directed: bool = False) -> DataFrame:
+    """(record_id, labels, edges): vertices numbered by label, so that many small graphs look the same; edges sorted, and from the lower to the higher number unless directed. A column el (edge label) goes with the edges. One shuffle, by record."""
+    own = edges.groupBy("record_id").agg(
+        F.array_sort(F.array_union(F.collect_set(F.struct(F.col("lu").alias("l"), F.col("u").alias("x"))), F.collect_set(F.struct(F.col("lv").alias("l"), F.col("v").alias("x"))))).alias("vs"),
+        F.collect_list(F.struct("u", "v", *["el"] * ("el" in edges.columns))).alias("es"),
+    )
+
+    def renamed(e):
+        a, b = ((F.array_position(F.col("vs.x"), e[c]) - 1).cast("int") for c in ("u", "v"))
+        more = [e["el"].alias("el")] if "el" in edges.columns else []
+        return F.struct(*((a.alias("u"), b.alias("v")) if directed else (F.least(a, b).alias("u"), F.greatest(a, b).alias("v"))), *more)
+
+    return own.select("record_id", F.col("vs.l").alias("labels"), F.array_sort(F.transform("es", renamed)).alias("edges"))
 
 
 def characteristics(records: DataFrame, name: str) -> DataFrame:
     """records: (record_id, items). One row as in a data-set table."""
     sizes = records.select(F.size("items").alias("n"))
     return sizes.agg(F.lit(name).alias("collection"), F.count(F.lit(1)).alias("n_records"), F.max("n").cast("long").alias("max_size"), F.round(F.avg("n"), 6).alias("avg_size"))
+
+
+def shape_of(units: DataFrame, labels: list[str], name: str) -> DataFrame:
+    """The same from long form, a row for each unit of a record (item, place or edge), with the number of labels. Sums are taken before the shuffles."""
+    sizes = units.groupBy("record_id").agg(F.count(F.lit(1)).alias("n"))
+    size = sizes.agg(F.lit(name).alias("collection"), F.count(F.lit(1)).alias("n_records"), F.max("n").alias("max_size"), F.round(F.avg("n"), 6).alias("avg_size"))
+    kinds = units.select(F.explode(F.array(*labels)).alias("l")).agg(F.countDistinct("l").alias("n_labels"))
+    return size.join(F.broadcast(kinds))  # one row each
