@@ -23,9 +23,9 @@ def within(left: DataFrame, right: DataFrame, key: str, ts: str, seconds: int) -
     return l.join(r, [key, "_b"]).where((gap > 0) & (gap <= seconds * 1_000_000)).drop("_b", "_lt", "_rt")
 
 
-def salted(left: DataFrame, right: DataFrame, key: str, parts: int) -> DataFrame:
-    """Equi-join with a hot left key dealt over parts; right rows are repeated for each."""
-    l = left.withColumn("_salt", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(parts)).cast("int"))
+def salted(left: DataFrame, right: DataFrame, key: str, parts: int, by: list[str] | None = None) -> DataFrame:
+    """Equi-join with a hot left key dealt over parts by a hash of the row (or of the columns ``by``), the same however often a task runs; right rows are repeated for each. Equal rows share a part: name a column that tells them apart."""
+    l = left.withColumn("_salt", F.pmod(F.xxhash64(*(by or left.columns)), F.lit(parts)).cast("int"))
     r = right.withColumn("_salt", F.explode(F.array(*[F.lit(k) for k in range(parts)])))
     return l.join(r, [key, "_salt"]).drop("_salt")
 

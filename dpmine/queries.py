@@ -3,17 +3,20 @@
 from __future__ import annotations
 
 import re
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import budget, records as R
 from .functions import noise
-from .patterns import Graphs, Itemsets, Sequences
+from .patterns import Graphs, Itemsets, Sequences, compacted
 from .plans import identify as I
 from .plans import lattice as L
 from .plans import metrics as M
 from .plans import miner, release
+from .plans.experiments import Remembered
+from .work import new_dir
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -21,7 +24,7 @@ ORACLES: dict[str, str] = {}
 TYPES = ["ECONOMY", "LARGE", "MEDIUM", "PROMO", "SMALL", "STANDARD"]
 BRANDS = sorted(f"Brand#{k}" for k in range(1, 26))
 EVENTS = ["click", "error", "purchase", "signup", "view"]
-TABLES = "region nation customer supplier part orders lineitem events documents pages conversations".split()
+TABLES = "region nation customer supplier part orders lineitem events documents pages conversations embeddings labels benchmark".split()
 
 #: Collections in DuckDB SQL.
 CTE = {
@@ -102,10 +105,8 @@ def t1_supports(spark, d, sizes=3):
 @query()
 def chain_release(spark, d):
     """Frequent itemsets of T1 (0.1 of the records), released by chains with pinned noise."""
-    rec = t1(spark, d)
-    found, rows = miner.mine_exact(rec, Itemsets(), TYPES, 0.1 * rec.count(), 5)
-    sup = spark.createDataFrame(rows, miner.SUPPORT)
-    out = release.release_supports(sup, L.Lattice(found, Itemsets()), 0.4)
+    _, lat, sup = _t1_frequent(spark, d)
+    out = release.release_supports(sup, lat, 0.4)
     return out.select("run", "key", F.round("ns", 6).alias("ns"), F.round("var", 6).alias("var"))
 
 
@@ -153,14 +154,28 @@ def coll_s3(spark, d):
     return R.conversation_roles(spark, d).select("record_id", F.concat_ws(">", "items").alias("items"))
 
 
-@query(sql_with(" UNION ALL ".join(f"SELECT '{n}' AS collection, count(*) AS n_records, max(c) AS max_size, round(avg(c), 6) AS avg_size FROM (SELECT count(*) AS c FROM {n} GROUP BY record_id)" for n in ("t1", "t2", "t3", "s1")), "t1", "t2", "t3", "s1"))
+_UNITS = {
+    "t1": ("t1", "item"), "t2": ("t2", "item"), "t3": ("t3", "item"), "t4": ("t4", "item"), "s1": ("s1", "item"), "g1": ("g1", "lu, lv"), "g2": ("g2", "lu, lv"),
+    "g3": ("(SELECT * FROM g3 WHERE v IS NOT NULL)", "lu, lv"), "g4": ("g4", "lu, lv"),
+    "s2": ("(SELECT doc_id AS record_id, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS item FROM documents)", "item"),
+    "s3": ("(SELECT conv_id AS record_id, role AS item FROM conversations)", "item"),
+}
+
+
+def _shape_sql(name: str, source: str, labels: str) -> str:
+    return f"SELECT '{name}' AS collection, count(*) AS n_records, max(n) AS max_size, round(avg(n), 6) AS avg_size, (SELECT count(DISTINCT l) FROM (SELECT unnest([{labels}]) AS l FROM {source})) AS n_labels FROM (SELECT count(*) AS n FROM {source} GROUP BY record_id)"
+
+
+@query(sql_with(", g4 AS (" + ORACLES["coll_g4_edges"] + ") " + " UNION ALL ".join(_shape_sql(n, *x) for n, x in _UNITS.items()), "t1", "t2", "t3", "t4", "s1", "g1", "g2", "g3"))
 def coll_characteristics(spark, d):
-    all_ = {"t1": t1(spark, d), "t2": t2(spark, d), "t3": R.packed(R.customer_brands(spark, d)), "s1": R.user_day_events(spark, d)}
-    out = None
-    for n, rec in all_.items():
-        row = R.characteristics(rec, n)
-        out = row if out is None else out.unionByName(row)
-    return out
+    """As in the data-set tables, all eleven collections: records with a unit, largest and mean size, labels."""
+    words = R.document_sentences(spark, d).select("record_id", F.explode("items").alias("item"))
+    long = {
+        "t1": R.order_items(spark, d, "p_type"), "t2": R.order_items(spark, d, "p_brand"), "t3": R.customer_brands(spark, d), "t4": R.document_words(spark, d),
+        "s1": R.user_day_events(spark, d).select("record_id", F.explode("items").alias("item")), "g1": R.order_part_edges(spark, d), "g2": R.customer_brand_edges(spark, d),
+        "g3": R.user_day_edges(spark, d), "g4": R.page_tag_edges(spark, d), "s2": words, "s3": R.conversation_roles(spark, d).select("record_id", F.explode("items").alias("item")),
+    }
+    return reduce(DataFrame.unionByName, (R.shape_of(units, _UNITS[n][1].split(", "), n) for n, units in long.items()))
 
 
 # --- supports, candidates, exact mining
@@ -257,6 +272,81 @@ def sup_g1_triangle(spark, d):
     return s.select(at[0].alias("a"), at[1].alias("b"), at[2].alias("c"), "s")
 
 
+def _shape_parts(family, records, form, n):
+    """Supports of all patterns of one form, its labels as columns."""
+    s = family.shapes(records, {form})
+    at = F.split("shape", r"\|")
+    return s.select(*[at[k + 1].alias("abcd"[k]) for k in range(n)], "s")
+
+
+_WALK3 = "SELECT least(x.lv || '|' || x.lu || '|' || y.lu || '|' || z.lv, z.lv || '|' || y.lu || '|' || x.lu || '|' || x.lv) AS k, x.record_id FROM g1s e JOIN g1s x ON x.record_id = e.record_id AND x.u = e.u AND x.v <> e.v JOIN g1s z ON z.record_id = e.record_id AND z.u = e.v AND z.v <> e.u AND z.v <> x.v JOIN g1s y ON y.record_id = e.record_id AND y.u = e.v AND y.v = e.u"
+
+
+@query(sql_with(f"SELECT split_part(k, '|', 1) AS a, split_part(k, '|', 2) AS b, split_part(k, '|', 3) AS c, split_part(k, '|', 4) AS d, count(DISTINCT record_id) AS s FROM ({_WALK3}) GROUP BY k", "g1s"))
+def sup_g1_path3(spark, d):
+    """Paths of three edges."""
+    return _shape_parts(Graphs(), _g1_records(spark, d), "Q", 4)
+
+
+@query(sql_with("SELECT x.lu AS a, l[1] AS b, l[2] AS c, l[3] AS d, count(DISTINCT record_id) AS s FROM (SELECT x.record_id, x.lu, list_sort([x.lv, y.lv, z.lv]) AS l FROM g1s x JOIN g1s y ON x.record_id = y.record_id AND x.u = y.u AND x.v < y.v JOIN g1s z ON x.record_id = z.record_id AND x.u = z.u AND y.v < z.v) x GROUP BY ALL", "g1s"))
+def sup_g1_star3(spark, d):
+    """Stars of three edges, the middle first."""
+    return _shape_parts(Graphs(), _g1_records(spark, d), "S", 4)
+
+
+@query(sql_with("SELECT x.lu AS a, least(x.lv, y.lv) AS b, greatest(x.lv, y.lv) AS c, count(DISTINCT x.record_id) AS s FROM (SELECT record_id, lu, lv FROM g2 UNION ALL SELECT record_id, lv, lu FROM g2) x JOIN (SELECT record_id, lu, lv FROM g2 UNION ALL SELECT record_id, lv, lu FROM g2) y ON x.record_id = y.record_id AND x.lu = y.lu AND x.lv < y.lv GROUP BY ALL", "g2"))
+def sup_g2_path2(spark, d):
+    """Paths of two edges on the graphs of unique labels, the middle first."""
+    edges = R.customer_brand_edges(spark, d).select("record_id", F.col("lu").alias("u"), F.col("lv").alias("v"), "lu", "lv")
+    return _shape_parts(Graphs(), R.packed_graphs(edges), "P", 3)
+
+
+@query(sql_with("SELECT x.lu AS a, x.lv AS b, y.lv AS c, count(DISTINCT x.record_id) AS s FROM g3 x JOIN g3 y ON x.record_id = y.record_id AND x.v = y.u WHERE x.v IS NOT NULL AND y.v IS NOT NULL GROUP BY ALL", "g3"))
+def sup_g3_directed_path2(spark, d):
+    """Directed graphs: one step after another, by the generic matcher."""
+    fam, rec = Graphs(directed=True), R.packed_graphs(R.user_day_edges(spark, d), directed=True)
+    one = fam.singles(EVENTS)
+    lines = {}
+    for p in fam.grow(one, one):
+        labels, ((a, b), (c, e)) = p
+        if len(labels) == 3 and (b == c or e == a):
+            first, mid, last = (a, b, e) if b == c else (c, e, b)
+            lines[fam.key(p)] = (p, labels[first], labels[mid], labels[last])
+    names = spark.createDataFrame([(k, *x[1:]) for k, x in lines.items()], "key string, a string, b string, c string")
+    return fam.count(rec, [x[0] for x in lines.values()]).where("s > 0").join(names, "key").select("a", "b", "c", "s")
+
+
+@query(sql_with("SELECT least(lu, lv) AS a, greatest(lu, lv) AS b, CASE WHEN date_diff('microsecond', t1, t2) <= 7200000000 THEN 'fast' ELSE 'slow' END AS el, count(DISTINCT record_id) AS s FROM (SELECT g3.*, x.ts AS t1, y.ts AS t2 FROM g3 JOIN events x ON x.event_id = u JOIN events y ON y.event_id = v) GROUP BY ALL", "g3"))
+def sup_g3_labelled_edge(spark, d):
+    """Edge labels: steps of up to two hours are fast, others slow."""
+    fam = Graphs(edge_labels=["fast", "slow"])
+    s = fam.count(R.packed_graphs(R.user_day_edges(spark, d, 7200)), fam.singles(EVENTS)).where("s > 0")
+    labels = F.split(F.substring_index("key", ":", 1), "-")
+    return s.select(labels[0].alias("a"), labels[1].alias("b"), F.substring_index("key", "/", -1).alias("el"), "s")
+
+
+@query("WITH t AS (SELECT DISTINCT p_brand AS x FROM part) SELECT a.x || '-' || b.x || ':0.1' AS key FROM t a JOIN t b ON a.x <= b.x")
+def cand_g1_brand_size1(spark, d):
+    fam = Graphs()
+    return spark.createDataFrame([(fam.key(p),) for p in fam.singles(BRANDS)], "key string")
+
+
+@query(sql_with(", w AS (SELECT item FROM t4 GROUP BY item HAVING count(*) >= 0.2 * (SELECT count(DISTINCT record_id) FROM t4)) SELECT a.item || ',' || b.item AS key FROM w a JOIN w b ON a.item < b.item", "t4"))
+def cand_t4_growth(spark, d):
+    """Growth by joins, for levels too large for the driver: pairs of the words that a fifth of the documents hold."""
+    words = R.document_words(spark, d)
+    n = words.select("record_id").distinct().count()
+    level = words.groupBy("item").agg(F.count(F.lit(1)).alias("s")).where(F.col("s") >= 0.2 * n).select(F.array("item").alias("items"))
+    return Itemsets.grow_frame(level).select(F.concat_ws(",", "items").alias("key"))
+
+
+@query(sql_with(f", f AS (SELECT key FROM ({_SEQ.format('<')}) WHERE size = 2 AND s >= 0.05 * (SELECT count(DISTINCT record_id) FROM s1)) SELECT a.key || '>' || split_part(b.key, '>', 2) AS key FROM f a JOIN f b ON split_part(a.key, '>', 2) = split_part(b.key, '>', 1) WHERE split_part(a.key, '>', 1) || '>' || split_part(b.key, '>', 2) IN (SELECT key FROM f)", "s1"))
+def cand_s1_growth_joins(spark, d):
+    two = _s1_supports(spark, d, Sequences()).where("size = 2")
+    n = R.user_day_events(spark, d).count()
+    return Sequences().grow_frame(two.where(F.col("s") >= 0.05 * n).select(F.split("key", ">").alias("items"))).select(F.concat_ws(">", "items").alias("key"))
+
+
 @query(sql_with("SELECT lu || '-' || lv AS key, count(*) AS s FROM g2 GROUP BY ALL", "g2"))
 def sup_g2_edge_sets(spark, d):
     """Unique labels: containment is that of edge sets, so the itemset counter serves."""
@@ -311,26 +401,25 @@ def _mined(spark, rows):
 
 @query(sql_with("SELECT key, size, s FROM sup1 WHERE s >= 0.1 * (SELECT count(DISTINCT record_id) FROM t1)", "sup1"))
 def exact_mine_t1(spark, d):
-    rec = t1(spark, d)
-    return _mined(spark, miner.mine_exact(rec, Itemsets(), TYPES, 0.1 * rec.count(), 5)[1])
+    rec = once(t1(spark, d))
+    return _mined(spark, miner.mine_exact(rec, Itemsets(), TYPES, 0.1 * total(rec), 5)[1])
 
 
 @query(sql_with("SELECT item AS key, 1 AS size, count(*) AS s FROM t2 GROUP BY item HAVING count(*) >= 0.025 * (SELECT count(DISTINCT record_id) FROM t2) UNION ALL SELECT key, 2, s FROM pairs2 WHERE s >= 0.025 * (SELECT count(DISTINCT record_id) FROM t2)", "pairs2"))
 def exact_mine_t2(spark, d):
-    rec = t2(spark, d)
-    return _mined(spark, miner.mine_exact(rec, Itemsets(), BRANDS, 0.025 * rec.count(), 4)[1])
+    rec = once(t2(spark, d))
+    return _mined(spark, miner.mine_exact(rec, Itemsets(), BRANDS, 0.025 * total(rec), 4)[1])
 
 
 @query(sql_with(f"SELECT key, size, s FROM ({_SEQ.format('<')}) WHERE s >= 0.02 * (SELECT count(DISTINCT record_id) FROM s1)", "s1"))
 def exact_mine_s1(spark, d):
-    rec = R.user_day_events(spark, d)
-    return _mined(spark, miner.mine_exact(rec, Sequences(), EVENTS, 0.02 * rec.count(), 4)[1])
+    rec = once(R.user_day_events(spark, d))
+    return _mined(spark, miner.mine_exact(rec, Sequences(), EVENTS, 0.02 * total(rec), 4)[1])
 
 
 @query(sql_with("SELECT least(lu, lv) || '-' || greatest(lu, lv) || ':0.1' AS key, 1 AS size, count(DISTINCT record_id) AS s FROM g1 GROUP BY ALL HAVING count(DISTINCT record_id) >= 0.06 * (SELECT count(DISTINCT record_id) FROM g1v)", "g1"))
 def exact_mine_g1(spark, d):
-    n = R.order_part_vertices(spark, d).agg(F.countDistinct("record_id")).first()[0]
-    return _mined(spark, miner.mine_exact(R.packed_graphs(R.order_part_edges(spark, d)), Graphs(), TYPES, 0.06 * n, 3)[1])
+    return _mined(spark, miner.mine_exact(once(_g1_records(spark, d)), Graphs(), TYPES, 0.06 * _g1_n(spark, d), 3)[1])
 
 
 @query(sql_with("SELECT key, size, s FROM sup1 ORDER BY s DESC, key LIMIT 20", "sup1"))
@@ -391,9 +480,16 @@ def bisect_printed(spark, d):
     return spark.createDataFrame([(n,)], "released long")
 
 
-@query()
+_ZETA = "z AS (SELECT s, row_number() OVER (ORDER BY s) - 1 AS r FROM (SELECT coalesce(max(s), 0) AS s FROM (SELECT unnest(range(1, 7)) AS size) g LEFT JOIN sup1 USING (size) GROUP BY g.size))"
+_CAP_STEP = "(SELECT s FROM z WHERE r = (low + high) // 2) + " + LAP("'1|cap|' || step", "3 / eps") + " >= 1474.3"
+
+
+@query(sql_with(f", {_ZETA}, b(eps, step, low, high) AS (SELECT eps, 0, 0::BIGINT, 5::BIGINT FROM (VALUES (0.02::DOUBLE), (0.1), (1.0)) e(eps) UNION ALL SELECT eps, step + 1, CASE WHEN {_CAP_STEP} THEN low ELSE (low + high) // 2 + 1 END, CASE WHEN {_CAP_STEP} THEN (low + high) // 2 - 1 ELSE high END FROM b WHERE low <= high) SELECT eps, (6 - low)::INT AS size_cap FROM b WHERE low > high", "sup1", recursive=True))
 def size_cap_t1(spark, d):
-    z = [r["s"] for r in I.zeta(t1_supports(spark, d), 6).orderBy("size").collect()]
+    """Through the stored table: zeta is counted once and read."""
+    path = new_dir(spark, "zeta")
+    I.store_zeta(t1_supports(spark, d), 6, path)
+    z = I.stored_zeta(spark, path)
     return spark.createDataFrame([(float(e), I.estimate_size_cap(z, 1474.3, e, 1)) for e in (0.02, 0.1, 1.0)], "eps double, size_cap int")
 
 
@@ -442,8 +538,8 @@ def topk_threshold(spark, d):
 
 
 def _t1_frequent(spark, d, rho=0.1):
-    rec = t1(spark, d)
-    found, rows = miner.mine_exact(rec, Itemsets(), TYPES, rho * rec.count(), 5)
+    rec = once(t1(spark, d))
+    found, rows = miner.mine_exact(rec, Itemsets(), TYPES, rho * total(rec), 5)
     return rec, L.Lattice(found, Itemsets()), _mined(spark, rows)
 
 
@@ -466,10 +562,10 @@ def roots_t1(spark, d):
     return spark.createDataFrame([(r,) for r in _t1_frequent(spark, d)[1].roots], "root string")
 
 
-@query()
+@query(sql_with(f", f AS (SELECT key, size, string_split(key, '>') AS k FROM ({_SEQ.format('<')}) WHERE s >= 0.02 * (SELECT count(DISTINCT record_id) FROM s1)), c AS (SELECT DISTINCT key AS parent, array_to_string(list_concat(k[:i - 1], k[i + 1:]), '>') AS child FROM f, unnest(range(1, 4)) AS u(i) WHERE size > 1 AND i <= size) SELECT parent, child FROM c WHERE child IN (SELECT key FROM f)", "s1"))
 def lattice_s1(spark, d):
-    rec = R.user_day_events(spark, d)
-    found, _ = miner.mine_exact(rec, Sequences(), EVENTS, 0.02 * rec.count(), 3)
+    rec = once(R.user_day_events(spark, d))
+    found, _ = miner.mine_exact(rec, Sequences(), EVENTS, 0.02 * total(rec), 3)
     return spark.createDataFrame(L.Lattice(found, Sequences()).edges, "parent string, child string")
 
 
@@ -513,8 +609,36 @@ def _release(cover):
     return run
 
 
-for _c in ("min_extend", "min", "tree", "auto"):
-    query(None, f"{_c}_release")(_release(_c))
+_TREE_SQL = (
+    f", {_FREQ}, reach AS (SELECT a.key AS anc, b.key AS dsc, a.size - b.size AS gap FROM f a JOIN f b ON {_SUB.format('a', 'b')})"
+    ", roots AS (SELECT key AS root FROM f WHERE key NOT IN (SELECT dsc FROM reach WHERE gap > 0)), tree AS (SELECT root, dsc AS key FROM roots JOIN reach ON anc = root)"
+    ", up AS (SELECT t.root, t.key, r.anc, r.gap FROM tree t JOIN reach r ON r.dsc = t.key JOIN tree w ON w.root = t.root AND w.key = r.anc)"
+    ", cells AS (SELECT root, up.key, sum(CASE WHEN gap % 2 = 0 THEN s ELSE -s END) AS cell FROM up JOIN f ON f.key = up.anc GROUP BY root, up.key)"
+    ", noisy AS (SELECT root, key, cell + " + LAP("'0|tree|' || root || '|' || key", "(SELECT count(*) FROM roots) / 0.4") + " AS x FROM cells)"
+    ", each AS (SELECT up.root, up.key, sum(x) AS ns, 2.0 * power((SELECT count(*) FROM roots) / 0.4, 2) * count(*) AS var FROM up JOIN noisy n ON n.root = up.root AND n.key = up.anc GROUP BY up.root, up.key)"
+)
+query(None, "auto_release")(_release("auto"))
+query(None, "min_release")(_release("min"))
+query(None, "min_extend_release")(_release("min_extend"))
+query(sql_with(_TREE_SQL + " SELECT key, round(sum(ns / var) / sum(1 / var), 6) AS ns, round(1 / sum(1 / var), 6) AS var FROM each GROUP BY key", "sup1"), "tree_release")(_release("tree"))
+
+
+@query(sql_with(_TREE_SQL + " SELECT 'tree' AS cover, round(sum(v), 6) AS units FROM (SELECT power((SELECT count(*) FROM roots), 2) / sum(1.0 / n) AS v FROM (SELECT root, key, count(*) AS n FROM up GROUP BY root, key) GROUP BY key) UNION ALL SELECT 'direct', round(power(count(*), 3), 6) FROM f", "sup1"))
+def variance_tree_direct_t1(spark, d):
+    """Closed-form total variance in units of 2 / eps squared, of trees and of direct perturbation."""
+    lat = _t1_frequent(spark, d)[1]
+    return spark.createDataFrame([("tree", round(L.tree_units(lat), 6)), ("direct", round(L.direct_units(lat), 6))], "cover string, units double")
+
+
+_TWICE = [["ECONOMY,LARGE,MEDIUM", "ECONOMY,LARGE", "ECONOMY"], ["ECONOMY,LARGE,PROMO", "ECONOMY,LARGE"], ["PROMO,SMALL,STANDARD", "PROMO,SMALL", "PROMO"], ["LARGE,PROMO", "PROMO"]]
+_TWICE_SQL = "cover(chain_id, pos, key) AS (VALUES " + ", ".join(f"({c}, {p}, '{k}')" for c, ch in enumerate(_TWICE) for p, k in enumerate(ch, 1)) + ")"
+
+
+@query(sql_with(f", {_TWICE_SQL}, x AS (SELECT chain_id, pos, key, s - lag(s, 1, 0) OVER (PARTITION BY chain_id ORDER BY pos) + {LAP(chr(39) + '0|chain|' + chr(39) + ' || chain_id || ' + chr(39) + '|' + chr(39) + ' || key', '4 / 0.1')} AS x FROM cover JOIN sup1 USING (key)), y AS (SELECT key, sum(x) OVER (PARTITION BY chain_id ORDER BY pos) AS ns, 2.0 * 16 / 0.01 * pos AS var FROM x) SELECT key, round(sum(ns / var) / sum(1 / var), 6) AS ns, round(1 / sum(1 / var), 6) AS var FROM y GROUP BY key", "sup1"))
+def combine_release(spark, d):
+    """Patterns on several chains: their noisy supports merged by inverse variance."""
+    out = release.combine(release.chain_supports(t1_supports(spark, d), release.cover_frame(spark, _TWICE), 0.1, 4))
+    return out.select("key", F.round("ns", 6).alias("ns"), F.round("var", 6).alias("var"))
 
 
 @query(sql_with(f", {_FREQ}, roots AS (SELECT a.key AS root FROM f a WHERE NOT EXISTS (SELECT 1 FROM f b WHERE b.size > a.size AND {_SUB.format('b', 'a')})), tree AS (SELECT root, key, size FROM roots JOIN f ON list_has_all(string_split(root, ','), string_split(key, ','))), hit AS (SELECT t.record_id, root, max_by(key, size) AS key FROM (SELECT r.record_id, x.root, x.key, x.size FROM tree x JOIN t1 r ON list_contains(string_split(x.key, ','), r.item) GROUP BY ALL HAVING count(*) = x.size) t GROUP BY ALL) SELECT root, key, count(h.record_id) AS cell FROM tree LEFT JOIN hit h USING (root, key) GROUP BY ALL", "sup1"))
@@ -564,15 +688,22 @@ def ledger_total(spark, d):
 # --- whole miners, baselines, measures
 
 
-def _zeta(spark, rec, fam, domain, cap):
-    _, rows = miner.mine_exact(rec, fam, domain, 1, cap, True)
-    return [max((r[2] for r in rows if r[1] == k), default=0) for k in range(1, cap + 1)]
+def once(records: DataFrame) -> DataFrame:
+    """Distinct records and how often they occur, written to the shared folder: every level reads this, and no run leaves cached blocks behind."""
+    path = new_dir(records.sparkSession, "records")
+    compacted(records).write.parquet(path)
+    return records.sparkSession.read.parquet(path)
+
 
+def total(records: DataFrame) -> int:
+    return records.agg(F.sum("n")).first()[0] or 0
 
-def _private(rec_of, fam, domain, rho, cap, eps=2.0, **options):
+
+def _private(rec_of, fam, domain, rho, cap, eps=2.0, n_of=None, **options):
     def run(spark, d):
-        rec = rec_of(spark, d).persist()
-        return miner.mine_private(rec, fam, domain, rho * rec.count(), eps, _zeta(spark, rec, fam, domain, cap), seed=1, **options)
+        rec = once(rec_of(spark, d))
+        n = total(rec) if n_of is None else n_of(spark, d)
+        return miner.mine_private(rec, fam, domain, rho * n, eps, miner.zeta_of(rec, fam, domain, cap), seed=1, **options)
 
     return run
 
@@ -581,42 +712,74 @@ def _g1_records(spark, d):
     return R.packed_graphs(R.order_part_edges(spark, d))
 
 
+def _g1_n(spark, d):
+    """All orders with lines, those without an edge, too."""
+    return R.load(spark, d, "lineitem").agg(F.countDistinct("l_orderkey")).first()[0]
+
+
 def _g3_records(spark, d):
     return R.packed_graphs(R.user_day_edges(spark, d))
 
 
+def _g3_n(spark, d):
+    return R.user_day_events(spark, d).count()
+
+
 query(None, "mine_private_t1")(_private(t1, Itemsets(), TYPES, 0.1, 4))
 query(None, "mine_private_t1_tree")(_private(t1, Itemsets(), TYPES, 0.1, 4, cover="tree"))
 query(None, "mine_private_t3")(_private(lambda s, d: R.packed(R.customer_brands(s, d)), Itemsets(), BRANDS, 0.6, 2, 10.0))
 query(None, "mine_private_s1")(_private(R.user_day_events, Sequences(), EVENTS, 0.05, 2))
-query(None, "mine_private_g1")(_private(_g1_records, Graphs(), TYPES, 0.06, 2))
-query(None, "mine_private_g3")(_private(_g3_records, Graphs(), EVENTS, 0.08, 2))
+query(None, "mine_private_g1")(_private(_g1_records, Graphs(), TYPES, 0.06, 2, n_of=_g1_n))
+query(None, "mine_private_g3")(_private(_g3_records, Graphs(), EVENTS, 0.08, 2, n_of=_g3_n))
 
 
 @query()
 def mine_private_topk(spark, d):
-    rec, fam = t1(spark, d).persist(), Itemsets()
-    return miner.mine_private(rec, fam, TYPES, 0, 2.0, _zeta(spark, rec, fam, TYPES, 3), seed=2, k=20, kth=t1_supports(spark, d))
+    rec, fam = once(t1(spark, d)), Itemsets()
+    exact = sorted((r[2] for r in miner.mine_exact(rec, fam, TYPES, 1, 3)[1]), reverse=True)
+    return miner.mine_private(rec, fam, TYPES, 0, 2.0, miner.zeta_of(rec, fam, TYPES, 3), seed=2, k=20, kth=float(exact[19]))
 
 
 @query()
+def mine_report_t1(spark, d):
+    """Counters of one private run: candidates, noisy counts, probes, picks and empty rounds by level, parts of the cover, budget; not for release."""
+    rec, fam = once(t1(spark, d)), Itemsets()
+    _, report = miner.mine_private(rec, fam, TYPES, 0.1 * total(rec), 2.0, miner.zeta_of(rec, fam, TYPES, 4), seed=1, select="printed", with_report=True)
+    return report.to_df(spark).where("name NOT LIKE 'seconds%'")
+
+
+def _naive_sql() -> str:
+    """Three levels of per-candidate Laplace noise, each from what the one before let through."""
+    noisy = lambda level, n: f"SELECT key, s + {LAP(chr(39) + f'1|naive{level}|' + chr(39) + ' || key', f'3 * {n} / 2.0')} AS ns FROM c{level}"
+    part = "split_part(key, ',', {})".format
+    pair = lambda a, b: f"{part(a)} || ',' || {part(b)} IN (SELECT key FROM l2)"
+    return sql_with(
+        ", c1 AS (SELECT key, s FROM sup1 WHERE size = 1), l1 AS (SELECT * FROM (" + noisy(1, 6) + ") WHERE ns >= 1500)"
+        f", c2 AS (SELECT key, s FROM sup1 WHERE size = 2 AND {part(1)} IN (SELECT key FROM l1) AND {part(2)} IN (SELECT key FROM l1)), l2 AS (SELECT * FROM (" + noisy(2, "(SELECT count(*) FROM c2)") + ") WHERE ns >= 1500)"
+        f", c3 AS (SELECT key, s FROM sup1 WHERE size = 3 AND {pair(1, 2)} AND {pair(1, 3)} AND {pair(2, 3)}), l3 AS (SELECT * FROM (" + noisy(3, "(SELECT count(*) FROM c3)") + ") WHERE ns >= 1500)"
+        " SELECT key, 1 AS size, round(ns, 6) AS ns FROM l1 UNION ALL SELECT key, 2, round(ns, 6) FROM l2 UNION ALL SELECT key, 3, round(ns, 6) FROM l3",
+        "sup1",
+    )
+
+
+@query(_naive_sql())
 def mine_naive_t1(spark, d):
-    return miner.mine_naive(t1(spark, d), Itemsets(), TYPES, 1500, 2.0, 3, 1)
+    return miner.mine_naive(once(t1(spark, d)), Itemsets(), TYPES, 1500, 2.0, 3, 1).withColumn("ns", F.round("ns", 6))
 
 
 @query()
 def mine_walk_g1(spark, d):
-    return miner.mine_walk(_g1_records(spark, d).persist(), Graphs(), TYPES, 6, 2.0, 2, 6, 1)
+    return miner.mine_walk(once(_g1_records(spark, d)), Remembered(Graphs()), TYPES, 6, 2.0, 3, 40, 1)
 
 
 @query()
 def mine_split_growth_t2(spark, d):
-    return miner.mine_split_growth(t2(spark, d), BRANDS, 300, 5.0, 4, 1)
+    return miner.mine_split_growth(once(t2(spark, d)), BRANDS, 300, 5.0, 4, 1)
 
 
 @query()
 def mine_basis_t3(spark, d):
-    return miner.mine_basis(R.packed(R.customer_brands(spark, d)), BRANDS, 20, 5.0, 1)
+    return miner.mine_basis(once(R.packed(R.customer_brands(spark, d))), BRANDS, 20, 5.0, 1)
 
 
 @query()

@@ -1,24 +1,51 @@
-"""Record building on a stream of events; each query runs on all that is there and ends."""
+"""Record building on a stream of events; each query runs on all that is there and ends.
+
+Results go to a Parquet sink in the shared folder, not through the driver. Aggregates with a
+watermark are appended when their window closes; a last event far ahead (``closed``) closes all.
+"""
 
 from __future__ import annotations
 
-import uuid
+from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..budget import Ledger
+from ..work import new_dir
+
+SESSION_GAP = "30 minutes"
+
 
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 4).option("pathGlobFilter", "*.parquet").parquet(f"{sf_dir}/events.parquet*")
+    path = f"{sf_dir}/events.parquet"
+    return spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", 4).option("pathGlobFilter", "*.parquet").parquet(path + "*").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
+    """The stream's result after all input: batches as files, in complete mode only the last one's."""
+    spark = stream.sparkSession
+    out, marks = new_dir(spark, "stream"), new_dir(spark, "stream-progress")
+    if mode == "append":
+        stream.writeStream.outputMode(mode).format("parquet").option("path", out).option("checkpointLocation", marks).trigger(availableNow=True).start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(out)
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(out)
 
+    stream.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", marks).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(out)
 
-def drained(stream: DataFrame, mode: str) -> DataFrame:
-    """The stream's result after all input, through a memory sink."""
-    name = "stream_" + uuid.uuid4().hex
-    q = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return stream.sparkSession.table(name)
+
+def closed(spark: SparkSession, sf_dir: str, far: str = "2100-01-01") -> str:
+    """A folder with the events and one of no user behind all of them, in a second file, so that the watermark passes every window."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet")
+    out = new_dir(spark, "closed-events")
+    events.coalesce(1).write.parquet(f"{out}/events.parquet")
+    last = events.limit(1).select(*[F.lit(far).cast("timestamp").cast(f.dataType).alias(f.name) if f.name == "ts" else F.lit(None).cast(f.dataType).alias(f.name) for f in events.schema.fields])
+    last.write.mode("append").parquet(f"{out}/events.parquet")
+    return out
 
 
 def daily_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -27,11 +54,76 @@ def daily_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drained(s.select("user_id", F.col("w.start").alias("day"), "n"), "complete")
 
 
+def sliding_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events by type in windows of two days that start each day."""
+    s = event_stream(spark, sf_dir).groupBy("event_type", F.window("ts", "2 days", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(s.select("event_type", F.col("w.start").alias("start"), "n"), "complete")
+
+
 def deduplicated_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = event_stream(spark, sf_dir).dropDuplicates(["event_id"]).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+    """Events by type, each id once; ids are forgotten a day behind the watermark, so state stays bounded."""
+    s = event_stream(spark, sf_dir).withWatermark("ts", "3650 days").dropDuplicatesWithinWatermark(["event_id"]).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
     return drained(s, "complete")
 
 
-def session_counts(spark: SparkSession, sf_dir: str, gap: str = "30 minutes") -> DataFrame:
-    s = event_stream(spark, sf_dir).withWatermark("ts", "1 day").groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count(F.lit(1)).alias("n"))
-    return drained(s.select("user_id", F.col("w.start").alias("start"), "n"), "append")
+def session_counts(spark: SparkSession, sf_dir: str, gap: str = SESSION_GAP) -> DataFrame:
+    """Sessions of each user: events with gaps of less than ``gap``, sent on when the watermark has passed."""
+    s = event_stream(spark, closed(spark, sf_dir)).withWatermark("ts", "3650 days").groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(s.select("user_id", F.col("w.start").alias("start"), "n").where("user_id IS NOT NULL"))
+
+
+def with_customers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events by market segment: the stream joined with the static customer table, user ids taken as customer keys."""
+    customers = spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
+    s = event_stream(spark, sf_dir).join(customers, "user_id").groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n"))
+    return drained(s, "complete")
+
+
+def late_dropped(spark: SparkSession, rows: list[tuple], late: list[tuple], delay: str) -> DataFrame:
+    """(day, n) of (event_id, ts) rows, those of ``late`` arriving in a later file: what is older than the watermark by then is dropped."""
+    path = new_dir(spark, "late-events")
+    for part in (rows, late):
+        spark.createDataFrame(part, "event_id long, ts string").select("event_id", F.col("ts").cast("timestamp").alias("ts")).coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema("event_id long, ts timestamp").option("maxFilesPerTrigger", 1).parquet(path)
+    s = stream.withWatermark("ts", delay).groupBy(F.window("ts", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(s.select(F.col("w.start").alias("day"), "n"))
+
+
+def session_graphs(spark: SparkSession, sf_dir: str, gap_s: int = 1800) -> DataFrame:
+    """(user_id, start, labels, edges): a graph for each session, built by a stateful operator. Events that follow each other are joined by an edge; a session ends when its timeout passes."""
+
+    def build(key, batches, state):
+        def rows(events):
+            labels = [x[1] for x in events]
+            return pd.DataFrame([{"user_id": key[0], "start": pd.Timestamp(events[0][0], unit="us"), "labels": labels, "edges": [[k, k + 1] for k in range(len(labels) - 1)]}])
+
+        events = sorted(zip(*state.get)) if state.exists else []
+        if state.hasTimedOut:
+            state.remove()
+            yield rows(events)
+            return
+        for batch in batches:
+            events += [(int(t.value // 1000), x, int(i)) for t, x, i in zip(batch["ts"], batch["event_type"], batch["event_id"])]
+        events.sort(key=lambda e: (e[0], e[2]))
+        cut = [0] + [k for k in range(1, len(events)) if events[k][0] - events[k - 1][0] > gap_s * 1_000_000] + [len(events)]
+        for a, b in zip(cut[:-2], cut[1:-1]):
+            yield rows(events[a:b])
+        events = events[cut[-2] :]
+        state.update(tuple(list(x) for x in zip(*events)))
+        state.setTimeoutTimestamp(max(events[-1][0] // 1000 + gap_s * 1000, state.getCurrentWatermarkMs() + 1))
+
+    stream = event_stream(spark, closed(spark, sf_dir)).withWatermark("ts", "3650 days").select("user_id", "ts", "event_type", "event_id")
+    out = "user_id long, start timestamp, labels array<string>, edges array<array<int>>"
+    s = stream.groupBy("user_id").applyInPandasWithState(build, out, "ts array<long>, event_type array<string>, event_id array<long>", "append", "EventTimeTimeout")
+    return drained(s).where("user_id IS NOT NULL")
+
+
+def released_batches(stream: DataFrame, release: Callable[[DataFrame, float], DataFrame], eps: float, ledger: Ledger, path: str, disjoint: bool) -> None:
+    """Release each batch by foreachBatch. disjoint: every record lives in one batch (closed windows), so batches compose in parallel; else each spends anew and the ledger refuses what exceeds it."""
+
+    def one(batch: DataFrame, number: int) -> None:
+        ledger.spend(f"batch {number}", eps, "batches" if disjoint else "", str(number) if disjoint else "")
+        release(batch, eps).write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    marks = new_dir(stream.sparkSession, "release-progress")
+    stream.writeStream.foreachBatch(one).option("checkpointLocation", marks).trigger(availableNow=True).start().awaitTermination()
