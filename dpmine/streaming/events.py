@@ -1,7 +1,7 @@
 """Record building on a stream of events; each query runs on all that is there and ends.
 
 Results go to a Parquet sink in the shared folder, not through the driver. Aggregates with a
-watermark are appended when their window closes; a last event far ahead (``closed``) closes all.
+watermark are appended when their window closes; events far ahead (``closed_stream``) close all.
 """
 
 from __future__ import annotations
@@ -18,9 +18,10 @@ from ..work import new_dir
 SESSION_GAP = "30 minutes"
 
 
-def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+def event_stream(spark: SparkSession, sf_dir: str, files: int = 4) -> DataFrame:
+    """files: how many a micro-batch takes."""
     path = f"{sf_dir}/events.parquet"
-    return spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", 4).option("pathGlobFilter", "*.parquet").parquet(path + "*").withColumn("ts", F.col("ts").cast("timestamp"))
+    return spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", files).option("pathGlobFilter", "*.parquet").parquet(path + "*").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
@@ -38,14 +39,15 @@ def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(out)
 
 
-def closed(spark: SparkSession, sf_dir: str, far: str = "2100-01-01") -> str:
-    """A folder with the events and one of no user behind all of them, in a second file, so that the watermark passes every window."""
+def closed_stream(spark: SparkSession, sf_dir: str, far: tuple[str, ...] = ("2100-01-01", "2100-01-02")) -> DataFrame:
+    """The events as one micro-batch and then two events of no user far behind them: the first moves the watermark past every window, the second makes a batch that sends them on. For checks against the batch result; a live stream needs no such end."""
     events = spark.read.parquet(f"{sf_dir}/events.parquet")
     out = new_dir(spark, "closed-events")
     events.coalesce(1).write.parquet(f"{out}/events.parquet")
-    last = events.limit(1).select(*[F.lit(far).cast("timestamp").cast(f.dataType).alias(f.name) if f.name == "ts" else F.lit(None).cast(f.dataType).alias(f.name) for f in events.schema.fields])
-    last.write.mode("append").parquet(f"{out}/events.parquet")
-    return out
+    for at in far:
+        last = events.limit(1).select(*[F.lit(at).cast("timestamp").cast(f.dataType).alias(f.name) if f.name == "ts" else F.lit(-1).cast(f.dataType).alias(f.name) for f in events.schema.fields])
+        last.coalesce(1).write.mode("append").parquet(f"{out}/events.parquet")
+    return event_stream(spark, out, 1)
 
 
 def daily_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -68,8 +70,8 @@ def deduplicated_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def session_counts(spark: SparkSession, sf_dir: str, gap: str = SESSION_GAP) -> DataFrame:
     """Sessions of each user: events with gaps of less than ``gap``, sent on when the watermark has passed."""
-    s = event_stream(spark, closed(spark, sf_dir)).withWatermark("ts", "3650 days").groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count(F.lit(1)).alias("n"))
-    return drained(s.select("user_id", F.col("w.start").alias("start"), "n").where("user_id IS NOT NULL"))
+    s = closed_stream(spark, sf_dir).withWatermark("ts", "3650 days").groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(s.select("user_id", F.col("w.start").alias("start"), "n")).where("user_id <> -1")  # not within the stream: the filter would go below the watermark
 
 
 def with_customers(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -80,9 +82,9 @@ def with_customers(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def late_dropped(spark: SparkSession, rows: list[tuple], late: list[tuple], delay: str) -> DataFrame:
-    """(day, n) of (event_id, ts) rows, those of ``late`` arriving in a later file: what is older than the watermark by then is dropped."""
+    """(day, n) of (event_id, ts) rows, those of ``late`` arriving two files later: what is older than the watermark by then is dropped."""
     path = new_dir(spark, "late-events")
-    for part in (rows, late):
+    for part in (rows, rows[-1:], late, late[-1:]):
         spark.createDataFrame(part, "event_id long, ts string").select("event_id", F.col("ts").cast("timestamp").alias("ts")).coalesce(1).write.mode("append").parquet(path)
     stream = spark.readStream.schema("event_id long, ts timestamp").option("maxFilesPerTrigger", 1).parquet(path)
     s = stream.withWatermark("ts", delay).groupBy(F.window("ts", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n"))
@@ -112,10 +114,10 @@ def session_graphs(spark: SparkSession, sf_dir: str, gap_s: int = 1800) -> DataF
         state.update(tuple(list(x) for x in zip(*events)))
         state.setTimeoutTimestamp(max(events[-1][0] // 1000 + gap_s * 1000, state.getCurrentWatermarkMs() + 1))
 
-    stream = event_stream(spark, closed(spark, sf_dir)).withWatermark("ts", "3650 days").select("user_id", "ts", "event_type", "event_id")
+    stream = closed_stream(spark, sf_dir).withWatermark("ts", "3650 days").select("user_id", "ts", "event_type", "event_id")
     out = "user_id long, start timestamp, labels array<string>, edges array<array<int>>"
     s = stream.groupBy("user_id").applyInPandasWithState(build, out, "ts array<long>, event_type array<string>, event_id array<long>", "append", "EventTimeTimeout")
-    return drained(s).where("user_id IS NOT NULL")
+    return drained(s).where("user_id <> -1")
 
 
 def released_batches(stream: DataFrame, release: Callable[[DataFrame, float], DataFrame], eps: float, ledger: Ledger, path: str, disjoint: bool) -> None:
