@@ -5,12 +5,13 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udf, udtf
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
 from ..patterns import Graphs, Itemsets
 from . import noise
 
 
-@udf("string", useArrow=True)
+@udf(StringType(), useArrow=True)  # types as objects: text would need a running session on import
 def graph_key(labels, edges):
     """Canonical key of a labelled graph: the same for all numberings of its vertices."""
     if labels is None or edges is None:
@@ -19,7 +20,7 @@ def graph_key(labels, edges):
     return fam.key(fam.canonical(tuple(labels), tuple((int(e["u"]), int(e["v"])) for e in edges)))
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def dp_median(values: pd.Series) -> float:
     """A median by the exponential mechanism over the group's own values with a budget of 1, clipped to [0, 1e6]; the noise is a function of the group's values, for illustration."""
     v = values.dropna().clip(0, 1e6).sort_values().reset_index(drop=True)
@@ -30,7 +31,7 @@ def dp_median(values: pd.Series) -> float:
     return float(v[(score + draws).idxmax()])
 
 
-@udtf(returnType="child string")
+@udtf(returnType=StructType([StructField("child", StringType())]))
 class Children:
     """The one-unit sub-patterns of an itemset's key."""
 
@@ -40,7 +41,7 @@ class Children:
             yield (fam.key(c),)
 
 
-@udtf(returnType="key string")
+@udtf(returnType=StructType([StructField("key", StringType())]))
 class Grow:
     """Candidates of the next size from a level's keys, separated by semicolons."""
 

@@ -49,8 +49,9 @@ def test_bisection_keeps_its_budget():
 
 
 def test_the_printed_bound_overspends_at_powers_of_two():
-    s = [0, 0]
-    assert loss(bisection(s, 6, 0.7, "printed"), bisection([1, 1], 6, 0.7, "printed")) > 0.7 + 1e-6
+    # both probes have to fall below the threshold from above it, each at the cost of one
+    assert loss(bisection([12, 12], 6, 0.7, "printed"), bisection([13, 13], 6, 0.7, "printed")) == pytest.approx(1.4)
+    assert loss(bisection([12, 12], 6, 0.7, "sound"), bisection([13, 13], 6, 0.7, "sound")) <= 0.7 + 1e-9
     with pytest.raises(ValueError):
         I.probe_bound(1, "printed")
 
