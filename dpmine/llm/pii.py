@@ -68,7 +68,7 @@ PATTERNS = {
     "assigned": r"(?<=[\"'=: ])(?<=(?i:password|passwd|secret|token|api_key|apikey)[ ]{0,1}[=:][ ]{0,1}[\"']{0,1})[A-Za-z0-9+/_-]{8,}+",
     "hex": r"(?=[A-Fa-f]{0,31}\d)[0-9A-Fa-f]{32,128}+(?![A-Za-z0-9])",
     "ip": rf"(?<!\.){_OCTET}(?:\.{_OCTET}){{3}}(?!\d|\.\d)",
-    "ip6": r"(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}(?![\w:])|(?:[0-9A-Fa-f]{1,4}:){2,6}(?::[0-9A-Fa-f]{1,4}){1,5}(?![\w:])",
+    "ip6": r"(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}(?![\w:])|(?=[A-Fa-f:]{0,39}\d)(?:[0-9A-Fa-f]{1,4}:){1,6}(?::[0-9A-Fa-f]{1,4}){1,5}(?![\w:])",
     "phone": r"(?<!\+)\+\d{1,3}[ .-]?(?:\(\d{1,4}\)[ .-]?)?\d{2,4}(?:[ .-]?\d{2,4}){1,3}(?!\d)|\(\d{3}\) ?\d{3}[ .-]\d{4}(?!\d)",
     "plain phone": r"(?<![+(])\d{3}[.-]\d{3}[ .-]\d{4}(?!\d)",
     "card": r"(?<!\.)\d{4}(?:[ -]?\d{4}){3}(?:[ -]?\d{1,3})?(?!\d)",

@@ -194,17 +194,25 @@ def one_of_each(docs: DataFrame, words: int = 3, radius: int = 3, id_column: str
     wide: links by fingerprints and by MinHash bands, all verified by similarity (near_copies), instead of by fingerprints alone (words and radius).
 
     Where ids are null or repeated, rows are told apart by a hash of id and text, and of
-    rows equal in both one stays.
+    rows equal in both one stays; a row without an id stays only if no copy has one.
     """
     from . import near_copies
 
     key, columns = F.col(id_column).cast("long"), docs.columns
-    if not docs.groupBy(id_column).count().where(F.col(id_column).isNull() | (F.col("count") > 1)).isEmpty():
+    odd = not docs.groupBy(id_column).count().where(F.col(id_column).isNull() | (F.col("count") > 1)).isEmpty()
+    if odd:
         key = F.xxhash64(F.col(id_column), text_or_empty(text_column))
         docs = docs.dropDuplicates([id_column, text_column])
     (name,) = spare(docs, "key")
     marked = docs.withColumn(name, key)
     own = marked.select(F.col(name).alias("key"), F.col(text_column).alias("text"))
     found = near_copies.groups(own, "key") if wide else near_duplicates(own, words, radius, "key")
-    drop = written(found.where(F.col("key") != F.col("component_id")).select(F.col("key").alias(name)), "near-copies")
+    if odd:
+        found = written(found, "near-copies")
+        order = F.struct(F.col("id").isNull(), "id", "key")
+        stay = found.join(marked.select(F.col(name).alias("key"), F.col(id_column).alias("id")), "key").groupBy("component_id").agg(F.min_by("key", order).alias("key")).select("key")
+        gone = found.join(written(stay, "near-copies"), "key", "left_anti")
+    else:
+        gone = found.where(F.col("key") != F.col("component_id"))
+    drop = written(gone.select(F.col("key").alias(name)), "near-copies")
     return marked.join(drop, name, "left_anti").select(*columns)
