@@ -20,7 +20,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Pieces that a worker keeps; beyond it the store starts afresh. Results don't depend on it.
-KEPT = 1_000_000
+KEPT = 700_000
 PER_CALL = 100
 _FIRST = itemgetter(0)
 #: Words that each tokenizer takes as one unit: letters of long standing, for "word" those that its normaliser leaves alone.
