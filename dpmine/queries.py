@@ -733,6 +733,19 @@ query(None, "mine_private_g1")(_private(_g1_records, Graphs(), TYPES, 0.06, 2, n
 query(None, "mine_private_g3")(_private(_g3_records, Graphs(), EVENTS, 0.08, 2, n_of=_g3_n))
 
 
+def _g3_directed(spark, d):
+    return R.packed_graphs(R.user_day_edges(spark, d), directed=True)
+
+
+query(None, "mine_private_g3_directed")(_private(_g3_directed, Graphs(directed=True), EVENTS, 0.04, 2, n_of=_g3_n))
+
+
+@query(sql_with("SELECT CASE WHEN lu <= lv THEN lu || '-' || lv || ':0>1' ELSE lv || '-' || lu || ':1>0' END AS key, 1 AS size, count(DISTINCT record_id) AS s FROM g3 WHERE v IS NOT NULL GROUP BY ALL HAVING count(DISTINCT record_id) >= 0.06 * (SELECT count(DISTINCT record_id) FROM s1)", "g3"))
+def exact_mine_g3_directed(spark, d):
+    """Directed edges; no two of them are frequent together at this threshold."""
+    return _mined(spark, miner.mine_exact(once(_g3_directed(spark, d)), Graphs(directed=True), EVENTS, 0.06 * _g3_n(spark, d), 3)[1])
+
+
 @query()
 def mine_private_topk(spark, d):
     rec, fam = once(t1(spark, d)), Itemsets()
