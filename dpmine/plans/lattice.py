@@ -31,14 +31,22 @@ def greedy_chains(lat: Lattice) -> list[list[str]]:
     """Node by node, largest first: a chain of its own, the end of a chain, or a fork of one; whichever leaves the least total variance.
 
     The total is z^2 times the sum over patterns of 1 / (sum over its chains of 1 / depth); the first of equal choices wins.
+    Chains are looked up by their last patterns, so a node meets only those that end above it.
     """
     chains: list[list[str]] = []
     q: dict[str, float] = {}
     total = 0.0
+    above: dict[str, list[str]] = defaultdict(list)
+    for x, below in lat.below.items():
+        for y in below:
+            above[y].append(x)
+    ends: dict[str, set[int]] = defaultdict(set)  # chains by their last pattern, and by the one before it
+    forks: dict[str, set[int]] = defaultdict(set)
     for v in lat.order():
         z = len(chains)
         best, what = (z + 1) ** 2 * (total + 1), None
-        for k, c in enumerate(chains):
+        for k in sorted(set().union(*(ends[a] | forks[a] for a in above[v]))):
+            c = chains[k]
             tail = c[-1]
             if lat.sizes[tail] > lat.sizes[v]:
                 if v in lat.below[tail] and (cost := z**2 * (total + len(c) + 1)) < best - 1e-9:
@@ -49,10 +57,19 @@ def greedy_chains(lat: Lattice) -> list[list[str]]:
                     best, what = cost, ("fork", k)
         if what is None:
             chains.append([v])
+            own = len(chains) - 1
         elif what[0] == "append":
-            chains[what[1]].append(v)
+            own = what[1]
+            ends[chains[own][-1]].discard(own)
+            if len(chains[own]) > 1:
+                forks[chains[own][-2]].discard(own)
+            chains[own].append(v)
         else:
             chains.append(chains[what[1]][:-1] + [v])
+            own = len(chains) - 1
+        ends[v].add(own)
+        if len(chains[own]) > 1:
+            forks[chains[own][-2]].add(own)
         for d, u in enumerate(chains[-1] if what is None or what[0] == "fork" else [], 1):
             if u != v:
                 total -= 1 / q[u]
