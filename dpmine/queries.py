@@ -649,9 +649,9 @@ def tree_cells_mobius(spark, d):
 
 @query(ORACLES["tree_cells_mobius"])
 def tree_cells_scan(spark, d):
-    rec, lat, _ = _t1_frequent(spark, d)
+    lat = _t1_frequent(spark, d)[1]
     tree = F.broadcast(release.tree_frame(spark, lat).withColumn("p", F.split("key", ",")))
-    hit = rec.join(tree, F.size(F.array_except("p", "items")) == 0).groupBy("record_id", "root").agg(F.min_by("key", "ord").alias("key"))
+    hit = t1(spark, d).join(tree, F.size(F.array_except("p", "items")) == 0).groupBy("record_id", "root").agg(F.min_by("key", "ord").alias("key"))
     return release.tree_frame(spark, lat).select("root", "key").join(hit.groupBy("root", "key").agg(F.count(F.lit(1)).alias("n")), ["root", "key"], "left").select("root", "key", F.coalesce("n", F.lit(0).cast("long")).alias("cell"))
 
 
