@@ -29,7 +29,7 @@ EPS = (0.2, 2.0)
 
 
 #: Thresholds as shares of the records.
-_RHO = {"g1": [0.01, 0.015, 0.02, 0.025, 0.06], "g2": [0.08, 0.09, 0.1, 0.12, 0.16], "g3": [0.02, 0.04, 0.06, 0.08, 0.1], "t1": [0.05, 0.08, 0.1, 0.2, 0.24], "t2": [0.02, 0.025, 0.03, 0.1, 0.15], "t3": [0.5, 0.6, 0.65, 0.7], "s2": [0.1, 0.2], "s1": [0.01, 0.02, 0.05, 0.08, 0.1]}
+_RHO = {"g1_brand": [0.005, 0.01], "g1": [0.01, 0.015, 0.02, 0.025, 0.06], "g2": [0.08, 0.09, 0.1, 0.12, 0.16], "g3": [0.02, 0.04, 0.06, 0.08, 0.1], "t1": [0.05, 0.08, 0.1, 0.2, 0.24], "t2": [0.02, 0.025, 0.03, 0.1, 0.15], "t3": [0.5, 0.6, 0.65, 0.7], "s2": [0.1, 0.2], "s1": [0.01, 0.02, 0.05, 0.08, 0.1]}
 
 
 def collection(spark: SparkSession, d: str, name: str) -> E.Sweep:
