@@ -40,7 +40,7 @@ def sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 STAGES = [("quality rules", quality), ("near copies", near_copies), ("benchmark leaks", benchmark_leaks), ("personal data", personal_data), ("packing", sequences)]
-ORACLE_SQL = None  # expectation-maximisation and tokenising aren't SQL; tests hold the stages against brute force
+ORACLE_SQL = None  # expectation-maximisation and tokenising aren't SQL; tests/llm/test_brute.py holds the stages against brute force
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
