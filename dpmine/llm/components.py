@@ -15,6 +15,10 @@ from pyspark.sql import functions as F
 from .common import written
 
 
+#: Edges that a single task joins in no time; the result doesn't depend on it.
+FEW = 20_000
+
+
 def components(edges: DataFrame) -> DataFrame:
     """edges: (a, b) longs. Returns (node, root) for each node that isn't its own root; root is the smallest node reachable."""
     tidy = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
@@ -25,10 +29,11 @@ def components(edges: DataFrame) -> DataFrame:
             return e.select(F.col("a").alias("node"), F.col("b").alias("root"))
         before = print_
         both = e.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(e.select(F.col("b").alias("u"), F.col("a").alias("v")))
-        # least neighbours are tables of their own, so that Spark can split a giant star in the joins
-        least = written(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")), "least")
+        # of many edges, least neighbours are tables of their own, so that Spark can split a giant star in the joins
+        apart = (lambda df: written(df, "least")) if print_[0] > FEW else (lambda df: df)
+        least = apart(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")))
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("a"), F.col("m").alias("b")).distinct()
         large = written(large, "edges")
-        low = written(large.groupBy("a").agg(F.min("b").alias("m")), "least")
+        low = apart(large.groupBy("a").agg(F.min("b").alias("m")))
         small = large.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b")))
         e = written(small.distinct(), "edges")
