@@ -49,6 +49,13 @@ def test_salted_join_is_repeatable(spark):
     assert sorted(joins.salted(left, right, "k", 4).collect()) == [(1, k, "r") for k in range(500)]
 
 
+def test_salted_join_is_not_broadcast(spark):
+    left, right = spark.range(500).withColumnRenamed("id", "k"), spark.createDataFrame([(1, "r")], "k long, y string")
+    got = joins.salted(left, right, "k", 4)
+    assert [tuple(r) for r in got.collect()] == [(1, "r")]
+    assert not tables.plan_facts(got)["broadcast"]
+
+
 def test_batches_compose_in_parallel_only_if_disjoint(spark):
     path = new_dir(spark, "in")
     for k in range(3):
