@@ -1,11 +1,15 @@
 """Formats, sinks, streams and user functions on small inputs."""
 
+import re
+
 import pytest
 from pyspark.sql import functions as F
 
+from dpmine import surroundings  # noqa: F401  adds its queries to those of queries.py
 from dpmine.budget import Ledger
 from dpmine.functions import sql as S
 from dpmine.operators import joins
+from dpmine.queries import QUERIES
 from dpmine.sources import tables, transactions
 from dpmine.streaming import events
 from dpmine.work import new_dir
@@ -56,6 +60,18 @@ def test_salted_join_is_not_broadcast(spark):
     assert not tables.plan_facts(got)["broadcast"]
 
 
+def test_lateral_picks_each_customers_largest_orders(spark, tmp_path):
+    orders = [(k, k * 7919 % 50 if k % 97 else None, float(k * 104729 % 3001 % 900)) for k in range(6000)]
+    spark.createDataFrame(orders, "o_orderkey long, o_custkey long, o_totalprice double").repartition(4).write.parquet(f"{tmp_path}/orders.parquet")
+    spark.range(60).withColumnRenamed("id", "c_custkey").write.parquet(f"{tmp_path}/customer.parquet")
+    df = QUERIES["join_lateral"](spark, str(tmp_path))
+    got = sorted(tuple(r) for r in df.collect())
+    # few rows come out of a shuffle in order, many don't: the window has to have the order itself
+    assert "o_totalprice" in re.search(r"windowspecdefinition\([^)]*", df._jdf.queryExecution().toString()[-20_000:]).group()
+    own = {c: sorted((-p, k) for k, x, p in orders if x == c)[:2] for c in range(60)}
+    assert got == sorted((c, k) for c, best in own.items() for _, k in best)
+
+
 def test_batches_compose_in_parallel_only_if_disjoint(spark):
     path = new_dir(spark, "in")
     for k in range(3):
