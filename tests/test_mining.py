@@ -1,13 +1,17 @@
 """Worked fixtures and golden values of the mining methods."""
 
 import math
+import random
+import tempfile
 from itertools import combinations
 
 import pytest
+from pyspark.sql import functions as F
 
+from dpmine import records as R
 from dpmine.budget import Ledger
 from dpmine.functions import noise
-from dpmine.patterns import Graphs, Itemsets, Sequences
+from dpmine.patterns import Graphs, Itemsets, Sequences, UniqueGraphs, compacted, supports
 from dpmine.plans import identify as I
 from dpmine.plans import lattice as L
 from dpmine.plans import miner, release
@@ -135,3 +139,24 @@ def test_empty_database(spark):
     rec = spark.createDataFrame([], "record_id int, items array<string>")
     assert miner.mine_exact(rec, FAM, list("ab"), 1, 2) == ([], [])
     assert miner.mine_private(rec, FAM, list("ab"), 1e6, 1.0, [0, 0], seed=1).count() == 0
+
+
+def test_graphs_of_unique_labels_count_as_edges_do(spark):
+    """Bits of neighbours give what the array functions give on packed graphs of the same records."""
+    labels, orders = list("abcde"), [(k % 40, k, x) for k in range(150) for x in random.Random(k).sample("abcde", 1 + k % 3)]
+    d = tempfile.mkdtemp()
+    spark.createDataFrame([(i, x) for i, x in enumerate("abcdex")], "p_partkey long, p_brand string").write.parquet(f"{d}/part.parquet")
+    spark.createDataFrame([(k, "abcdex".index(x)) for _, k, x in orders] + [(0, 5)], "l_orderkey long, l_partkey long").write.parquet(f"{d}/lineitem.parquet")
+    spark.createDataFrame(sorted({(k, c) for c, k, _ in orders}), "o_orderkey long, o_custkey long").write.parquet(f"{d}/orders.parquet")
+    edges = R.customer_brand_edges(spark, d).select("record_id", F.col("lu").alias("u"), F.col("lv").alias("v"), "lu", "lv")
+    plain, own = Graphs(same_label=False), UniqueGraphs(labels)
+    packed, bits = compacted(R.packed_graphs(edges)), compacted(R.customer_brand_rows(spark, d, labels))
+    assert bits.agg(F.sum("n")).first()[0] == R.customer_brands(spark, d).select("record_id").distinct().count()
+    one = plain.singles(labels)
+    two = plain.grow(one, one)
+    some = one + two + plain.grow(two, one)[:400]
+    assert supports(own, bits, some) == supports(plain, packed, some)
+    forms = {"E", "P", "T", "S", "Q"}
+    found = lambda f, r: {x["shape"]: x["s"] for x in f.shapes(r, forms).collect() if x["s"]}
+    known = lambda r: {k: v for k, v in r.items() if "x" not in k.split("|")}  # noqa: E731  x isn't a public label
+    assert found(own, bits) == known(found(plain, packed)) != {}
