@@ -26,3 +26,7 @@ def rows(spark, d, name):
 
 def test_brand_edges_of_the_table(spark, small):
     assert rows(spark, small, "cand_g1_brand_size1") == [("B1-B1:0.1",), ("B1-B2:0.1",), ("B2-B2:0.1",)]
+
+
+def test_type_edges_of_the_table(spark, small):
+    assert len(rows(spark, small, "cand_g1_size1")) == 6
