@@ -30,3 +30,7 @@ def test_brand_edges_of_the_table(spark, small):
 
 def test_type_edges_of_the_table(spark, small):
     assert len(rows(spark, small, "cand_g1_size1")) == 6
+
+
+def test_sequences_of_the_table(spark, small):
+    assert rows(spark, small, "cand_s1_growth") == sorted((f"{a}>{b}>{c}",) for a in "ab" for b in "ab" for c in "ab")
