@@ -34,3 +34,7 @@ def test_type_edges_of_the_table(spark, small):
 
 def test_sequences_of_the_table(spark, small):
     assert rows(spark, small, "cand_s1_growth") == sorted((f"{a}>{b}>{c}",) for a in "ab" for b in "ab" for c in "ab")
+
+
+def test_triples_of_the_table(spark, small):
+    assert rows(spark, small, "cand_t1_growth") == [("x,y,z",)]
