@@ -38,3 +38,7 @@ def test_sequences_of_the_table(spark, small):
 
 def test_triples_of_the_table(spark, small):
     assert rows(spark, small, "cand_t1_growth") == [("x,y,z",)]
+
+
+def test_ledger_of_the_orders(spark, small):
+    assert rows(spark, small, "ledger_total") == [(round(6 / 1024, 9),)]  # each customer has 4 orders of high, 2 of low priority
