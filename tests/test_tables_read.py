@@ -42,3 +42,8 @@ def test_triples_of_the_table(spark, small):
 
 def test_ledger_of_the_orders(spark, small):
     assert rows(spark, small, "ledger_total") == [(round(6 / 1024, 9),)]  # each customer has 4 orders of high, 2 of low priority
+
+
+def test_plans_have_run(spark):
+    df = spark.range(100).groupBy("id").count().groupBy("count").count()
+    assert tables.plan_as_run(df)["exchanges"] and "isFinalPlan=true" in df._jdf.queryExecution().toString()
