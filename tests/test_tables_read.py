@@ -47,3 +47,7 @@ def test_ledger_of_the_orders(spark, small):
 def test_plans_have_run(spark):
     df = spark.range(100).groupBy("id").count().groupBy("count").count()
     assert tables.plan_as_run(df)["exchanges"] and "isFinalPlan=true" in df._jdf.queryExecution().toString()
+
+
+def test_sizes_reached_from_the_first(spark, small):
+    assert rows(spark, small, "recursive_reach") == [(1, 1), (2, 3)]  # nothing of size 3 leads on to 4
