@@ -51,3 +51,7 @@ def test_plans_have_run(spark):
 
 def test_sizes_reached_from_the_first(spark, small):
     assert rows(spark, small, "recursive_reach") == [(1, 1), (2, 3)]  # nothing of size 3 leads on to 4
+
+
+def test_events_behind_the_watermark_are_dropped(spark, small):
+    assert [(str(day)[:10], n) for day, n in rows(spark, small, "stream_late_rows")] == [("2020-01-01", 2), ("2020-01-02", 1), ("2020-01-09", 1), ("2020-01-20", 2)]
