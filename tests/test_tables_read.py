@@ -55,3 +55,7 @@ def test_sizes_reached_from_the_first(spark, small):
 
 def test_events_behind_the_watermark_are_dropped(spark, small):
     assert [(str(day)[:10], n) for day, n in rows(spark, small, "stream_late_rows")] == [("2020-01-01", 2), ("2020-01-02", 1), ("2020-01-09", 1), ("2020-01-20", 2)]
+
+
+def test_children_of_the_tables_pairs(spark, small):
+    assert rows(spark, small, "udtf_children") == [("x,y", "x"), ("x,y", "y"), ("x,z", "x"), ("x,z", "z"), ("y,z", "y"), ("y,z", "z")]
