@@ -59,3 +59,7 @@ def test_events_behind_the_watermark_are_dropped(spark, small):
 
 def test_children_of_the_tables_pairs(spark, small):
     assert rows(spark, small, "udtf_children") == [("x,y", "x"), ("x,y", "y"), ("x,z", "x"), ("x,z", "z"), ("y,z", "y"), ("y,z", "z")]
+
+
+def test_pairs_of_the_tables_types(spark, small):
+    assert rows(spark, small, "udtf_grow") == [("a,b",)]
