@@ -2,6 +2,8 @@
 
 import pytest
 
+from dpmine import records as R
+from dpmine import workloads
 from dpmine.frames import local
 from dpmine.patterns import Itemsets
 from dpmine.plans import experiments as E
@@ -54,3 +56,19 @@ def test_empty_collection(spark):
     sw = E.Sweep(spark.createDataFrame([], "record_id int, items array<string>"), Itemsets(), list("ab"), 2)
     row = sw.run([{"rho": 0.5, "eps": 0.1}], {"direct": E.true_release("direct")}).first()
     assert row["runs"] == 1
+
+
+@pytest.fixture(scope="module")
+def brands(spark):
+    d = "/root/testdata/sf0.001"
+    sw = workloads.collection(spark, d, "g2")
+    yield sw, {f"{r['lu']}-{r['lv']}:0.1": r["count"] for r in R.customer_brand_edges(spark, d).groupBy("lu", "lv").count().collect()}
+    sw.close()
+
+
+def test_top_of_the_brand_graphs(brands):
+    """Records are bits of neighbours, no arrays of edges, and the supports are those of the edges."""
+    sw, edges = brands
+    assert set(sw.records.columns) == {"rows", "n"}
+    assert {k: s for k, size, s in sw.exact if size == 1 and s} == edges
+    assert sw.run([{"k": 20, "eps": 1e7}], {"direct": E.true_release("direct")}).first()["fscore"] == 1
