@@ -72,3 +72,8 @@ def test_top_of_the_brand_graphs(brands):
     assert set(sw.records.columns) == {"rows", "n"}
     assert {k: s for k, size, s in sw.exact if size == 1 and s} == edges
     assert sw.run([{"k": 20, "eps": 1e7}], {"direct": E.true_release("direct")}).first()["fscore"] == 1
+
+
+def test_times_of_the_brand_graphs(brands):
+    rows = E.running_times(brands[0], [20], 2.0).collect()
+    assert [(r["k"], r["arm"]) for r in rows] == [(20, "exact"), (20, "private")] and all(r["candidates"] >= 300 for r in rows)
