@@ -77,3 +77,15 @@ def test_top_of_the_brand_graphs(brands):
 def test_times_of_the_brand_graphs(brands):
     rows = E.running_times(brands[0], [20], 2.0).collect()
     assert [(r["k"], r["arm"]) for r in rows] == [(20, "exact"), (20, "private")] and all(r["candidates"] >= 300 for r in rows)
+
+
+def test_running_times_count_their_own_candidates_only(brands, monkeypatch):
+    counted, own = [], workloads.UniqueGraphs._counted
+
+    def seen(self, records, keys, members):
+        counted.append(len(keys))
+        return own(self, records, keys, members)
+
+    monkeypatch.setattr(workloads.UniqueGraphs, "_counted", seen)
+    rows = E.running_times(brands[0], [20, 100], 2.0).collect()
+    assert sum(counted) <= sum(r["candidates"] for r in rows)
