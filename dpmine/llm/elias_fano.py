@@ -35,6 +35,7 @@ HEADER = struct.Struct("<8sQQQqQQQ")  # magic, documents, ids, null ids, least i
 CODE = struct.Struct("<QQQQQ")  # values, low bits, bytes of low part, of high part, of directory
 EVERY = 256
 SHARD_BYTES = 64 << 20
+SLICE_CHARS = 8_000_000  # texts that are encoded at once: more share their pieces, but take more memory
 
 
 class EliasFano:
@@ -175,7 +176,7 @@ def write_shards(docs: DataFrame, path: str, cut: str | None, end_id: int, id_co
 
         for batch in batches:
             own = batch.column(0).to_pylist()
-            for at, texts in slices(batch.column(1).to_pylist()):
+            for at, texts in slices(batch.column(1).to_pylist(), SLICE_CHARS):
                 for key, ids in zip(own[at : at + len(texts)], enc.encode_many(texts)):
                     keys.append(key)
                     held.append(ids + end)

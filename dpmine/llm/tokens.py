@@ -19,7 +19,8 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-#: Pieces that a worker keeps; beyond it the store starts afresh. Results don't depend on it.
+#: Pieces that a worker keeps at most, about: with half of them the store starts afresh, the half before is looked at
+#: once more for what comes again. Results don't depend on it.
 KEPT = 700_000
 PER_CALL = 100
 _FIRST = itemgetter(0)
@@ -28,12 +29,23 @@ _ONE_UNIT = {"blank": re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f
 _SELVES = [*range(33, 127), *range(161, 173), *range(174, 256)]
 #: Byte-level tokenizers write a byte as a letter: itself if printable, else the next letter from 256 on.
 _BYTE_LETTERS = {b: 256 + k for k, b in enumerate(b for b in range(256) if b not in _SELVES)}
+_LETTERS = np.array([10 if b == 10 else _BYTE_LETTERS.get(b, b) for b in range(256)], "<u4")
 _SPACES = pa.array([chr(k) for k in range(0x3001) if chr(k).isspace()], pa.large_string())
 _LETTER_LAST = "[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]$"
 #: ASCII marks that end a run of letters for the tokenizers here; the apostrophe isn't among them, as it leads contractions.
 _MARKS = '.,;:!?)"'
 
 
+def _byte_letters(words: list[str]) -> list[str]:
+    """Words without white space as byte-level models see them, all turned at once."""
+    return _LETTERS[np.frombuffer("\n".join(words).encode(), np.uint8)].tobytes().decode("utf-32-le").split("\n") if words else []
+
+
+def _strings(column: pa.Array) -> list[str]:
+    """As to_pylist, but without an Arrow scalar for each string."""
+    return column.to_numpy(zero_copy_only=False).tolist()
+
+
 def _ends_in_space(pieces: pa.Array) -> np.ndarray:
     return pc.is_in(pc.utf8_slice_codeunits(pieces, -1), _SPACES).to_numpy(zero_copy_only=False)
 
@@ -70,6 +82,7 @@ class PieceEncoder:
         self.cut = cut
         self.ids: dict[str, bytes] = {"": b""} if cut == "word" else {}
         self.inner: dict[str, bytes] = {}  # of parts without a blank before them
+        self.ids_before: dict[str, bytes] = {}
 
     def whole(self, text: str) -> bytes:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
@@ -83,20 +96,22 @@ class PieceEncoder:
 
     def _learn(self, new: pa.Array) -> None:
         """new: distinct pieces that aren't known."""
-        lead, words = " " * (self.cut == "blank"), new.to_pylist()
+        lead, words = " " * (self.cut == "blank"), _strings(new)
         lines = pc.match_substring(new, "\n").to_numpy(zero_copy_only=False) & bool(lead)
         odd = _ends_in_space(new) | (pc.binary_length(new).to_numpy() == 0) if lead else np.zeros(len(words), np.bool_)
         stems = pc.utf8_rtrim(new, _MARKS)
-        marked = pc.match_substring_regex(stems, _LETTER_LAST).to_numpy(zero_copy_only=False) & (pc.binary_length(stems).to_numpy() < pc.binary_length(new).to_numpy())
-        heads, parts = stems.to_pylist(), {}
-        for k in np.flatnonzero(~marked).tolist():
+        shorter = pc.binary_length(stems).to_numpy() < pc.binary_length(new).to_numpy()
+        marked = pc.match_substring_regex(stems, _LETTER_LAST).to_numpy(zero_copy_only=False) & shorter
+        heads, parts = _strings(stems), {}
+        for k in np.flatnonzero(shorter & ~marked).tolist():
             heads[k] = words[k]
         for k in np.flatnonzero(odd).tolist():
             self.ids[words[k]] = self.whole(lead + words[k])
         for k in np.flatnonzero(lines & ~odd).tolist():
             parts[words[k]] = own = cut_piece(words[k])
             heads[k] = own[0]
-        self._learn_heads([x for x in dict.fromkeys(heads) if x not in self.ids])
+        heads_left = [*dict.fromkeys(heads)]
+        self._learn_heads([heads_left[k] for k in self._unknown(heads_left)])
         for x, own in parts.items():
             self.ids[x] = self.ids[own[0]] + b"".join(map(self._behind, own[1:]))
         for k in np.flatnonzero(marked & ~lines & ~odd).tolist():
@@ -108,7 +123,7 @@ class PieceEncoder:
         some, rest = [], []
         for x in heads:
             (some if plain(x) else rest).append(x)
-        found = [[t.id for t in tokenize(lead + (x if x.isascii() else x.encode().decode("latin-1").translate(_BYTE_LETTERS)))] for x in some]
+        found = [[t.id for t in tokenize(lead + x)] for x in _byte_letters(some)]
         self._keep(some, list(chain.from_iterable(found)), np.cumsum(np.fromiter(map(len, found), np.int64, len(found))))
         rest = [x for x in rest if x and not (lead and x[-1].isspace())]
         for at in range(0, len(rest), PER_CALL):
@@ -127,14 +142,16 @@ class PieceEncoder:
         """Ids of each text as little-endian unsigned 32-bit integers."""
         if self.cut is None or not texts:
             return [self.whole(t) for t in texts]
-        if len(self.ids) > KEPT or len(self.inner) > KEPT:
-            self.ids, self.inner = {"": b""} if self.cut == "word" else {}, {}
+        if 2 * len(self.ids) > KEPT:
+            self.ids, self.ids_before = {"": b""} if self.cut == "word" else {}, self.ids
+        if len(self.inner) > KEPT:
+            self.inner = {}
         column = pa.array(texts, pa.large_string())
         parts = pc.ascii_split_whitespace(pc.ascii_lower(column)) if self.cut == "word" else pc.split_pattern(column, " ")
         numbered = pc.dictionary_encode(parts.flatten())
         kinds, codes, ends = numbered.dictionary, numbered.indices.to_numpy(), parts.offsets.to_numpy()
-        words, known, ends = kinds.to_pylist(), self.ids, ends - ends[0]
-        if new := [k for k, w in enumerate(words) if w not in known]:
+        words, known, ends = _strings(kinds), self.ids, ends - ends[0]
+        if new := self._unknown(words):
             self._learn(kinds.take(pa.array(new)))
         table = [*map(known.__getitem__, words)]
         odd: list[int] = []
@@ -151,6 +168,16 @@ class PieceEncoder:
             table += [b"" if k in gone else self._first(words[c]) for k, c in enumerate(heads)]
         return self._gathered(texts, table, codes, ends, odd)
 
+    def _unknown(self, words: list[str]) -> list[int]:
+        """Places of the words that have to be learnt; what the half before knows is taken over."""
+        known, before = self.ids, self.ids_before
+        new = [k for k, w in enumerate(words) if w not in known]
+        if not before:
+            return new
+        again = [words[k] for k in new if words[k] in before]
+        known.update(zip(again, map(before.__getitem__, again)))
+        return [k for k in new if words[k] not in known] if again else new
+
     def _first(self, piece: str) -> bytes:
         if not piece:
             return b""

@@ -411,3 +411,16 @@ def test_secrets_in_capitals(spark):
     assert len(made) == 40 and set(made) <= set("0123456789ABCDEF") and got[4] == texts[4]
     assert [a.isdigit() for a in made] == [a.isdigit() for a in code]
     assert got[1].startswith("Password: ") and len(got[1]) == len(texts[1]) and got[2].startswith("API_KEY=")
+
+
+@pytest.mark.parametrize("name,cut", [("byte_bpe_50k.json", "blank"), ("word_bpe_49k.json", "word")])
+def test_pieces_that_come_again_are_learnt_once(name, cut, monkeypatch):
+    """A full store starts afresh, but what comes again is taken over; the ids stay the library's."""
+    monkeypatch.setattr(tokens, "KEPT", 40)
+    enc, learnt = tokens.PieceEncoder(_tokenizer_assets.path(name), cut), []
+    own = enc._learn_heads
+    monkeypatch.setattr(enc, "_learn_heads", lambda heads: (learnt.extend(heads), own(heads)))
+    for k in range(30):
+        texts = [f"the straße öfter, while\nword{'abcdefghij'[k % 10] * (k + 1)} x{'klmnop'[k % 6] * (k + 2)}. often"]
+        assert enc.encode_many(texts) == [enc.whole(t) for t in texts]
+    assert learnt.count("straße") == learnt.count("often") == 1 and enc.ids_before
