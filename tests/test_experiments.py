@@ -89,3 +89,17 @@ def test_running_times_count_their_own_candidates_only(brands, monkeypatch):
     monkeypatch.setattr(workloads.UniqueGraphs, "_counted", seen)
     rows = E.running_times(brands[0], [20, 100], 2.0).collect()
     assert sum(counted) <= sum(r["candidates"] for r in rows)
+
+
+def test_walks_of_a_sweep_share_their_neighbours(brands, monkeypatch):
+    """Neighbours don't depend on the run: a second walk, equal to one that starts with none, finds no pattern's anew."""
+    sw, walk = brands[0], E.walk(2)
+    first = walk(sw, None, 20, 2.0, 0)
+    found = {n: dict(own) for n, own in sw.near.items()}
+    assert found and walk(sw, None, 20, 2.0, 0) == first and sw.near == found
+    asked, own = [], type(sw.family.family).children
+    monkeypatch.setattr(type(sw.family.family), "children", lambda self, p: (asked.append(p), own(self, p))[1])
+    walk(sw, None, 20, 2.0, 0)
+    assert not asked
+    sw.near = {}
+    assert walk(sw, None, 20, 2.0, 0) == first
