@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import posixpath
 import tempfile
 import uuid
@@ -12,6 +13,8 @@ from pyspark.sql import functions as F
 
 #: Tasks that a stage over files or blocks gets at most; beyond it a task has several.
 MOST_TASKS = 20_000
+#: Bytes of an Arrow batch, about, where a task works on whole texts: Spark's own limit holds one several times in the JVM and in Python.
+BATCH_BYTES = 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -43,19 +46,45 @@ def new_dir(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame, tag: str, compression: str = "zstd") -> DataFrame:
-    """Cut lineage: write ``df`` to the shared folder and read it back. Its shuffle files go when the write has ended."""
+def written(df: DataFrame, tag: str, compression: str = "zstd", batch_bytes: int | None = None) -> DataFrame:
+    """Cut lineage: write ``df`` to the shared folder and read it back. Its shuffle files go when the write has ended. batch_bytes: of the Arrow batches that Python gets meanwhile, whole rows only."""
     spark = df.sparkSession
-    path, cleanup = new_dir(spark, tag), "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
-    before = spark.conf.get(cleanup, "false")
-    spark.conf.set(cleanup, "true")
+    path, options = new_dir(spark, tag), {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true"}
+    if batch_bytes:
+        options["spark.sql.execution.arrow.maxBytesPerBatch"] = str(batch_bytes)
+    before = {name: spark.conf.get(name, None) for name in options}
     try:
+        for name, value in options.items():
+            spark.conf.set(name, value)
         df.write.option("compression", compression).parquet(path)
     finally:
-        spark.conf.set(cleanup, before)
+        for name, value in before.items():
+            spark.conf.unset(name) if value is None else spark.conf.set(name, value)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def trim() -> None:
+    """Give back memory that this process holds unused. Arrow's pool and the C library keep it otherwise, and Spark keeps a worker from task to task and stage to stage."""
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    give_back = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc's alone
+    if give_back:
+        give_back(0)
+
+
+def tidied(run):
+    """``run``, a function over Arrow batches, with trim() when its task ends."""
+
+    def tidy(batches):
+        try:
+            yield from run(batches)
+        finally:
+            trim()
+
+    return tidy
+
+
 def spare(df: DataFrame, *names: str) -> list[str]:
     """Names like these that no column of df has, whatever the case."""
     taken, out = {c.lower() for c in df.columns}, []

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import simhash
-from .common import text_or_empty, written
+from .common import BATCH_BYTES, text_or_empty, tidied, written
 from .components import components
 
 SEED, WORDS = 42, 5
@@ -80,7 +80,7 @@ def signatures(docs: DataFrame, id_column: str, text_column: str) -> DataFrame:
             fps = np.fromiter((simhash.majority(g) if len(g) else 0 for g in grams), np.uint64, len(grams)).view(np.int64)
             yield pa.RecordBatch.from_pydict({id_column: batch.column(0), "node": pa.array(node), "n": pa.array([len(g) for g in grams], pa.int64()), "fp": pa.array(fps), "keys": keys})
 
-    return docs.select(F.col(id_column).cast("long"), text_or_empty(text_column)).mapInArrow(run, f"{id_column} long, node long, n long, fp long, keys array<long>")
+    return docs.select(F.col(id_column).cast("long"), text_or_empty(text_column)).mapInArrow(tidied(run), f"{id_column} long, node long, n long, fp long, keys array<long>")
 
 
 def _verify(batches):
@@ -146,7 +146,7 @@ def in_parts(rows: DataFrame, block: int) -> DataFrame:
 def verified(pairs: DataFrame, words: DataFrame) -> DataFrame:
     """The pairs (a, b) of nodes that are alike. words: (node, text)."""
     both = pairs.join(words.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a").join(words.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b")
-    return both.select("a", "b", "ta", "tb").mapInArrow(_verify, "a long, b long")
+    return both.select("a", "b", "ta", "tb").mapInArrow(tidied(_verify), "a long, b long")
 
 
 def by_fingerprint(nodes: DataFrame) -> DataFrame:
@@ -163,7 +163,7 @@ def links(nodes: DataFrame, texts: DataFrame, block: int = BLOCK) -> DataFrame:
     """Edges (a, b), all of verified pairs, whose components are those of all candidate pairs that are alike. nodes: (node, n, fp, keys); texts: (node, text)."""
     near = by_fingerprint(nodes.select("node", "fp"))
     ends = near.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    found = written(verified(near, texts.join(ends, "node")), "links")
+    found = written(verified(near, texts.join(ends, "node")), "links", batch_bytes=BATCH_BYTES)
     roots = components(found)
     rows = nodes.select("node", "n", F.explode("keys").alias("key"))
     shared = rows.groupBy("key").agg(F.count(F.lit(1)).alias("many")).where("many > 1")
@@ -179,13 +179,13 @@ def links(nodes: DataFrame, texts: DataFrame, block: int = BLOCK) -> DataFrame:
         open_ = written(open_.groupBy("many", "x0", "x1").agg(F.min("key").alias("key"), F.min_by("hub", "key").alias("hub")), "open")  # of buckets with the same members one
         if turn == STARS:
             left = in_parts(known.join(open_.select("key"), "key"), block).join(words, "node").select("key", "part", "node", "label", "text")
-            new = left.repartition("key", "part").sortWithinPartitions("key", "part").mapInArrow(_walk, "a long, b long")
+            new = left.repartition("key", "part").sortWithinPartitions("key", "part").mapInArrow(tidied(_walk), "a long, b long")
         else:
             near = (F.col("label") != F.col("hub.label")) & (5 * F.least("n", "hub.n") >= 4 * F.greatest("n", "hub.n"))
             star = known.join(open_.select("key", "hub"), "key").where(near).select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b"))
             pairs = written(star.distinct(), "pairs")
             new = verified(pairs, words)
-        found = written(found.unionByName(new), "links")
+        found = written(found.unionByName(new), "links", batch_bytes=BATCH_BYTES)
         if turn < STARS:
             roots = components(found)
     return found
@@ -193,7 +193,7 @@ def links(nodes: DataFrame, texts: DataFrame, block: int = BLOCK) -> DataFrame:
 
 def groups(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", block: int = BLOCK) -> DataFrame:
     """(id, component_id): the least id of all that are near copies, by any number of steps. Ids are distinct longs."""
-    found = written(signatures(docs, id_column, text_column), "signatures")
+    found = written(signatures(docs, id_column, text_column), "signatures", batch_bytes=BATCH_BYTES)
     nodes = written(found.groupBy("node").agg(F.min(id_column).alias("least"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("keys").alias("keys")), "nodes")
     texts = docs.select(F.col(id_column).cast("long").alias("least"), text_or_empty(text_column).alias("text")).join(nodes.select("least", "node"), "least").select("node", "text")
     linked = components(links(nodes.select("node", "n", "fp", "keys"), texts, block))

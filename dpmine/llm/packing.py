@@ -27,10 +27,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import text_or_empty, written
+from .common import BATCH_BYTES, text_or_empty, tidied, trim, written
 from .tokens import encoder, slices
 
 CAPACITY = 4_096
+#: Characters that are encoded at once, about: what encoding holds meanwhile is many times as long.
+SLICE_CHARS = 1_000_000
 
 
 class _Sums:
@@ -165,7 +167,7 @@ def pieces(docs: DataFrame, path: str, cut: str | None, end_id: int, capacity: i
         seen = np.zeros(capacity + 1, np.int64)
         for batch in batches:
             keys = batch.column(0).to_pylist()
-            for at, texts in slices(batch.column(1).to_pylist()):
+            for at, texts in slices(batch.column(1).to_pylist(), SLICE_CHARS):
                 out = []
                 for key, ids in zip(keys[at : at + len(texts)], enc.encode_many(texts)):
                     ids += end
@@ -176,9 +178,10 @@ def pieces(docs: DataFrame, path: str, cut: str | None, end_id: int, capacity: i
                         seen[n] += 1
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out), kinds)], names=["part", "nth", id_column, "piece", "start", "length", "ids_crc32", "ids"][: len(out[0])])
+            trim()
 
     rows = docs.select(F.col(id_column).cast("long"), text_or_empty(text_column))
-    return written(rows.mapInArrow(run, f"part long, nth long, {id_column} long, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids), "pieces")
+    return written(rows.mapInArrow(tidied(run), f"part long, nth long, {id_column} long, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids), "pieces", batch_bytes=BATCH_BYTES)
 
 
 def _lookup(recipes: list[tuple[tuple[int, ...], int]]) -> dict[int, tuple[np.ndarray, ...]]:

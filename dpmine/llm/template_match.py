@@ -37,7 +37,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import spare, text_or_empty, written
+from .common import BATCH_BYTES, spare, text_or_empty, written
 from .tokens import slices
 
 WINDOW, LEAST, LEAST_WORDS, MOST_TERMS = 8, 13, 4, 2_000_000
@@ -330,4 +330,4 @@ def clean(docs: DataFrame, items: DataFrame, id_column: str = "doc_id", text_col
     key, row, doc = spare(docs, "key", "hit_row", "hit_doc")
     hit = matches(docs, items, id_column=id_column, text_column=text_column, **options).select(F.col("doc").alias(doc), F.col("row").alias(row)).distinct()
     same = (F.col(key) == F.col(row)) & F.col(doc).eqNullSafe(F.col(id_column).cast("long"))
-    return docs.withColumn(key, row_key(docs, id_column, text_column)).join(written(hit, "contaminated"), same, "left_anti").drop(key)
+    return docs.withColumn(key, row_key(docs, id_column, text_column)).join(written(hit, "contaminated", batch_bytes=BATCH_BYTES), same, "left_anti").drop(key)

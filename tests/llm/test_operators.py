@@ -8,7 +8,7 @@ import numpy as np
 from dpmine import _tokenizer_assets
 import pytest
 
-from dpmine.llm import elias_fano, packing, phrase_dedup, pii, separator_scan, sharding, simhash, template_match, tokens, warc, weak_supervision
+from dpmine.llm import common, elias_fano, near_copies, packing, phrase_dedup, pii, separator_scan, sharding, simhash, template_match, tokens, warc, weak_supervision
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 WORDS = "the of and Alpha beta gamma delta omega rho sigma tau upsilon phi chi psi".split()
@@ -424,3 +424,55 @@ def test_pieces_that_come_again_are_learnt_once(name, cut, monkeypatch):
         texts = [f"the straße öfter, while\nword{'abcdefghij'[k % 10] * (k + 1)} x{'klmnop'[k % 6] * (k + 2)}. often"]
         assert enc.encode_many(texts) == [enc.whole(t) for t in texts]
     assert learnt.count("straße") == learnt.count("often") == 1 and enc.ids_before
+
+
+def test_stages_on_texts_get_small_batches(spark, monkeypatch, tmp_path):
+    """Spark's own limit of 64 MB was held several times over by each task of the pipeline; ids stay the library's."""
+    rng, path, option = random.Random(5), _tokenizer_assets.path("word_bpe_49k.json"), "spark.sql.execution.arrow.maxBytesPerBatch"
+    texts = [prose(rng, 40_000) for _ in range(50)]
+    df = spark.createDataFrame([(k, t, "en", "s", len(t)) for k, t in enumerate(texts)], SCHEMA).coalesce(1)
+    items = spark.createDataFrame([(0, "alpha beta " * 10)], "item_id long, text string")
+    kind, before = type(df), spark.conf.get(option)
+    whole = kind.mapInArrow
+
+    def watched(self, run, *more, **options):
+        def seen(batches):
+            def noted():
+                for batch in batches:
+                    with open(f"{tmp_path}/bytes", "a") as f:
+                        f.write(f"{batch.nbytes}\n")
+                    yield batch
+
+            yield from run(noted())
+
+        return whole(self, seen, *more, **options)
+
+    monkeypatch.setattr(kind, "mapInArrow", watched)
+    for stage in (lambda: near_copies.groups(df), lambda: template_match.clean(df, items), lambda: packing.pieces(df, path, "word", 1)):
+        (tmp_path / "bytes").write_text("")
+        got = stage().collect()
+        most = max(map(int, (tmp_path / "bytes").read_text().split()))
+        assert 1_000_000 < most < (4 << 20) + 2 * max(map(len, texts)), most
+    enc = tokens.PieceEncoder(path, "word")
+    assert {(r["doc_id"], r["ids_crc32"]) for r in got if r["piece"] == 0} == {(k, zlib.crc32((enc.whole(t) + np.asarray([1], "<u4").tobytes())[: 4 * packing.CAPACITY])) for k, t in enumerate(texts)}
+    assert spark.conf.get(option) == before
+
+
+def test_trim_gives_memory_back():
+    import pyarrow as pa
+
+    def held():
+        with open("/proc/self/smaps_rollup") as f:
+            return sum(int(x.split()[1]) for x in f if x.startswith("Pss_Anon")) / 1024
+
+    def run(batches):
+        for n in batches:
+            columns = [pa.array([b"x" * 1_000] * 1_000) for _ in range(n)]
+            blocks = [bytes(2_000) for _ in range(20 * n)]
+            keep.append(bytes(2_000))  # behind the blocks, so that the heap's end isn't free
+            yield len(columns) + len(blocks)
+
+    keep: list[bytes] = []
+    start = held()
+    assert list(common.tidied(run)([200, 100])) == [200 * 21, 100 * 21]
+    assert held() - start < 60
