@@ -426,6 +426,62 @@ def test_pieces_that_come_again_are_learnt_once(name, cut, monkeypatch):
     assert learnt.count("straße") == learnt.count("often") == 1 and enc.ids_before
 
 
+def test_units_give_the_librarys_ids(monkeypatch):
+    """Contractions, white space, signs among the letters, odd characters and added tokens, in a store that is too small."""
+    monkeypatch.setattr(tokens, "KEPT_UNITS", 500)
+    rng, path = random.Random(6), _tokenizer_assets.path("byte_bpe_50k.json")
+    kinds = ["  '''stmdrevl aAzé×÷ÿ09.,!\n\t\r", " ab'sre×\n", "'lvetms ", " \n\t\r'a1.!", " ’'s“a”жΩ«1²½»—…ª ", "".join(map(chr, [*range(0xA1, 0x500), *range(0x2000, 0x2040)])) + " " * 300, " aé語\x0b\x1c\x85\xa0\u2028\U0001f600's²ª\x00\n"]
+    for plain_specials in (False, True):
+        enc, most = tokens.PieceEncoder(path, "units", plain_specials), 0
+        for _ in range(30):
+            texts = ["".join(rng.choice(kind) for _ in range(rng.choice([0, 3, 12, 60]))) for kind in rng.choices(kinds, k=100)]
+            texts += ["a<|endoftext|>b", " <|endoftext|> x", "", " ", "\n", "it's", "'s", "'", " 's", "''s", "'sand", "I'LL I'll", "l'", "'r", "'v", "x'"]
+            rng.shuffle(texts)
+            assert enc.encode_many(texts) == [enc.whole(t) for t in texts]
+            most = max(most, len(enc.units.known))
+        assert 200 < most <= 500
+        for texts in ([], [""], ["", ""], ["語"], ["語 \x00", "<|endoftext|>"]):
+            assert enc.encode_many(texts) == [enc.whole(t) for t in texts]
+    assert tokens.Units.of(tokens.PieceEncoder(_tokenizer_assets.path("word_bpe_49k.json"), "word").tokenizer) is None
+
+
+def test_characters_that_go_by_units():
+    """Each character that isn't odd is of the kind that the library takes it for."""
+    enc = tokens.PieceEncoder(_tokenizer_assets.path("byte_bpe_50k.json"), "units")
+    plain = [c for c in map(chr, [*range(1, 0x800), *range(0x2000, 0x2040)]) if not (tokens.kinds_of(np.frombuffer(c.encode(), np.uint8)) == tokens._ODD).any()]
+    assert len(plain) > 700 and set("a1é’“”«—…жΩ²½") <= set(plain)
+    texts = [f"a{c}b {c} 1{c}2 !{c}! '{c} {c}{c}'s" for c in plain]
+    assert enc.encode_many(texts) == [enc.whole(t) for t in texts] and not enc.ids
+
+
+def test_long_units_arent_kept(monkeypatch):
+    monkeypatch.setattr(tokens, "KEPT_BYTES", 10_000)
+    enc, rng = tokens.PieceEncoder(_tokenizer_assets.path("byte_bpe_50k.json"), "units"), random.Random(7)
+    for _ in range(5):
+        texts = ["short words", *("".join(rng.choice("abcde") for _ in range(4_000)) + " between" for _ in range(5))]
+        assert enc.encode_many(texts) == [enc.whole(t) for t in texts]
+        assert enc.units.known.to_pylist().count(" between") == 1 and enc.units.known.nbytes < 10_000
+
+
+def test_op6_hands_each_unit_to_the_model_once(monkeypatch):
+    """A word that stands before other marks and lines was learnt again with each of them."""
+    from dpmine.llm import queries
+
+    how = []
+    monkeypatch.setattr(queries, "table", lambda *_: None)
+    monkeypatch.setattr(queries.elias_fano, "read_shards", lambda manifest: None)
+    monkeypatch.setattr(queries.elias_fano, "write_shards", lambda docs, path, cut, end_id: how.extend([path, cut]))
+    queries.op6_elias_fano(None, "")
+    enc, seen = tokens.PieceEncoder(*how), []
+    own = enc.units._learn
+    monkeypatch.setattr(enc.units, "_learn", lambda new: (seen.extend(new.to_pylist()), own(new))[1])
+    monkeypatch.setattr(enc, "_learn", None)  # nothing goes by pieces
+    for k in range(20):
+        texts = [f"the word{',.;:!?'[k % 6] * (k + 1)} word\nword\tword{k % 3} (word) the word"]
+        assert enc.encode_many(texts) == [enc.whole(t) for t in texts]
+    assert len(seen) == len(set(seen)) and seen.count(" word") == seen.count("word") == 1
+
+
 def test_stages_on_texts_get_small_batches(spark, monkeypatch, tmp_path):
     """Spark's own limit of 64 MB was held several times over by each task of the pipeline; ids stay the library's."""
     rng, path, option = random.Random(5), _tokenizer_assets.path("word_bpe_49k.json"), "spark.sql.execution.arrow.maxBytesPerBatch"
