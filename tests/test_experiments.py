@@ -1,5 +1,7 @@
 """Sweeps: measures against hand-made values, shared counts, arms with a large budget."""
 
+from types import SimpleNamespace
+
 import pytest
 
 from dpmine import records as R
@@ -103,3 +105,20 @@ def test_walks_of_a_sweep_share_their_neighbours(brands, monkeypatch):
     assert not asked
     sw.near = {}
     assert walk(sw, None, 20, 2.0, 0) == first
+
+
+def test_top_of_the_brand_graphs_runs_whole(spark, monkeypatch):
+    """Each point has all published runs, and each run's walk its full length."""
+    walks = []
+    monkeypatch.setattr(E.miner, "walk_rows", lambda records, family, domain, k, eps, size, steps, seed, near: (walks.append((k, eps, seed, size, steps)), [])[1])
+    monkeypatch.setattr(E.miner, "private_rows", lambda *a, **b: [])
+    rows = workloads.QUERIES["w2_topk_g2"](spark, "/root/testdata/sf0.001").collect()
+    assert {r["runs"] for r in rows} == {10} and len(rows) == 30
+    assert sorted(walks) == sorted((k, e, seed, 3, 40) for k in range(20, 101, 20) for e in (0.2, 2.0) for seed in range(10))
+
+
+def test_a_walk_has_all_sizes_of_its_sweep(monkeypatch):
+    sizes = []
+    monkeypatch.setattr(E.miner, "walk_rows", lambda records, family, domain, k, eps, size, *rest: (sizes.append(size), [])[1])
+    E.walk()(SimpleNamespace(records=None, family=None, domain=[], cap=5, near={}), None, 20, 1.0, 0)
+    assert sizes == [5]
