@@ -3,7 +3,7 @@
 import math
 import random
 import tempfile
-from itertools import combinations
+from itertools import combinations, permutations
 
 import pytest
 from pyspark.sql import functions as F
@@ -160,3 +160,29 @@ def test_graphs_of_unique_labels_count_as_edges_do(spark):
     found = lambda f, r: {x["shape"]: x["s"] for x in f.shapes(r, forms).collect() if x["s"]}
     known = lambda r: {k: v for k, v in r.items() if "x" not in k.split("|")}  # noqa: E731  x isn't a public label
     assert found(own, bits) == known(found(plain, packed)) != {}
+
+
+def _least_renaming(labels, edges):
+    ways = []
+    for order in permutations(range(len(labels))):
+        if all(labels[a] <= labels[b] for a, b in zip(order, order[1:])):
+            new = {old: i for i, old in enumerate(order)}
+            ways.append(tuple(sorted(tuple(sorted((new[a], new[b]))) for a, b in edges)))
+    return tuple(sorted(labels)), min(ways)
+
+
+def test_graphs_grow_by_form():
+    """New vertices and what is left without an edge, against all renamings; patterns of one form share their edges, so that many of them stay small."""
+    fam, some = Graphs(), Graphs().singles("abc")
+    for _ in range(3):
+        grown = set()
+        for labels, edges in some:
+            for i in range(len(labels)):
+                for y in "abcd":
+                    own = fam.attached((labels, edges), i, y)
+                    assert own == _least_renaming(labels + (y,), edges + ((i, len(labels)),)) and (labels, edges) in fam.children(own)
+                    grown.add(own)
+        some = sorted(grown)[::7]
+    one, other = fam.attached((("a", "c"), ((0, 1),)), 0, "b"), fam.attached((("d", "f"), ((0, 1),)), 0, "e")
+    assert one == (("a", "b", "c"), ((0, 1), (0, 2))) and one[1] is other[1]
+    assert fam.canonical(("b", "a", "a"), ((0, 1), (0, 2)))[1] is fam.canonical(("d", "c", "c"), ((0, 1), (0, 2)))[1]
